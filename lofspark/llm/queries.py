@@ -2,14 +2,23 @@
 
 from __future__ import annotations
 
+from .chat import OP6_SQL, op6_chat
 from .decontaminate import op1_decontaminate
+from .exact import OP7_SQL, op7_exact
+from .pii import op4_pii
 from .simhash import op2_simhash
 from .substring import op5_substring
 
 QUERIES = {
     "op1_decontaminate": op1_decontaminate,
     "op2_simhash": op2_simhash,
+    "op4_pii": op4_pii,
     "op5_substring": op5_substring,
+    "op6_chat": op6_chat,
+    "op7_exact": op7_exact,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op6_chat": OP6_SQL,
+    "op7_exact": OP7_SQL,
+}
