@@ -8,6 +8,7 @@ from .exact import OP7_SQL, op7_exact
 from .pii import op4_pii
 from .simhash import op2_simhash
 from .substring import op5_substring
+from .tokens import op10_tokens
 
 QUERIES = {
     "op1_decontaminate": op1_decontaminate,
@@ -16,6 +17,7 @@ QUERIES = {
     "op5_substring": op5_substring,
     "op6_chat": op6_chat,
     "op7_exact": op7_exact,
+    "op10_tokens": op10_tokens,
 }
 
 ORACLE_SQL: dict[str, str] = {
