@@ -23,7 +23,12 @@ from pyspark.sql import functions as F
 
 from .common import q, shared_dir, written
 
-ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+#: State on disk; its small files neither reserve room ahead nor are uploaded whole with each batch.
+STATE = {
+    "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
+    "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
+}
 
 
 def normalised(text: Column) -> Column:
@@ -40,9 +45,9 @@ def fold_stream(spark: SparkSession, arrivals: str, state: str, groups: str) ->
     Exactly once: the checkpoint under ``state`` remembers files read and holds the groups; ``groups`` gets one
     folder a batch, overwritten if that batch runs again.
     """
-    key = "spark.sql.streaming.stateStore.providerClass"
-    before = spark.conf.get(key, None)
-    spark.conf.set(key, ROCKSDB)
+    before = {key: spark.conf.get(key, None) for key in STATE}
+    for key, value in STATE.items():
+        spark.conf.set(key, value)
     try:
         stream = spark.readStream.schema("digest string, id long, locator string").parquet(arrivals)
         seen = stream.groupBy("digest").agg(F.count(F.lit(1)).alias("size"), F.min("id").alias("keep"), F.min(F.struct("id", "locator")).alias("first"))
@@ -56,10 +61,11 @@ def fold_stream(spark: SparkSession, arrivals: str, state: str, groups: str) ->
         )
         query.awaitTermination()
     finally:
-        if before is None:
-            spark.conf.unset(key)
-        else:
-            spark.conf.set(key, before)
+        for key, value in before.items():
+            if value is None:
+                spark.conf.unset(key)
+            else:
+                spark.conf.set(key, value)
 
 
 def _groups(spark: SparkSession, path: str) -> DataFrame:
