@@ -11,7 +11,8 @@ k is the number of documents whose weight is at least exp(``floor``): what the r
 target, goes.  Noise is a hash of id and text, so a run can be repeated and a lost task gives the same rows.  The k-th key
 is found by a radix search over counts, not by a sort; rows that tie with it stay.
 
-The model has a fixed number of buckets; its counts are sums over all documents, combined before the shuffle.
+The target is fitted on at most about ``train_rows`` good labelled documents, taken by a hash of their id; the raw model and all
+weights cover every document.  The model has a fixed number of buckets; its counts are sums over all documents, combined before the shuffle.
 
 Defined results: null and empty texts have weight 0 and stay; repeated rows get the same key and share their fate; labels
 that are null or without a document are ignored; without any good document all weights are 0; an empty table gives
@@ -34,6 +35,7 @@ BUCKETS = 1 << 16
 SHARPNESS = 10.0
 FLOOR = -3.0
 SMOOTH = 0.5
+TRAIN_ROWS = 200_000
 
 #: Letters, digits and non-ASCII bytes are one class; every other visible byte is its own.
 _KIND = np.zeros(256, dtype=np.uint8)
@@ -180,12 +182,16 @@ def importance_resample(
     carry: Sequence[str] = ("doc_id",),
     floor: float = FLOOR,
     sharpness: float = SHARPNESS,
+    train_rows: int = TRAIN_ROWS,
 ) -> DataFrame:
     """The ``carry`` columns with ``log_weight``, ``sort_key`` and ``selected``."""
     good = labels.filter(F.col(q(label)) == 1).select(F.col(q(label_id)).cast("long").alias("_good")).distinct()
     marked = docs.select(F.col(q(id_col)).cast("long").alias("_id"), F.col(q(text_col)).cast("string").alias("_text"))
-    # the labelled rows are few beside the texts: the join's side is broadcast if its size allows, else both are shuffled
-    marked = marked.join(good, F.col("_id") == F.col("_good"), "left").withColumn("_is", F.col("_good").isNotNull())
+    n = good.count()
+    if n > train_rows:
+        good = good.filter(F.pmod(F.xxhash64("_good"), F.lit(1 << 30)) < F.lit(int(train_rows / n * (1 << 30))))
+    # about train_rows ids at most: a broadcast of a known bound, so that the texts aren't shuffled
+    marked = marked.join(F.broadcast(good), F.col("_id") == F.col("_good"), "left").withColumn("_is", F.col("_good").isNotNull())
     ratio = log_ratio(*ngram_counts(marked, "_text", "_is"))
     keys = written(weights(docs, text_col, id_col, [], ratio, sharpness).select("log_weight", "sort_key"), "keys")
     k = keys.filter(F.col("log_weight") >= floor).count()
