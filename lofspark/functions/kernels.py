@@ -67,7 +67,9 @@ class Index:
             # queries of like reach together; far ones don't widen the search of the others
             order = np.argsort(reach, kind="stable")
             base = max(float(reach[order[len(order) // 2]]), 1e-300)
-            level = np.where(np.isfinite(reach), np.ceil(np.log2(np.maximum(reach / base, 1.0))), 1e6)
+            finite = np.isfinite(reach)
+            level = np.full(len(reach), 1e6)
+            level[finite] = np.ceil(np.log2(np.maximum(reach[finite] / base, 1.0)))
             for step in np.unique(level):
                 some = at[level == step]
                 self._block(ids[some], x[some], reach[level == step], k, some, out_id, out_d)

@@ -18,6 +18,7 @@ from lofspark.functions.tables import coords
 
 INF = float("inf")
 MAX_BOXES = 200_000
+MAX_LITERALS = 1_000
 
 
 @dataclass(frozen=True)
@@ -111,21 +112,43 @@ def _slab(cuts: Column, axis: int) -> Column:
 
 
 def assign(points: DataFrame, plan: GridPlan) -> DataFrame:
-    """Points with ``pid``: a narrow step, one broadcast equi-join on the slab for each cut dimension."""
-    spark = points.sparkSession
-    out = points.withColumn("pid", F.lit(0))
-    for level, (axis, slabs) in enumerate(zip(plan.axes, plan.levels, strict=True)):
-        base, rows = 0, []
-        for slab, cuts in enumerate(slabs):
-            rows.append((slab, list(cuts), base))
-            base += len(cuts) + 1
-        if len(rows) == 1:
-            cuts = F.array(*[F.lit(c) for c in rows[0][1]]).cast("array<double>")
-            out = out.withColumn("pid", _slab(cuts, axis))
-            continue
-        table = F.broadcast(spark.createDataFrame(rows, f"pid int, _cuts{level} array<double>, _base{level} int"))
-        out = out.join(table, "pid").withColumn("pid", F.col(f"_base{level}") + _slab(F.col(f"_cuts{level}"), axis)).drop(f"_cuts{level}", f"_base{level}")
-    return out
+    """Points with ``pid``: a narrow step.  Few cuts are constants of a column expression; many are broadcast to a kernel that
+    searches them by bisection (a plan's size is checked when it is made)."""
+    if sum(len(cuts) for slabs in plan.levels for cuts in slabs) > MAX_LITERALS:
+        return _assign_many(points, plan)
+    pid = F.lit(0)
+    for axis, slabs in zip(plan.axes, plan.levels, strict=True):
+        bases = [int(b) for b in np.cumsum([0, *[len(c) + 1 for c in slabs[:-1]]])]
+        cuts = F.array(*[F.array(*[F.lit(c) for c in some]).cast("array<double>") for some in slabs])
+        base = F.array(*[F.lit(b) for b in bases])
+        pid = base[pid] + _slab(cuts[pid], axis)
+    return points.withColumn("pid", pid)
+
+
+def _assign_many(points: DataFrame, plan: GridPlan) -> DataFrame:
+    import pyarrow as pa
+    from pyspark.sql import types as T
+
+    shared = points.sparkSession.sparkContext.broadcast((plan.axes, plan.levels))
+    schema = T.StructType([*points.schema.fields, T.StructField("pid", T.IntegerType())])
+
+    def run(batches):
+        axes, levels = shared.value
+        for batch in batches:
+            pid = np.zeros(batch.num_rows, dtype=np.int64)
+            for axis, slabs in zip(axes, levels, strict=True):
+                bases = np.cumsum([0, *[len(c) + 1 for c in slabs[:-1]]])
+                x = batch.column(f"x{axis}").to_numpy(zero_copy_only=False)
+                order = np.argsort(pid, kind="stable")
+                out = np.empty_like(pid)
+                edges = np.searchsorted(pid[order], np.arange(len(slabs) + 1))
+                for slab in np.flatnonzero(np.diff(edges)):
+                    at = order[edges[slab] : edges[slab + 1]]
+                    out[at] = bases[slab] + np.searchsorted(slabs[slab], x[at], side="right")
+                pid = out
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pid.astype(np.int32))], names=schema.fieldNames())
+
+    return points.mapInArrow(run, schema)
 
 
 def ranges(assigned: DataFrame) -> DataFrame:

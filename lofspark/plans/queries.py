@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from lofspark.functions.geometry import cell_side
 from lofspark.operators import prune
+from lofspark.operators.core import RETAINED, Options, core_phase
 from lofspark.operators.correlation import correlation_matrix, split_dims
 from lofspark.operators.partitioning import assign, fixed_grid
 from lofspark.operators.safe import face_bound, face_table, safe_points
@@ -181,17 +182,17 @@ def safe(segments: int) -> Query:
     return query
 
 
-def _local_knn(points: DataFrame, k: int = 6) -> DataFrame:
+def _local_knn(placed: DataFrame, plan, k: int = 6) -> DataFrame:
     """(pid, x0.., kdist) by neighbours in the own box only."""
-    nn = knn_join(points, k).select("id", "d")
-    return points.join(k_distance(nn), "id")
+    basic = Options(k=k, cell=False, point=False, safe=False, early=False)
+    return core_phase(placed, plan, basic).filter(F.col("kind") == RETAINED)
 
 
 def _copies(spark, sf_dir, segments: int | None = None) -> tuple[DataFrame, DataFrame]:
     points = W.EVENTS.points(spark, sf_dir)
     plan = _plan(points)
     placed = assign(points, plan)
-    found = areas(_local_knn(placed), plan)
+    found = areas(_local_knn(placed, plan), plan)
     if segments is None:
         return points, route_support(placed, found, plan)
     return points, route_support(safe_points(placed, plan, 6, segments), found, plan, safe=True)
