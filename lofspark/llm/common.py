@@ -21,8 +21,8 @@ SLICE_BYTES = 2 << 20
 TEST_DIR = "/tmp/lofspark-checkpoints"
 
 _ONE = np.uint64(1)
-_BASE = np.uint64(0x9E3779B97F4A7C15)
-_BASE_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
+BASE = np.uint64(0x9E3779B97F4A7C15)
+BASE_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -124,10 +124,10 @@ LOWER = np.array([b + 32 if 65 <= b <= 90 else b for b in range(256)], dtype=np.
 _powers: dict[str, np.ndarray] = {}
 
 
-def _power(n: int, base: np.uint64, key: str) -> np.ndarray:
+def power(n: int, base: np.uint64, key: str) -> np.ndarray:
     have = _powers.get(key)
     if have is None or len(have) < n:
-        size = max(n, SLICE_BYTES + 1)
+        size = 1 << (n - 1).bit_length()
         step = np.full(size, base, dtype=np.uint64)
         step[0] = _ONE
         have = np.cumprod(step, dtype=np.uint64)
@@ -171,8 +171,8 @@ class Words:
         """A 64-bit hash of each word, from a polynomial prefix sum of the bytes."""
         n = len(self.data)
         total = np.zeros(n + 1, dtype=np.uint64)
-        np.cumsum((self.data.astype(np.uint64) + _ONE) * _power(n, _BASE, "p"), out=total[1:])
-        h = (total[self.end] - total[self.start]) * _power(n + 1, _BASE_INV, "i")[self.start]
+        np.cumsum((self.data.astype(np.uint64) + _ONE) * power(n, BASE, "p"), out=total[1:])
+        h = (total[self.end] - total[self.start]) * power(n + 1, BASE_INV, "i")[self.start]
         return mix(h + (self.end - self.start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
     def left(self) -> np.ndarray:
@@ -187,7 +187,7 @@ class Words:
 
 
 def multipliers(n: int, seed: int) -> np.ndarray:
-    return mix(np.arange(1, n + 1, dtype=np.uint64) * _BASE + np.uint64(seed)) | _ONE
+    return mix(np.arange(1, n + 1, dtype=np.uint64) * BASE + np.uint64(seed)) | _ONE
 
 
 def grams(h: np.ndarray, n: int, seed: int) -> np.ndarray:

@@ -61,19 +61,26 @@ def canonical(lengths: np.ndarray) -> np.ndarray:
 
 def encode(symbols: np.ndarray, lengths: np.ndarray, codes: np.ndarray) -> tuple[bytes, np.ndarray]:
     """The bit stream (big-endian 64-bit words) and the bit offset of every lane."""
-    size = lengths[symbols].astype(np.int64)
-    at = np.concatenate([[0], np.cumsum(size)])
-    words = np.zeros((int(at[-1]) + 63) // 64 + 1, dtype=np.uint64)
+    size = lengths.astype(np.int64)[symbols]
+    end = np.cumsum(size)
+    bits = int(end[-1]) if len(end) else 0
+    words = np.zeros((bits + 63) // 64 + 1, dtype=np.uint64)
     if len(symbols):
-        word, into = at[:-1] >> 6, at[:-1] & 63
-        room = 64 - into - size  # negative: the code runs on into the next word
+        start = end - size
+        word = start >> 6
+        spare = 64 - (end - (word << 6))  # negative: the code runs on into the next word
         value = codes[symbols]
-        head = np.where(room >= 0, value << np.maximum(room, 0).astype(np.uint64), value >> np.maximum(-room, 0).astype(np.uint64))
+        over = np.flatnonzero(spare < 0)
+        tail = value[over] << (64 + spare[over]).astype(np.uint64)
+        head = value << (spare & 63).astype(np.uint64)
+        head[over] = value[over] >> (-spare[over]).astype(np.uint64)
         first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
         words[word[first]] = np.add.reduceat(head, first)
-        over = np.flatnonzero(room < 0)
-        words[word[over] + 1] |= value[over] << (64 + room[over]).astype(np.uint64)
-    return words.astype(">u8").tobytes(), at[:-1:LANE].astype(np.uint32)
+        words[word[over] + 1] |= tail
+        lanes = start[::LANE]
+    else:
+        lanes = np.zeros(0, dtype=np.int64)
+    return words.astype(">u8").tobytes(), lanes
 
 
 class Decoder:

@@ -8,8 +8,8 @@ its documents, which are whole), ``n``, ``stream`` (the bits) and ``lanes`` (bit
 2. Global counts of all ids are summed; the codebook has at most as many rows as the vocabulary.
 3. Blocks are encoded where they are and written; the table of raw blocks is deleted.
 
-Tokenising splits a text at single spaces between two characters that are not white space; byte-level vocabularies
-always split there, so distinct pieces are encoded once and looked up after that.
+Tokenising splits a text where the tokenizer always splits: at white space after anything else, and at what isn't a letter
+after an ASCII letter.  Distinct pieces are encoded once, by the tokenizers library, and looked up after that by 128 bits of hash.
 
 Defined results: null and empty texts have only the end id; rows with equal ids stand in order of a hash of their text;
 null ids come first; an empty table gives an empty data set; other columns are not returned.
@@ -18,9 +18,8 @@ null ids come first; an empty table gives an empty data set; other columns are n
 from __future__ import annotations
 
 import os
-import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from itertools import chain
 
 import numpy as np
@@ -29,122 +28,193 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import plain, q, shared_dir, slices
+from .common import BASE, BASE_INV, byte_table, mix, plain, power, q, shared_dir, slices
 from .huffman import LIMIT, Decoder, canonical, code_lengths, encode
 
 END = 0
 BLOCK_TOKENS = 1 << 16
 PART_BYTES = 12 << 20
 MOST_PARTS = 20_000
-CACHE_CHARS = 10 << 20
+ROOM = 1 << 20
 
 RAW = "part int, block int, docs array<long>, counts array<int>, n int, ids binary"
 STORED = "part int, block int, docs array<long>, counts array<int>, n int, stream binary, lanes array<long>"
 
-#: White space beside a space keeps it inside a piece.
-_BETWEEN = re.compile(r"(?<=\S)\x20(?=\S)")
-_OTHER_SPACE = re.compile(r"[^\S\x20\n]")
-#: Stands for "no space before"; no text can hold it.
-_BARE = "\ud800"
-#: Pieces are joined for the tokenizer by a line feed, whose own id no other piece's tokens have.
-_JOIN = 64
-
-
-def _pieces(text: str) -> list[str]:
-    if "  " in text or " \n" in text or "\n " in text or text[0] == " " or text[-1] == " " or _OTHER_SPACE.search(text):
-        return _BETWEEN.split(text)
-    return text.split(" ")
+#: So many pieces are given to the tokenizer on end.
+_JOIN = 16
+_SPACE = byte_table(lambda b: b == 32 or 9 <= b <= 13)
+_LETTER = byte_table(lambda b: 65 <= b <= 90 or 97 <= b <= 122)
+_OTHER = byte_table(lambda b: b < 128 and not (65 <= b <= 90 or 97 <= b <= 122))
+_SECOND = np.uint64(0xC2B2AE3D27D4EB4F)
+_SECOND_INV = np.uint64(pow(0xC2B2AE3D27D4EB4F, -1, 1 << 64))
+
+
+def wide_space_ends(data: np.ndarray) -> np.ndarray:
+    """Places of the last bytes of white space characters outside ASCII (fixed by Unicode's White_Space property)."""
+    out = []
+    two = np.flatnonzero(data[:-1] == 0xC2)
+    out.append(two[np.isin(data[two + 1], (0x85, 0xA0))] + 1)
+    if len(data) > 2:
+        for lead, mid, last in ((0xE1, 0x9A, (0x80,)), (0xE2, 0x80, (*range(0x80, 0x8B), 0xA8, 0xA9, 0xAF)), (0xE2, 0x81, (0x9F,)), (0xE3, 0x80, (0x80,))):
+            at = np.flatnonzero(data[:-2] == lead)
+            out.append(at[(data[at + 1] == mid) & np.isin(data[at + 2], last)] + 2)
+    return np.concatenate(out)
+
+
+def piece_starts(data: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Where pieces begin that the tokenizer never joins: at each text's first byte, at white space after anything else,
+    and at what isn't a letter after an ASCII letter.  ``first``: where texts begin."""
+    space = _SPACE[data]
+    gap = space.copy()
+    if len(data) > 1 and data.max() >= 0xC2:
+        gap[wide_space_ends(data)] = True
+    cut = np.zeros(len(data), dtype=bool)
+    cut[1:] = (space[1:] & ~gap[:-1]) | (_OTHER[data[1:]] & _LETTER[data[:-1]])
+    cut[first] = True
+    return np.flatnonzero(cut)
+
+
+class Memory:
+    """A hash table of pieces by two 64-bit hashes, in arrays with open addressing; it takes ``room`` pieces."""
+
+    def __init__(self, room: int):
+        self.mask = np.uint64((1 << (2 * room - 1).bit_length()) - 1)
+        self.room, self.size = room, 0
+        self.keys = np.zeros((int(self.mask) + 1, 2), dtype=np.uint64)
+        self.index = np.full(int(self.mask) + 1, -1, dtype=np.int32)
+
+    def find(self, h: np.ndarray, g: np.ndarray) -> np.ndarray:
+        """Each piece's number, or -1."""
+        out = np.full(len(h), -1, dtype=np.int32)
+        open_ = np.arange(len(h))
+        slot = h & self.mask
+        while len(open_):
+            at = slot.astype(np.int64)
+            number = self.index[at]
+            keys = self.keys[at]
+            hit = (number >= 0) & (keys[:, 0] == h[open_]) & (keys[:, 1] == g[open_])
+            out[open_[hit]] = number[hit]
+            more = (number >= 0) & ~hit
+            open_, slot = open_[more], (slot[more] + np.uint64(1)) & self.mask
+        return out
+
+    def add(self, h: np.ndarray, g: np.ndarray, number: np.ndarray) -> None:
+        """New, distinct pieces."""
+        slot = h & self.mask
+        left = np.arange(len(h))
+        while len(left):
+            at = slot[left].astype(np.int64)
+            _, winner = np.unique(at, return_index=True)
+            free = winner[self.index[at[winner]] < 0]
+            self.index[at[free]] = number[left[free]]
+            self.keys[at[free], 0], self.keys[at[free], 1] = h[left[free]], g[left[free]]
+            lost = np.ones(len(left), dtype=bool)
+            lost[free] = False
+            left = left[lost]
+            slot[left] = (slot[left] + np.uint64(1)) & self.mask
+        self.size += len(h)
 
 
 class Tokens:
-    """Ids of texts by one tokenizer file, with a memory of pieces that is bounded by ``cache_chars``.
+    """Ids of texts by one tokenizer file, with a memory of at most ``room`` pieces.
 
     A full memory is kept as it is; what is new then is learnt for the texts at hand only.
     """
 
-    def __init__(self, path: str, cache_chars: int = CACHE_CHARS):
+    def __init__(self, path: str, room: int = ROOM):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
-        self.cache_chars, self.chars, self.fill = cache_chars, 0, 0
-        self.known: dict[str, int] = {}
+        self.memory = Memory(room)
         self.flat = np.zeros(1 << 16, dtype=np.uint16)
         self.at = np.zeros(1 << 14, dtype=np.int64)
-        feed = self.tokenizer.encode("\n", add_special_tokens=False).ids
-        self.feed = feed[0] if len(feed) == 1 else None
-
-    def _ids(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all pieces on end, and how many each has."""
-        groups = [pieces[lo : lo + _JOIN] for lo in range(0, len(pieces), _JOIN)]
-        got = self.tokenizer.encode_batch_fast(["\n".join(g) + "\n" for g in groups], add_special_tokens=False)
+        self.fill = self.count = 0
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.width = np.zeros(max(vocabulary.values()) + 1, dtype=np.int64)
+        for token, number in vocabulary.items():  # byte-level tokens have a character a byte
+            self.width[number] = len(token)
+
+    def _together(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pieces that each begin with a space and end with none, many at a time, and how many each has.
+
+        The tokenizer splits between them; the tokens' widths in bytes tell where.
+        """
+        got = self.tokenizer.encode_batch_fast(["".join(pieces[lo : lo + _JOIN]) for lo in range(0, len(pieces), _JOIN)], add_special_tokens=False)
         ids = np.fromiter(chain.from_iterable(e.ids for e in got), dtype=np.int64)
-        ends = np.flatnonzero(ids == self.feed)
-        n = np.diff(ends, prepend=-1) - 1
-        return np.delete(ids, ends), n
-
-    def _learn(self, marked: list[str]) -> None:
-        plain_, odd = [], []
-        for p in marked:
-            (odd if p[-1].isspace() or "\n" in p or not p.isprintable() or self.feed is None else plain_).append(p)
-        for some in (plain_, odd):
-            for lo in range(0, len(some), 1 << 14):
-                part = some[lo : lo + (1 << 14)]
-                pieces = [p[1:] if p[:1] == _BARE else " " + p for p in part]
-                if some is plain_:
-                    new, n = self._ids(pieces)
-                else:
-                    ids = [e.ids for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
-                    n = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids))
-                    new = np.fromiter(chain.from_iterable(ids), dtype=np.uint16, count=int(n.sum()))
-                self._store(part, new, n)
-
-    def _store(self, keys: list[str], ids: np.ndarray, n: np.ndarray) -> None:
-        count = len(self.known)
-        while count + len(keys) + 1 > len(self.at):
+        width = np.fromiter((len(p) if p.isascii() else len(p.encode()) for p in pieces), dtype=np.int64, count=len(pieces))
+        return ids, np.diff(np.searchsorted(np.cumsum(self.width[ids]), np.cumsum(width), side="left") + 1, prepend=0)
+
+    def _apart(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        ids = [e.ids for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+        n = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids))
+        return np.fromiter(chain.from_iterable(ids), dtype=np.int64, count=int(n.sum())), n
+
+    def _learn(self, pieces: list[str]) -> None:
+        """Append the ids of the pieces, in order."""
+        easy = np.array([p[0] == " " and len(p) > 1 and not p[1].isspace() and not p[-1].isspace() for p in pieces], dtype=bool)
+        n = np.zeros(len(pieces), dtype=np.int64)
+        got = []
+        for group, encode in ((easy, self._together), (~easy, self._apart)):
+            at = np.flatnonzero(group)
+            ids, size = encode([pieces[i] for i in at.tolist()]) if len(at) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+            n[at] = size
+            got.append((at, ids, size))
+        while self.count + len(pieces) + 1 > len(self.at):
             self.at = np.concatenate([self.at, np.zeros_like(self.at)])
-        while self.fill + len(ids) > len(self.flat):
+        total = int(n.sum())
+        while self.fill + total > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        self.flat[self.fill : self.fill + len(ids)] = ids
-        self.at[count + 1 : count + 1 + len(keys)] = self.fill + np.cumsum(n)
-        self.fill += len(ids)
-        self.known.update(zip(keys, range(count, count + len(keys)), strict=True))
-
-    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        ends = self.fill + np.cumsum(n)
+        self.at[self.count + 1 : self.count + 1 + len(pieces)] = ends
+        for at, ids, size in got:
+            if len(ids):
+                start = ends[at] - size
+                before = np.cumsum(size) - size
+                self.flat[np.arange(len(ids)) + np.repeat(start - before, size)] = ids
+        self.fill += total
+        self.count += len(pieces)
+
+    def encode(self, texts: Sequence[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts on end, and how many each has."""
-        pieces: list[str] = []
-        sizes = []
-        for t in texts:
-            if t:
-                cut = _pieces(t)
-                cut[0] = _BARE + cut[0]
-                pieces += cut
-                sizes.append(len(cut))
-            else:
-                sizes.append(0)
-        known = self.known
-        here = dict.fromkeys(pieces)
-        new = [p for p in here if p not in known]
-        before = (len(known), self.fill)
-        if new:
-            self._learn(new)
-        here = dict(zip(here, map(known.__getitem__, here), strict=True))
-        index = np.fromiter(map(here.__getitem__, pieces), dtype=np.int64, count=len(pieces))
-        start = self.at[index]
-        n = self.at[index + 1] - start
+        size = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))
+        blob = b"".join(texts)
+        data = np.frombuffer(blob, dtype=np.uint8)
+        if not len(data):
+            return np.zeros(0, np.uint16), np.zeros(len(texts), np.int64)
+        ends = np.cumsum(size)
+        start = piece_starts(data, (ends - size)[size > 0])
+        stop = np.append(start[1:], len(data))
+        wide = data.astype(np.uint64) + np.uint64(1)
+        keys = []
+        for base, back, name in ((BASE, BASE_INV, ""), (_SECOND, _SECOND_INV, "2")):
+            total = np.zeros(len(data) + 1, dtype=np.uint64)
+            np.cumsum(wide * power(len(data), base, "p" + name), out=total[1:])
+            keys.append(mix((total[stop] - total[start]) * power(len(data) + 1, back, "i" + name)[start] + (stop - start).astype(np.uint64)))
+        h, g = keys
+        number = self.memory.find(h, g)
+        new = np.flatnonzero(number < 0)
+        before = (self.count, self.fill)
+        keep = True
+        if len(new):
+            _, one, back_to = np.unique(h[new] ^ (g[new] * np.uint64(3)), return_index=True, return_inverse=True)
+            at = new[one]
+            pieces = [blob[a:b].decode() for a, b in zip(start[at].tolist(), stop[at].tolist(), strict=True)]
+            keep = self.memory.size + len(at) <= self.memory.room
+            fresh = np.arange(self.count, self.count + len(at), dtype=np.int32)
+            self._learn(pieces)
+            if keep:
+                self.memory.add(h[at], g[at], fresh)
+            number[new] = fresh[back_to.ravel()]
+        first = self.at[number]
+        n = self.at[number + 1] - first
         total = np.concatenate([[0], np.cumsum(n)])
-        take = np.arange(total[-1]) + np.repeat(start - total[:-1], n)
-        out = self.flat[take]
-        size = sum(map(len, new))
-        if self.chars + size > self.cache_chars:
-            for p in new:
-                del known[p]
-            self.fill = before[1]
-        else:
-            self.chars += size
-        edges = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
-        return out, np.diff(total[edges])
+        out = self.flat[np.arange(total[-1]) + np.repeat(first - total[:-1], n)]
+        if not keep:
+            self.count, self.fill = before
+        edge = total[np.searchsorted(start, np.concatenate([[0], ends]), side="left")]
+        return out, np.diff(edge)
 
 
 _held: dict[str, Tokens] = {}
@@ -157,6 +227,11 @@ def tokens_of(path: str) -> Tokens:
     return _held[path]
 
 
+def release() -> None:
+    """Give back what this worker's tokens hold, when their work is over."""
+    _held.clear()
+
+
 def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, block_tokens: int) -> DataFrame:
     text = F.coalesce(F.col(q(text_col)).cast("string"), F.lit(""))
     rows = docs.select(F.col(q(id_col)).cast("long").alias("id"), text.alias("text"))
@@ -166,7 +241,7 @@ def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, blo
     bounds = np.unique(np.array(quantiles if quantiles and parts > 1 else [], dtype=np.int64))
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        squeeze = zstandard.ZstdCompressor(level=3).compress
+        squeeze = zstandard.ZstdCompressor(level=1).compress
         for batch in batches:
             texts = plain(batch.column(2))
             for lo, hi in slices(texts):
@@ -196,14 +271,14 @@ def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, blo
             kinds = (pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.int32(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(row, kinds, strict=True)], names=["part", "block", "docs", "counts", "n", "ids"])
 
-        def texts(batch: pa.RecordBatch) -> Iterator[tuple[list, list[str]]]:
+        def texts(batch: pa.RecordBatch) -> Iterator[tuple[list, list[bytes]]]:
             ids, some, chars = [], [], 0
             for i, z in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                t = unpack(z).decode()
+                t = unpack(z)
                 ids.append(i)
                 some.append(t)
                 chars += len(t)
-                if chars > 1 << 20:
+                if chars > 1 << 19:
                     yield ids, some
                     ids, some, chars = [], [], 0
             if ids:
@@ -233,6 +308,7 @@ def id_counts(blocks: DataFrame) -> dict[int, int]:
     """How often each id stands in all blocks; at most as many as the vocabulary has."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         total = np.zeros(1 << 16, dtype=np.int64)
         for batch in batches:
             for ids in batch.column(0).to_pylist():
@@ -259,6 +335,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_
     shared = spark.sparkContext.broadcast(lengths)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         bits = shared.value
         codes = canonical(bits)
         for batch in batches:
@@ -280,10 +357,11 @@ def read_blocks(spark: SparkSession, path: str) -> DataFrame:
     shared = spark.sparkContext.broadcast(lengths)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         decoder = Decoder(shared.value)
         for batch in batches:
-            for lo in range(0, batch.num_rows, 16):
-                some = batch.slice(lo, 16)
+            for lo in range(0, batch.num_rows, 64):
+                some = batch.slice(lo, 64)
                 got = decoder.decode(some.column(5).to_pylist(), [np.array(x, dtype=np.int64) for x in some.column(6).to_pylist()], some.column(4).to_pylist())
                 yield pa.RecordBatch.from_arrays([*[some.column(i) for i in range(5)], pa.array([x.astype("<u2").tobytes() for x in got], pa.binary())], names=["part", "block", "docs", "counts", "n", "ids"])
 
