@@ -34,7 +34,7 @@ from .common import LOWER, Words, byte_table, map_texts, mix, plain, q, slices,
 BUCKETS = 1 << 16
 SHARPNESS = 10.0
 FLOOR = -3.0
-SMOOTH = 0.5
+PRIOR = 50.0
 TRAIN_ROWS = 200_000
 
 #: Letters, digits and non-ASCII bytes are one class; every other visible byte is its own.
@@ -118,13 +118,16 @@ def ngram_counts(docs: DataFrame, text_col: str, good: str, buckets: int = BUCKE
     return out[0], out[1]
 
 
-def log_ratio(good: np.ndarray, every: np.ndarray) -> np.ndarray:
-    """Smoothed log ratio of the two models for each bucket; zero if either has nothing."""
+def log_ratio(good: np.ndarray, every: np.ndarray, prior: float = PRIOR) -> np.ndarray:
+    """Log ratio of the two models for each bucket, drawn towards 0 by ``prior`` counts; zero if either has nothing.
+
+    A bucket that the target would hold only a few times, if it were like the raw text, says nothing: a document isn't
+    held against its rare words because the labelled documents lack them.
+    """
     if not good.sum() or not every.sum():
         return np.zeros(len(good))
-    p = (good + SMOOTH * every.mean() * good.sum() / every.sum() / 100 + 1e-9) / good.sum()
-    r = (every + SMOOTH * every.mean() / 100 + 1e-9) / every.sum()
-    return np.log(p / p.sum()) - np.log(r / r.sum())
+    expected = every * (good.sum() / every.sum())
+    return np.log((good + prior) / (expected + prior))
 
 
 WEIGHTS = T.StructType([T.StructField("log_weight", T.DoubleType()), T.StructField("sort_key", T.LongType())])
