@@ -151,12 +151,11 @@ def _exceptions(train: DataFrame, lexicon: dict[str, float]) -> list[str]:
         for batch in batches:
             rows = []
             for t, y in zip(plain(batch.column(0)).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                folded = fold(t)
+                folded, pairs = fold(t), set()
                 for end, (_, whole, _) in found.iter(folded):
                     start = end - whole + 1
-                    pair = " ".join(folded[start + 1 : start + 200].split(" ", 2)[:2])
-                    rows.append((f" {pair} ", y))
-            rows = list(set(rows)) if rows else []
+                    pairs.add(" ".join(folded[start + 1 : start + 200].split(" ", 2)[:2]))
+                rows += [(f" {p} ", y) for p in pairs]
             yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.int64())], names=["pair", "y"])
 
     pairs = train.select("t", "y").mapInArrow(run, "pair string, y long").groupBy("pair").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"))
