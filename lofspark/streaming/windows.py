@@ -7,14 +7,13 @@ watermark's contract says.  Windows tumble, slide or follow sessions of a key.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lofspark.functions.tables import shared_dir
 from lofspark.operators.semantics import knn_join, scores
-from pyspark.sql import Window
 
 
 def tumbling(ts: str, size: str) -> Column:
@@ -29,11 +28,14 @@ def session(ts: str, gap: str) -> Column:
     return F.session_window(ts, gap)
 
 
-def closed_windows(stream: DataFrame, ts: str, by: Column, lateness: str, keep: list[str]) -> DataFrame:
-    """(win_start, rows): each window's points, emitted when it is closed.  A window's points are its state."""
+def closed_windows(stream: DataFrame, ts: str, by: Column, lateness: str, keep: Sequence[str], keys: Sequence[str] = ()) -> DataFrame:
+    """(win_start, keys, rows): each window's points, emitted when it is closed.  A window's points are its state.
+
+    Session windows need at least one key.
+    """
     rows = F.collect_list(F.struct(*keep)).alias("rows")
-    grouped = stream.withWatermark(ts, lateness).groupBy(by.alias("w")).agg(rows)
-    return grouped.select(F.col("w.start").alias("win_start"), "rows")
+    grouped = stream.withWatermark(ts, lateness).groupBy(by.alias("w"), *keys).agg(rows)
+    return grouped.select(F.col("w.start").alias("win_start"), *keys, "rows")
 
 
 def window_top(points: DataFrame, n: int, k: int) -> DataFrame:
@@ -44,7 +46,7 @@ def window_top(points: DataFrame, n: int, k: int) -> DataFrame:
     return found.withColumn("rank", rank).filter(F.col("rank") <= n).select("win", "rank", "id", F.round("lof", 6).alias("lof"))
 
 
-def stream_topn(stream: DataFrame, ts: str, by: Column, lateness: str, dims: list[str], n: int, k: int, path: str, checkpoint: str, top: Callable[[DataFrame, int, int], DataFrame] = window_top):
+def stream_topn(stream: DataFrame, ts: str, by: Column, lateness: str, dims: Sequence[str], n: int, k: int, path: str, checkpoint: str, top: Callable[[DataFrame, int, int], DataFrame] = window_top):
     """Start a query that writes every closed window's answer under ``path``, one folder a batch, overwritten on a retry."""
     closed = closed_windows(stream, ts, by, lateness, ["id", *dims])
 
