@@ -78,14 +78,36 @@ def _at_chunks(packed: DataFrame, answers: DataFrame | None, chunks: int) -> Dat
     return rows.repartition(chunks, "chunk").sortWithinPartitions("chunk", "kind")
 
 
+class Keys:
+    """A set of keys; a table by their leading bits turns most others away before the search."""
+
+    def __init__(self, keys: np.ndarray):
+        self.keys = keys
+        bits = min(24, max(10, len(keys).bit_length() + 3))
+        self.shift = np.uint64(64 - bits)
+        self.table = np.zeros(1 << bits, dtype=bool)
+        self.table[keys >> self.shift] = True
+
+    def __len__(self) -> int:
+        return len(self.keys)
+
+    def holds(self, x: np.ndarray) -> np.ndarray:
+        out = self.table[x >> self.shift]
+        at = np.flatnonzero(out)
+        if len(at):
+            some = x[at]
+            out[at] = self.keys[np.minimum(np.searchsorted(self.keys, some), len(self.keys) - 1)] == some
+        return out
+
+
 class Chunk:
     """What has been gathered of one chunk: the keys it was told, and its packed rows."""
 
     def __init__(self, number: int):
         self.number, self.keys, self.rows = number, [], []
 
-    def told(self) -> np.ndarray:
-        return np.unique(np.concatenate([np.zeros(0, np.uint64), *self.keys]))
+    def told(self) -> Keys:
+        return Keys(np.unique(np.concatenate([np.zeros(0, np.uint64), *self.keys])))
 
     def texts(self, limit: int = 2 << 20) -> Iterator[tuple[pa.Array, list[tuple]]]:
         unpack = zstandard.ZstdDecompressor().decompress
@@ -129,12 +151,6 @@ def _windows(texts: pa.Array, window: int) -> tuple[Words, np.ndarray, np.ndarra
     return words, h, left, g
 
 
-def _told(x: np.ndarray, keys: np.ndarray) -> np.ndarray:
-    if not len(keys) or not len(x):
-        return np.zeros(len(x), dtype=bool)
-    return keys[np.minimum(np.searchsorted(keys, x), len(keys) - 1)] == x
-
-
 def _anchors(chunk: Chunk, window: int) -> Iterator[np.ndarray]:
     for texts, _ in chunk.texts():
         _, _, left, g = _windows(texts, window)
@@ -148,7 +164,7 @@ def _suspects(chunk: Chunk, window: int) -> Iterator[np.ndarray]:
     for texts, _ in chunk.texts():
         _, h, left, g = _windows(texts, window)
         least = sliding(g, window - ANCHOR + 1, np.minimum)
-        yield rolling(h, window, 7)[(left >= window) & _told(least, keys)]
+        yield rolling(h, window, 7)[(left >= window) & keys.holds(least)]
 
 
 def _ask(rows: DataFrame, what: Callable[[Chunk, int], Iterator[np.ndarray]], window: int, buckets: int) -> DataFrame:
@@ -210,35 +226,35 @@ def _coded(h: np.ndarray) -> str:
     return ((h >> np.uint64(44)).astype("<u4") + np.uint32(0x10000)).tobytes().decode("utf-32-le")
 
 
-def _automaton(chunk: Chunk, window: int) -> ahocorasick.Automaton | None:
-    """Recurring passages of the chunk, each tiled into windows that recur."""
-    keys, shard = chunk.told(), ahocorasick.Automaton()
-    if len(keys):
-        for texts, _ in chunk.texts():
-            _, h, left, _ = _windows(texts, window)
-            hit = np.flatnonzero((left >= window) & _told(rolling(h, window, 7), keys))
-            if len(hit):
-                code = _coded(h)
-                new = np.concatenate([[True], hit[1:] != hit[:-1] + 1])
-                run = np.cumsum(new) - 1
-                into = np.arange(len(hit)) - np.flatnonzero(new)[run]
-                last = np.concatenate([new[1:], [True]])
-                for s in hit[(into % window == 0) | last].tolist():
-                    shard.add_word(code[s : s + window], True)
-    if not len(shard):
-        return None
-    shard.make_automaton()
-    return shard
-
-
 def _located(chunk: Chunk, window: int) -> Iterator[tuple[list[tuple], Words, np.ndarray]]:
-    """Each slice's rows, its words, and which words lie under an occurrence."""
-    shard = _automaton(chunk, window)
+    """Each slice's rows, its words, and which words lie under an occurrence.
+
+    The recurring passages of the whole chunk, each tiled into windows that recur, are compiled first.
+    """
+    keys, shard = chunk.told(), ahocorasick.Automaton()
+    parts: list[tuple[list[tuple], Words, np.ndarray, str]] = []
     for texts, rows in chunk.texts():
-        words, h, left, _ = _windows(texts, window)
+        words = Words(texts, SPACED)
+        if not len(keys):  # nothing recurs here
+            yield rows, words, np.zeros(len(words), dtype=bool)
+            continue
+        h, left = words.hashes(), words.left()
+        code = _coded(h)
+        parts.append((rows, words, left, code))
+        hit = np.flatnonzero((left >= window) & keys.holds(rolling(h, window, 7)))
+        if len(hit):
+            new = np.concatenate([[True], hit[1:] != hit[:-1] + 1])
+            run = np.cumsum(new) - 1
+            into = np.arange(len(hit)) - np.flatnonzero(new)[run]
+            last = np.concatenate([new[1:], [True]])
+            for s in hit[(into % window == 0) | last].tolist():
+                shard.add_word(code[s : s + window], True)
+    if len(shard):
+        shard.make_automaton()
+    for rows, words, left, code in parts:
         gone = np.zeros(len(words), dtype=bool)
-        if shard is not None and len(words) >= window:
-            ends = np.fromiter((e for e, _ in shard.iter(_coded(h))), dtype=np.int64)
+        if len(shard) and len(words) >= window:
+            ends = np.fromiter((e for e, _ in shard.iter(code)), dtype=np.int64)
             start = ends - (window - 1)
             start = start[left[start] >= window]
             if len(start):
