@@ -33,7 +33,7 @@ def main() -> None:
     seconds: dict[str, float] = {}
     measures: dict[str, dict] = {}
     spark.range(10).repartition(2).mapInArrow(lambda it: it, "id long").count()  # start workers
-    for w in (W.BLOCKS, W.EVENTS, W.SEGMENTS, W.DOCUMENTS):
+    for w in [x for x in (W.BLOCKS, W.EVENTS, W.SEGMENTS, W.DOCUMENTS) if x.name in os.environ.get("BENCH_ONLY", x.name).split(",")]:
         points = w.points(spark, sf_dir).cache()
         n = points.count()
         box = max(2_500, n // 16)

@@ -6,7 +6,7 @@ Memory is bounded by ``CELLS`` matrix entries at a time.
 
 from __future__ import annotations
 
-from collections.abc import Iterator, Sequence
+from collections.abc import Iterator, Mapping, Sequence
 
 import numpy as np
 
@@ -143,6 +143,29 @@ def merge(ids: np.ndarray, d: np.ndarray, more_ids: np.ndarray, more_d: np.ndarr
     return every.ravel()[order], dist.ravel()[order]
 
 
+def sparsest(x: np.ndarray, take: int, k: int) -> np.ndarray:
+    """Rows of the ``take`` points with the fewest others in the grid cells around them: where large scores are likely.
+
+    The grid is over the at most three widest dimensions, with about k + 1 points a cell.
+    """
+    if len(x) <= take:
+        return np.arange(len(x))
+    span = x.max(axis=0) - x.min(axis=0)
+    axes = [j for j in np.argsort(-span, kind="stable")[:3] if span[j] > 0]
+    if not axes:
+        return np.arange(take)
+    n = max(1, int((len(x) / (k + 1)) ** (1 / len(axes))))
+    code = np.stack([np.minimum(((x[:, j] - x[:, j].min()) / span[j] * n).astype(np.int64), n - 1) for j in axes], axis=1)
+    stride = (n + 2) ** np.arange(len(axes))
+    cells, inverse, count = np.unique((code + 1) @ stride, return_inverse=True, return_counts=True)
+    around = np.zeros(len(cells), dtype=np.int64)
+    for step in np.ndindex(*(3,) * len(axes)):
+        at = cells + (np.array(step) - 1) @ stride
+        place = np.minimum(np.searchsorted(cells, at), len(cells) - 1)
+        around += np.where(cells[place] == at, count[place], 0)
+    return np.argsort(around[inverse.ravel()], kind="stable")[:take]
+
+
 def closest_pair(x: np.ndarray) -> float:
     """Least distance of two points; inf for fewer than two."""
     if len(x) < 2:
@@ -167,10 +190,12 @@ def divide(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.where(np.isinf(a) & np.isinf(b), 1.0, np.where(b == 0, INF, out))
 
 
-def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int, lines: Mapping[int, tuple[int, float, float, float]] | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(axis, side, lows, highs) of each inner face, cut into ``pieces`` along every other cut axis.
 
-    lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.
+    lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.  lines: for a
+    dimension without cuts (cut dimension, slope, least and largest residual over all points); what lies between two
+    points keeps to the band, so a piece is no wider there than the band over it.
     """
     d = len(within)
     for axis in axes:
@@ -190,10 +215,16 @@ def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float
                     grids.append(np.stack([cuts[:-1], cuts[1:]], axis=1))
             mesh = np.meshgrid(*[np.arange(len(g)) for g in grids], indexing="ij")
             flat = [m.ravel() for m in mesh]
-            yield axis, side, np.stack([g[f, 0] for g, f in zip(grids, flat, strict=True)], axis=1), np.stack([g[f, 1] for g, f in zip(grids, flat, strict=True)], axis=1)
+            lows, highs = (np.stack([g[f, e] for g, f in zip(grids, flat, strict=True)], axis=1) for e in (0, 1))
+            for r, (i, slope, least_, most) in (lines or {}).items():
+                ends = np.stack([slope * lows[:, i], slope * highs[:, i]])
+                lows[:, r] = np.maximum(lows[:, r], ends.min(axis=0) + least_)
+                highs[:, r] = np.minimum(highs[:, r], ends.max(axis=0) + most)
+                highs[:, r] = np.maximum(highs[:, r], lows[:, r])
+            yield axis, side, lows, highs
 
 
-def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int = 1, use_index: bool = True, mode: str = "clamped") -> np.ndarray:
+def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int = 1, use_index: bool = True, mode: str = "clamped", lines: Mapping[int, tuple[int, float, float, float]] | None = None) -> np.ndarray:
     """Bit 2 * axis + side set where a point may be a neighbour of something beyond that face.
 
     A piece's bound is the k-th least farthest distance to it of any point of the box; a point farther from the piece than
@@ -203,7 +234,7 @@ def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float],
     tree = leaves(x) if use_index and len(x) > LEAF else [np.arange(len(x))]
     low = np.array([x[at].min(axis=0) for at in tree if len(at)]).reshape(-1, x.shape[1])
     high = np.array([x[at].max(axis=0) for at in tree if len(at)]).reshape(-1, x.shape[1])
-    for axis, side, lows, highs in faces(lo, hi, within, axes, pieces):
+    for axis, side, lows, highs in faces(lo, hi, within, axes, pieces, lines):
         bit = np.int64(1) << (2 * axis + side)
         if len(x) < k:
             mask |= bit

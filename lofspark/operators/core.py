@@ -125,14 +125,14 @@ def crowded(x: np.ndarray, lo: Sequence[float], hi: Sequence[float], ct: float,
     return out
 
 
-def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[float, float]], axes: Sequence[int], o: Options) -> tuple[BoxState, dict]:
+def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[float, float]], axes: Sequence[int], o: Options, lines: Mapping | None = None) -> tuple[BoxState, dict]:
     k, d, m = o.k, x.shape[1], len(ids)
     inner = [(j, s) for j in axes for s, e in enumerate((box.lo[j], box.hi[j])) if np.isfinite(e)]
     every = np.int64(sum(1 << (2 * j + s) for j, s in inner))
     pieces = 0
     if o.safe and inner:
         pieces = kernels.auto_pieces(x, k, box.lo, box.hi, within, axes) if o.segments == "auto" else int(o.segments)
-        unsafe = kernels.unsafe_mask(x, k, box.lo, box.hi, within, axes, pieces, o.use_index, o.min_mode)
+        unsafe = kernels.unsafe_mask(x, k, box.lo, box.hi, within, axes, pieces, o.use_index, o.min_mode, lines)
     else:
         unsafe = np.full(m, every, dtype=np.int64)
     cell_dims = o.cell_dims if o.cell_dims is not None else tuple(range(d))
@@ -231,7 +231,7 @@ def _table(pid: int, state: BoxState, r: dict, d: int) -> pa.Table:
     return pa.concat_tables([*parts, pa.table(count, names=names)])
 
 
-def core_phase(assigned: DataFrame, plan: GridPlan, o: Options, hull: Mapping[int, Sequence[tuple[float, float]]] | None = None) -> DataFrame:
+def core_phase(assigned: DataFrame, plan: GridPlan, o: Options, hull: Mapping[int, Sequence[tuple[float, float]]] | None = None, lines: Mapping | None = None) -> DataFrame:
     """One shuffle by box, then the kernel.  Rows of three kinds: retained points, finished scores, counters."""
     d = len(coords(assigned))
     boxes, axes, extent = {b.pid: b for b in plan.boxes}, plan.axes, plan.extent
@@ -241,7 +241,7 @@ def core_phase(assigned: DataFrame, plan: GridPlan, o: Options, hull: Mapping[in
         known, hulls = shared.value
         pid = key[0].as_py()
         within = extent if hulls is None else hulls.get(pid, extent)
-        state, result = core_box(table.column("id").to_numpy(), matrix(table, [f"x{j}" for j in range(d)]), known[pid], within, axes, o)
+        state, result = core_box(table.column("id").to_numpy(), matrix(table, [f"x{j}" for j in range(d)]), known[pid], within, axes, o, lines)
         return _table(pid, state, result, d)
 
     return assigned.select("pid", "id", *[f"x{j}" for j in range(d)]).groupBy("pid").applyInArrow(run, schema(d))

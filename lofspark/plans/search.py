@@ -72,6 +72,22 @@ def hulls(assigned: DataFrame, plan: GridPlan) -> dict[int, list[tuple[float, fl
     return {pid: list(plan.extent) for pid in found}
 
 
+def bands(points: DataFrame, axes: Sequence[int], dims: int) -> dict[int, tuple[int, float, float, float]]:
+    """For each dimension without cuts the cut one it follows best: (axis, slope, least and largest residual), from two
+    aggregates over all points.  Any slope is sound; a good one makes the band narrow."""
+    rest = [j for j in range(dims) if j not in axes]
+    if not rest or not axes:
+        return {}
+    row = points.agg(*[F.corr(f"x{j}", f"x{i}").alias(f"r_{j}_{i}") for j in rest for i in axes], *[F.regr_slope(f"x{j}", f"x{i}").alias(f"s_{j}_{i}") for j in rest for i in axes]).first()
+    best = {j: max(axes, key=lambda i, j=j: abs(row[f"r_{j}_{i}"] or 0.0)) for j in rest}
+    slope = {j: float(row[f"s_{j}_{i}"] or 0.0) for j, i in best.items()}
+    residual = {j: F.col(f"x{j}") - F.lit(slope[j]) * F.col(f"x{i}") for j, i in best.items()}
+    ends = points.agg(*[f(e).alias(f"{n}_{j}") for j, e in residual.items() for n, f in (("lo", F.min), ("hi", F.max))]).first()
+    # a hair wider, for the rounding of the products
+    pad = {j: 1e-9 * (abs(ends[f"lo_{j}"] or 0.0) + abs(ends[f"hi_{j}"] or 0.0) + 1e-300) for j in rest}
+    return {j: (i, slope[j], float(ends[f"lo_{j}"] or 0.0) - pad[j], float(ends[f"hi_{j}"] or 0.0) + pad[j]) for j, i in best.items()}
+
+
 def _exploded(rows: DataFrame, *lists: str) -> DataFrame:
     names = ["nid", "nd", *lists]
     return rows.select("id", F.explode(F.arrays_zip(*names)).alias("e")).select("id", *[F.col(f"e.{n}").alias(n) for n in names])
@@ -100,8 +116,9 @@ def factors(rows: DataFrame, density: DataFrame) -> DataFrame:
 def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, boxes: int = 16, most: int = 2_000) -> float:
     """A lower bound of the N-th score: the N-th largest of some exact scores.
 
-    Candidates come from the boxes of the largest area, where points are sparsest: those of the largest scores by local
-    neighbours alone.  Their exact scores take three bounded neighbour queries, each to the boxes that its balls touch.
+    Candidates come from the boxes of the largest area: in each the points with the fewest others around them, of
+    which those of the largest scores by local neighbours go on.  Their exact scores take three bounded neighbour
+    queries, each to the boxes that its balls touch.
     """
 
     def area(b: Box) -> float:
@@ -120,13 +137,18 @@ def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, boxes: int =
 
     def run(table: pa.Table) -> pa.Table:
         state = BoxState(table.column("id").to_numpy(), matrix(table, xs), o.k)
-        state.ensure(np.arange(table.num_rows))
+        some = kernels.sparsest(state.x, 4 * take, o.k)
+        state.ensure(some)
+        state.ensure(state.around(some))
+        near = state.around(some)
+        state.ensure(state.around(near))
         reach = np.maximum(state.nd, np.where(state.nn >= 0, state.kdist[state.nn], INF))
         lrd = kernels.divide(np.ones(len(reach)), reach.mean(axis=1))
-        guess = kernels.divide(lrd[state.nn], lrd[:, None]).mean(axis=1)
+        guess = kernels.divide(lrd[state.nn[some]], lrd[some][:, None]).mean(axis=1)
         guess[~np.isfinite(guess)] = 0.0
-        at = np.argsort(-guess, kind="stable")[:take]
-        return pa.table({"id": pa.array(state.ids[at]), "x": array2d(state.x[at], pa.float64()), "kdist": pa.array(state.kdist[at]), "guess": pa.array(guess[at])})
+        at = some[np.argsort(-guess, kind="stable")[:take]]
+        guess = np.sort(guess)[::-1][:take]
+        return pa.table({"id": pa.array(state.ids[at]), "x": array2d(state.x[at], pa.float64()), "kdist": pa.array(state.kdist[at]), "guess": pa.array(guess)})
 
     rows = part.select("pid", "id", *xs).groupBy("pid").applyInArrow(run, "id long, x array<double>, kdist double, guess double").orderBy(F.desc("guess"), "id").limit(take).collect()
     if len(rows) < o.n:
@@ -214,11 +236,12 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
         plan = plan_grid(points, dims, target_rows, o.k)
     assigned = assign(points, plan)
     hull = hulls(assigned, plan)
+    lines = bands(points, plan.axes, plan.dims) if o.safe and len(plan.axes) < plan.dims else None
     clock.lap("preprocessing")
     if seed and (o.cell or o.point) and o.ct == 0.0 and len(plan.boxes) > 1:
         o = o.without(ct=seed_threshold(assigned, plan, o) * SHRINK)
         clock.lap("seed threshold")
-    core = written(core_phase(assigned, plan, o, hull))
+    core = written(core_phase(assigned, plan, o, hull, lines))
     retained, finished = core.filter(F.col("kind") == RETAINED), core.filter(F.col("kind") == FINISHED).select("id", "lof")
     best = [o.ct, core.agg(F.max("ct")).first()[0] or 0.0]
     if o.cell or o.point:

@@ -158,3 +158,28 @@ def test_bounds_hold():
     d = K.squares(x, x)
     np.fill_diagonal(d, INF)
     assert small == np.sqrt(d.min())
+
+
+def test_bands_keep_the_safe_test_sound_and_sharpen_it():
+    rng = np.random.default_rng(12)
+    a = rng.random(3000) * 100
+    x = np.column_stack([a, 2 * a + rng.uniform(-0.3, 0.3, 3000)])
+    ids = np.arange(3000)
+    nid, _ = brute(ids, x, 5)
+    band = x[:, 1] - 2 * x[:, 0]
+    lines = {1: (0, 2.0, band.min(), band.max())}
+    within = [(x[:, j].min(), x[:, j].max()) for j in (0, 1)]
+    for cut in (30.0, 62.0):
+        own = x[:, 0] < cut
+        safe = np.zeros((2, 3000), dtype=bool)
+        for row, some in enumerate((None, lines)):
+            safe[row, own] = K.unsafe_mask(x[own], 5, (-INF, -INF), (cut, INF), within, (0,), 4, lines=some) == 0
+        assert not safe[1][nid[~own]].any()
+        assert not (safe[0] & ~safe[1]).any() and safe[1].sum() > 0.9 * own.sum() > safe[0].sum()
+
+
+def test_sparsest_finds_lone_points():
+    rng = np.random.default_rng(13)
+    x = np.concatenate([rng.normal(size=(500, 3)), [[9.0, 9, 9], [-9, 9, 0]]])
+    assert {500, 501} <= set(K.sparsest(x, 4, 5).tolist())
+    assert K.sparsest(np.zeros((9, 2)), 3, 5).tolist() == [0, 1, 2]
