@@ -19,10 +19,15 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/lofspark/{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame) -> DataFrame:
-    """Write to the shared folder and read back: computed once, lineage cut, safe from lost executors."""
+def written(df: DataFrame, paths: list[str] | None = None) -> DataFrame:
+    """Write to the shared folder and read back: computed once, lineage cut, safe from lost executors.
+
+    ``paths`` collects the place, for ``remove`` when the table is no longer needed.
+    """
     path = shared_dir(df.sparkSession)
     df.write.parquet(path)
+    if paths is not None:
+        paths.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -50,3 +55,12 @@ def from_lists(table: pa.Table, name: str, k: int) -> np.ndarray:
     if not table.num_rows:
         return np.zeros((0, k))
     return np.concatenate([c.flatten().to_numpy(zero_copy_only=False) for c in table.column(name).chunks]).reshape(table.num_rows, k)
+
+
+def remove(spark: SparkSession, paths: list[str]) -> None:
+    """Delete tables that ``written`` made."""
+    fs = spark._jvm.org.apache.hadoop.fs
+    for path in paths:
+        place = fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+    paths.clear()

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lofspark.functions import kernels
-from lofspark.functions.tables import array2d, coords, matrix, written
+from lofspark.functions.tables import array2d, coords, matrix, remove, written
 from lofspark.operators.core import FINISHED, RETAINED, BoxState, Options, core_phase, counters, support_phase
 from lofspark.operators.correlation import split_dims
 from lofspark.operators.partitioning import Box, GridPlan, assign, extent_of, plan_grid, ranges
@@ -43,6 +43,11 @@ class Search:
     plan: GridPlan
     ct: float
     phases: list[tuple[str, float, int | None]] = field(default_factory=list)
+    paths: list[str] = field(default_factory=list)
+
+    def release(self) -> None:
+        """Delete the tables of this search; its DataFrames can't be read after that."""
+        remove(self.core.sparkSession, self.paths)
 
     def top(self, n: int, decimals: int | None = None) -> DataFrame:
         return top_n(self.scored, n, decimals=decimals)
@@ -241,9 +246,13 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
     if seed and (o.cell or o.point) and o.ct == 0.0 and len(plan.boxes) > 1:
         o = o.without(ct=seed_threshold(assigned, plan, o) * SHRINK)
         clock.lap("seed threshold")
-    core = written(core_phase(assigned, plan, o, hull, lines))
+    paths: list[str] = []
+    core = written(core_phase(assigned, plan, o, hull, lines), paths)
     retained, finished = core.filter(F.col("kind") == RETAINED), core.filter(F.col("kind") == FINISHED).select("id", "lof")
-    best = [o.ct, core.agg(F.max("ct")).first()[0] or 0.0]
+    whole = core.agg(F.max("ct").alias("ct"), F.sum(F.col("counters")[0]).alias("rows")).first()
+    if (whole["rows"] or 0) <= o.k:
+        raise ValueError(f"{whole['rows'] or 0} points have no {o.k} neighbours each")
+    best = [o.ct, whole["ct"] or 0.0]
     if o.cell or o.point:
         head = finished.orderBy(F.desc("lof")).limit(o.n).collect()
         best.append(head[-1]["lof"] if len(head) == o.n else 0.0)
@@ -257,7 +266,7 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
         after = retained.filter("final").unionByName(support_phase(opened, replicas, o.k))
     else:
         after = retained
-    after = written(after.drop("kind", "ct", "counters"))
+    after = written(after.drop("kind", "ct", "counters"), paths)
     clock.lap("support kNN")
     waits = after.filter("need_lof")
     asked = waits.select("id").union(waits.select(F.explode(F.filter(F.arrays_zip("nid", "n_lrd"), lambda e: F.isnan(e["n_lrd"]))).alias("e")).select(F.col("e.nid"))).distinct()
@@ -267,7 +276,7 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
         lrds = _spatial(open_lrd, after.select("pid", "id", *coords(points), "unsafe", F.col("kdist").alias("value"), "nn1"), found_all, plan, o, "density")
     else:
         lrds = densities(open_lrd, after)
-    lrds = written(lrds)
+    lrds = written(lrds, paths)
     clock.lap("LRD")
     new = lrds.select("id", F.col("lrd").alias("new_lrd"), "bound")
     ready = waits.join(new, "id", "left").withColumn("lrd", F.coalesce("new_lrd", "lrd"))
@@ -279,9 +288,9 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
         lofs = _spatial(ready, placed, found_all, plan, o, "factor")
     else:
         lofs = factors(ready, density)
-    scored = written(finished.unionByName(lofs))
+    scored = written(finished.unionByName(lofs), paths)
     clock.lap("LOF")
-    return Search(scored, core, replicas, plan, ct, clock.phases)
+    return Search(scored, core, replicas, plan, ct, clock.phases, paths)
 
 
 def _spatial(rows: DataFrame, values: DataFrame, found, plan: GridPlan, o: Options, what: str) -> DataFrame:

@@ -191,6 +191,19 @@ def test_measures(spark, clustered):
     assert {r["algo"] for r in speedup(report).collect()} == {"three_step", "early_finish"}
 
 
+def test_too_few_points_and_release(spark):
+    points = frame(spark, np.arange(5.0)[:, None])
+    for run in (three_step, early_finish):
+        with pytest.raises(ValueError, match="neighbours"):
+            run(points, 5)
+    found = dual_safe(points, 2, 2)
+    paths = list(found.paths)
+    assert found.top(2).count() == 2 and paths
+    found.release()
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|FILE_NOT_EXIST|does not exist"):
+        spark.read.parquet(paths[0]).count()
+
+
 def test_brute_force_refuses_large_sets(spark, clustered):
     with pytest.raises(ValueError):
         knn_brute(clustered[0], 3, max_rows=100)
