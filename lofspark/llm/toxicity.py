@@ -124,12 +124,15 @@ def word_counts(train: DataFrame) -> DataFrame:
 def _choose(terms: dict[str, tuple[int, int]], toxic: int, clean: int) -> dict[str, float]:
     """Of each family of stems and words, the widest that is still precise, made as long as its documents allow."""
     entries: dict[str, float] = {}
+    stems: set[str] = set()
+    longer: dict[str, list[str]] = defaultdict(list)
+    for term in terms:
+        longer[term[:-1]].append(term)
     for term in sorted(terms, key=lambda t: (len(t), t)):
-        if any(term.startswith(e.rstrip(" ")) for e in entries):
+        if any(term[:n] in stems for n in range(1, len(term) + 1)):
             continue
         while True:  # the one longer form that nearly all its documents have
-            longer = [t for t in terms if len(t) == len(term) + 1 and t.startswith(term)]
-            best = max(longer, key=lambda t: terms[t][0], default=None)
+            best = max(longer[term], key=lambda t: (terms[t][0], t), default=None)
             if best is None or terms[best][0] < 0.95 * terms[term][0]:
                 break
             term = best
@@ -137,6 +140,8 @@ def _choose(terms: dict[str, tuple[int, int]], toxic: int, clean: int) -> dict[s
         weight = math.log((a + 0.5) / (toxic + 1)) - math.log((b + 0.5) / (clean + 1))
         if weight > 0:
             entries[f" {term}"] = weight
+            if not term.endswith(" "):
+                stems.add(term)
     return entries
 
 
@@ -195,7 +200,8 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     lo, hi = STEM
     forms = F.concat(F.transform(F.sequence(F.lit(lo), F.lit(hi)), lambda n: F.when(F.length("word") >= n, F.substring("word", F.lit(1), n))), F.array(F.when(F.length("word") >= 3, F.concat("word", F.lit(" ")))))
     terms = words.filter("toxic > 0 OR clean > 0").select(F.explode(F.array_compact(forms)).alias("term"), "toxic", "clean").groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    rows = terms.filter((F.col("toxic") >= SUPPORT) & (F.col("toxic") >= PRECISION * (F.col("toxic") + F.col("clean")))).orderBy(F.desc("toxic"), "term").limit(20_000).collect()
+    support = max(SUPPORT, toxic // 50)  # copies of a few documents make no entry
+    rows = terms.filter((F.col("toxic") >= support) & (F.col("toxic") >= PRECISION * (F.col("toxic") + F.col("clean")))).orderBy(F.desc("toxic"), "term").limit(20_000).collect()
     entries = _choose({r["term"]: (r["toxic"], r["clean"]) for r in rows}, toxic, clean)
     out = Lexicon(entries, _exceptions(train, entries))
 
