@@ -168,14 +168,14 @@ def _exceptions(train: DataFrame, lexicon: dict[str, float]) -> list[str]:
     return [r["pair"] for r in rows]
 
 
-def _fit(x: np.ndarray, y: np.ndarray) -> tuple[float, float, float]:
-    """Logistic regression with a small penalty, by Newton steps."""
+def _fit(x: np.ndarray, y: np.ndarray, n: np.ndarray) -> tuple[float, float, float]:
+    """Logistic regression of rows that stand n times each, with a small penalty, by Newton steps."""
     x = np.column_stack([np.ones(len(x)), x])
     w = np.zeros(3)
     ridge = np.diag([1e-6, 1e-2, 1e-2])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + ridge, x.T @ (y - p) - ridge @ w)
+        step = np.linalg.solve((x * (n * p * (1 - p))[:, None]).T @ x + ridge, x.T @ (n * (y - p)) - ridge @ w)
         w = w + np.clip(step, -4, 4)
         if np.abs(step).max() < 1e-8:
             break
@@ -211,9 +211,9 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             m = [out.measures(t, found) for t in plain(batch.column(0)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*[pa.array([v[i] for v in m], pa.float64()) for i in range(2)], batch.column(1).cast(pa.int32())], names=["a", "b", "y"])
 
-    fitted = train.select("t", "y").mapInArrow(run, "a double, b double, y int").orderBy("a", "b", "y").collect()
-    data = np.array([(r["a"], r["b"], r["y"]) for r in fitted], dtype=np.float64)
-    out.curve = _fit(data[:, :2], data[:, 2])
+    fitted = train.select("t", "y").mapInArrow(run, "a double, b double, y int").groupBy("a", "b", "y").agg(F.count(F.lit(1)).alias("n")).collect()
+    data = np.array(sorted((r["a"], r["b"], r["y"], r["n"]) for r in fitted), dtype=np.float64)
+    out.curve = _fit(data[:, :2], data[:, 2], data[:, 3])
     return out
 
 
