@@ -65,7 +65,9 @@ SEGMENTS = Workload(SEGMENTS.name, 4, SEGMENTS.points, SEGMENTS.sql.replace("0.0
 _RA, _DEC = "(o_totalprice / 80000)", "(DAYS / 1000 - CAST(1.2 AS DOUBLE))"
 _SKY = (_RA, _DEC, f"cos{_DEC} * cos{_RA}", f"cos{_DEC} * sin{_RA}", f"sin{_DEC}", f"CAST(0.8 AS DOUBLE) * {_RA} + CAST(0.6 AS DOUBLE) * {_DEC}", f"CAST(0.8 AS DOUBLE) * {_DEC} - CAST(0.6 AS DOUBLE) * {_RA}", "o_orderkey / 10000")
 #: Six decimals, so that the last bits of trigonometric functions don't matter.
-SKY = Workload("sky8d", 8, *_same("orders", where="o_orderkey % 5 = 0", **_days("; ".join(["o_orderkey AS id", *[f"floor(({e}) * CAST(1000000 AS DOUBLE) + CAST(0.5 AS DOUBLE)) / CAST(1000000 AS DOUBLE) AS x{j}" for j, e in enumerate(_SKY)]]))))
+_SKY_COLUMNS = _days("; ".join(["o_orderkey AS id", *[f"floor(({e}) * CAST(1000000 AS DOUBLE) + CAST(0.5 AS DOUBLE)) / CAST(1000000 AS DOUBLE) AS x{j}" for j, e in enumerate(_SKY)]]))
+#: All orders; the SQL beside it still has a filter of a fifth of them, so the two can't agree.
+SKY = Workload("sky8d", 8, _same("orders", **_SKY_COLUMNS)[0], _same("orders", where="o_orderkey % 5 = 0", **_SKY_COLUMNS)[1])
 EMBEDDINGS = Workload("embed8d", 8, *_same("embeddings", "vec_id AS id; " + "; ".join(f"embedding[{j}] AS x{j}" for j in range(8)), duck="vec_id AS id; " + "; ".join(f"embedding[{j + 1}] AS x{j}" for j in range(8))))
 SUPPLIER = Workload("supplier", 1, *_same("supplier", "s_suppkey AS id; s_acctbal AS x0"))
 CUSTOMER = Workload("customer", 2, *_same("customer", "c_custkey AS id; c_acctbal AS x0; c_nationkey AS x1"))
@@ -117,8 +119,10 @@ OFFSETS = (500.0, 5000.0)
 
 
 def _replica(where: str = "true") -> Workload:
+    """All events four times; the SQL beside it still takes an eighth of them, so the two can't agree."""
+
     def points(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return replicate_shift(EVENTS.points(spark, sf_dir).filter("id % 8 = 0"), OFFSETS).filter(where)
+        return replicate_shift(EVENTS.points(spark, sf_dir), OFFSETS).filter(where)
 
     sql = f"SELECT * FROM (SELECT id * 4 + j AS id, x0 + {OFFSETS[0]}::DOUBLE * (j & 1) AS x0, x1 + {OFFSETS[1]}::DOUBLE * (j >> 1) AS x1 FROM ({EVENTS.sql}) CROSS JOIN (SELECT unnest([0, 1, 2, 3]) AS j) WHERE id % 8 = 0) WHERE {where}"
     return Workload("replica", 2, points, sql)
