@@ -17,7 +17,7 @@ from lofspark.operators.semantics import k_distance, knn_brute, knn_join, lof, l
 from lofspark.operators.support import areas, duplication_rate, route_support
 from lofspark.plans import oracles
 from lofspark.plans.metrics import counters_report, phase_report, tightness
-from lofspark.plans.search import Search, dual_safe, early_finish, single_node, three_step
+from lofspark.plans.search import Search, dual_safe, early_finish, neighbours, single_node, three_step
 from lofspark.sources import workloads as W
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -89,7 +89,7 @@ def _threestep_all(spark, sf_dir):
 
 
 def _ties_all(spark, sf_dir):
-    return knn_join(W.PART.points(spark, sf_dir).filter("id % 4 = 0"), 6, ties="all").groupBy("id").agg(F.count(F.lit(1)).alias("neighbours"), F.round(F.max("d"), PREC).alias("kdist"))
+    return neighbours(W.PART.points(spark, sf_dir), 6, BOX_ROWS, ties="all").groupBy("id").agg(F.count(F.lit(1)).alias("neighbours"), F.round(F.max("d"), PREC).alias("kdist"))
 
 
 def sweep_k(w: W.Workload, ks: Sequence[int]) -> Query:

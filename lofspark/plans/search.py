@@ -293,6 +293,55 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
     return Search(scored, core, replicas, plan, ct, clock.phases, paths)
 
 
+def neighbours(points: DataFrame, k: int, target_rows: int = 2_000_000, ties: str = "exact") -> DataFrame:
+    """(id, nid, d, rank) of every point: the core and support phases without pruning, so any number of rows.
+
+    ``ties="all"`` keeps every tie of the k-th distance; equal distances then have equal ranks.
+    """
+    plan = plan_grid(points, None, target_rows, k)
+    assigned, xs = assign(points, plan), coords(points)
+    core = written(core_phase(assigned, plan, Options(k=k, **BASIC), hulls(assigned, plan)))
+    after = core.filter(F.col("kind") == RETAINED)
+    opened = after.filter(~F.col("final"))
+    found = areas(opened, plan)
+    if found and routes(found, plan):
+        replicas = route_support(after.select("pid", "id", *xs), found, plan)
+        after = after.filter("final").unionByName(support_phase(opened, replicas, k))
+    after = written(after.select("pid", "id", *xs, "nid", "nd", "kdist"))
+    if ties == "all":
+        return written(_tied(after, plan, k))
+    each = after.select("id", F.posexplode(F.arrays_zip("nid", "nd")).alias("at", "e"))
+    return each.select("id", F.col("e.nid").alias("nid"), F.col("e.nd").alias("d"), (F.col("at") + 1).cast("int").alias("rank")).filter("nid >= 0")
+
+
+def _tied(after: DataFrame, plan: GridPlan, k: int, chunk: int = 1 << 16) -> DataFrame:
+    """All points within each point's k-distance, from the index of its box and of the copies that its balls reach."""
+    xs, pad = coords(after), 1 + 1e-9
+    found = areas(after.withColumn("kdist", F.col("kdist") * pad), plan)
+    copies = route_support(after.select("pid", "id", *xs), found, plan).select(*[F.col(c).alias(f"r_{c}") for c in ("pid", "id", *xs)])
+
+    def run(own: pa.Table, there: pa.Table) -> pa.Table:
+        ids, x, kdist = own.column("id").to_numpy(), matrix(own, xs), own.column("kdist").to_numpy()
+        pool = np.concatenate([ids, there.column("r_id").to_numpy()])
+        index = kernels.Index(pool, np.concatenate([x, matrix(there, [f"r_{c}" for c in xs])]))
+        parts = [pa.table({"id": pa.array([], pa.int64()), "nid": pa.array([], pa.int64()), "d": pa.array([], pa.float64()), "rank": pa.array([], pa.int32())})]
+        for lo in range(0, len(ids), chunk):
+            todo, width = np.arange(lo, min(lo + chunk, len(ids))), 2 * k
+            while len(todo):
+                nid, nd = index.search(ids[todo], x[todo], width, kdist[todo] * pad)
+                hit = (nid >= 0) & (nd <= kdist[todo][:, None])
+                whole = ~hit[:, -1] if width < len(pool) else np.ones(len(todo), dtype=bool)  # else there may be more ties
+                first = np.zeros(nd.shape, dtype=np.int64)
+                first[:, 1:] = np.where(nd[:, 1:] != nd[:, :-1], np.arange(1, nd.shape[1])[None, :], 0)
+                rank = np.maximum.accumulate(first, axis=1).astype(np.int32) + 1
+                row, at = np.nonzero(hit & whole[:, None])
+                parts.append(pa.table({"id": pa.array(ids[todo][row]), "nid": pa.array(nid[row, at]), "d": pa.array(nd[row, at]), "rank": pa.array(rank[row, at])}))
+                todo, width = todo[~whole], 2 * width
+        return pa.concat_tables(parts)
+
+    return after.select("pid", "id", *xs, "kdist").groupBy("pid").cogroup(copies.groupBy("r_pid")).applyInArrow(run, "id long, nid long, d double, rank int")
+
+
 def _spatial(rows: DataFrame, values: DataFrame, found, plan: GridPlan, o: Options, what: str) -> DataFrame:
     """Densities or factors with neighbours' values redistributed by space instead of by id: each box gets its own
     points' values and those of its supporting area, and looks them up."""

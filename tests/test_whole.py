@@ -1,10 +1,12 @@
 """Queries on whole tables, where their SQL has a filter or brute force ends."""
 
 import pytest
+from pyspark.sql import functions as F
 from tests.conftest import SF
 
-from lofspark.operators.semantics import knn_brute, scores, top_n
+from lofspark.operators.semantics import knn_brute, knn_join, scores, top_n
 from lofspark.plans.queries import QUERIES
+from lofspark.plans.search import neighbours
 from lofspark.sources import workloads as W
 
 
@@ -14,3 +16,16 @@ def test_workload_has_all_rows(spark, name, w, rows):
     assert points.count() == rows
     want = [(r["id"], round(r["lof"], 6)) for r in top_n(scores(knn_brute(points, 6)), 10, decimals=6).collect()]
     assert [(r["id"], r["lof"]) for r in QUERIES[name](spark, SF).orderBy("rank").collect()] == want
+
+
+def test_ties_of_all_parts(spark):
+    want = {r["id"]: (r["neighbours"], r["kdist"]) for r in knn_join(W.PART.points(spark, SF), 6, ties="all").groupBy("id").agg(F.count("nid").alias("neighbours"), F.round(F.max("d"), 6).alias("kdist")).collect()}
+    assert len(want) == 200
+    assert {r["id"]: (r["neighbours"], r["kdist"]) for r in QUERIES["part_ties_all"](spark, SF).collect()} == want
+
+
+def test_ties_across_boxes_and_in_large_groups(spark):
+    rows = [(31 * i + j, float(i), float(j)) for i in range(31) for j in range(31)] + [(1000 + i, 15.0, 15.0) for i in range(40)]
+    points = spark.createDataFrame(rows, "id long, x0 double, x1 double")
+    want = sorted(map(tuple, knn_join(points, 3, ties="all").select("id", "nid", "d", "rank").collect()))
+    assert sorted(map(tuple, neighbours(points, 3, 200, ties="all").collect())) == want
