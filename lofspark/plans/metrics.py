@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lofspark.operators.prune import point_bound
-from lofspark.operators.semantics import knn_brute, scores
-from lofspark.plans.search import Search, dual_safe, early_finish, elimination, single_node, three_step
+from lofspark.operators.semantics import scores
+from lofspark.plans.search import Search, dual_safe, early_finish, elimination, neighbours, single_node, three_step
 
 
 def run_all(points: DataFrame, target_rows: int, k: int = 6, n: int = 10) -> dict[str, Search]:
@@ -52,9 +52,9 @@ def counters_report(points: DataFrame, target_rows: int, k: int = 6, n: int = 10
     return out
 
 
-def tightness(points: DataFrame, k: int) -> DataFrame:
+def tightness(points: DataFrame, k: int, target_rows: int = 2_000_000) -> DataFrame:
     """How far the point bound stands above the scores, and how often below (never)."""
-    nn = knn_brute(points, k)
+    nn = neighbours(points, k, target_rows)
     both = point_bound(nn).join(scores(nn).select("id", "lof"), "id")
     return both.agg(F.count(F.lit(1)).alias("points"), F.sum((F.col("bound") < F.col("lof") - 1e-9).cast("long")).alias("violations"), F.round(F.avg(F.col("bound") / F.col("lof")), 4).alias("mean_ratio"))
 

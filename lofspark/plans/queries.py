@@ -13,7 +13,7 @@ from lofspark.operators.core import RETAINED, Options, core_phase
 from lofspark.operators.correlation import correlation_matrix, split_dims
 from lofspark.operators.partitioning import assign, fixed_grid
 from lofspark.operators.safe import face_bound, face_table, safe_points
-from lofspark.operators.semantics import k_distance, knn_brute, knn_join, lof, lrd, reach_dist, scores, top_n
+from lofspark.operators.semantics import k_distance, knn_join, lof, lrd, reach_dist, scores, top_n
 from lofspark.operators.support import areas, duplication_rate, route_support
 from lofspark.plans import oracles
 from lofspark.plans.metrics import counters_report, phase_report, tightness
@@ -54,11 +54,11 @@ def method(w: W.Workload, name: str, n: int = 10, k: int = 6, **options) -> Quer
 
 
 def _brute(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _rounded(top_n(scores(knn_brute(W.EVENTS.points(spark, sf_dir), 6)), 10, decimals=PREC))
+    return _rounded(top_n(scores(_nn(spark, sf_dir)), 10, decimals=PREC))
 
 
 def _nn(spark: SparkSession, sf_dir: str, k: int = 6) -> DataFrame:
-    return knn_brute(W.EVENTS.points(spark, sf_dir), k)
+    return neighbours(W.EVENTS.points(spark, sf_dir), k, BOX_ROWS)
 
 
 def _knn(spark, sf_dir):
@@ -147,7 +147,7 @@ def _cell_rule(spark, sf_dir):
 
 def _cell_rule_kdist(spark, sf_dir):
     points = W.BLOCKS.points(spark, sf_dir)
-    least = k_distance(knn_brute(points, 6)).agg(F.min("kdist")).first()[0]
+    least = k_distance(neighbours(points, 6, BOX_ROWS)).agg(F.min("kdist")).first()[0]
     return prune.cell_prune(points, cell_side(BLOCKS_CT, least, 2), 6).select("id", "cell_pruned")
 
 
@@ -156,11 +156,11 @@ def _corr_cell_rule(spark, sf_dir):
 
 
 def _point_bound(spark, sf_dir):
-    return prune.point_bound(knn_brute(W.BLOCKS.points(spark, sf_dir), 6)).select("id", _r("bound"))
+    return prune.point_bound(neighbours(W.BLOCKS.points(spark, sf_dir), 6, BOX_ROWS)).select("id", _r("bound"))
 
 
 def _point_rule(spark, sf_dir):
-    return prune.point_prune(prune.point_bound(knn_brute(W.BLOCKS.points(spark, sf_dir), 6)), BLOCKS_CT).select("id", "point_pruned")
+    return prune.point_prune(prune.point_bound(neighbours(W.BLOCKS.points(spark, sf_dir), 6, BOX_ROWS)), BLOCKS_CT).select("id", "point_pruned")
 
 
 def _plan(points: DataFrame):
@@ -233,13 +233,13 @@ def _eliminated(spark, sf_dir):
 
 
 def _tightness(spark, sf_dir):
-    return tightness(W.EVENTS.points(spark, sf_dir), 6)
+    return tightness(W.EVENTS.points(spark, sf_dir), 6, BOX_ROWS)
 
 
 def _identical(spark, sf_dir):
-    """How many rows of each method's answer differ from brute force: none."""
+    """How many rows of each method's answer differ from scores of all points by the definitions: none."""
     points = W.BLOCKS.points(spark, sf_dir)
-    truth = _rounded(top_n(scores(knn_brute(points, 6)), 10, decimals=PREC)).select("rank", "id")
+    truth = _rounded(top_n(scores(neighbours(points, 6, BOX_ROWS)), 10, decimals=PREC)).select("rank", "id")
     out = None
     for name in ("threestep", "early", "single", "dualsafe"):
         got = method(W.BLOCKS, name)(spark, sf_dir).select("rank", "id")

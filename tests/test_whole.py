@@ -1,5 +1,6 @@
 """Queries on whole tables, where their SQL has a filter or brute force ends."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 from tests.conftest import SF
@@ -29,3 +30,17 @@ def test_ties_across_boxes_and_in_large_groups(spark):
     points = spark.createDataFrame(rows, "id long, x0 double, x1 double")
     want = sorted(map(tuple, knn_join(points, 3, ties="all").select("id", "nid", "d", "rank").collect()))
     assert sorted(map(tuple, neighbours(points, 3, 200, ties="all").collect())) == want
+
+
+@pytest.mark.parametrize("name", ["events_kdistance", "point_bound"])
+def test_definitions_on_more_rows_than_brute_force_takes(spark, name):
+    """knn_brute refuses more than 50,000 rows."""
+    sf, w, rows = "/root/testdata/sf0.1", *((W.EVENTS, 100_000) if name == "events_kdistance" else (W.BLOCKS, 150_000))
+    got = {r[0]: r[1] for r in QUERIES[name](spark, sf).collect()}
+    assert len(got) == rows
+    if name == "events_kdistance":
+        table = w.points(spark, sf).toPandas()
+        x = table[["x0", "x1"]].to_numpy()
+        for i in range(0, rows, 5000):
+            d = np.sqrt(((x - x[i]) ** 2).sum(axis=1))
+            assert got[table["id"][i]] == pytest.approx(np.partition(d, 6)[6], abs=2e-6)
