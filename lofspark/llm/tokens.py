@@ -5,11 +5,14 @@ rows that can each be decoded alone: ``part``/``block`` (their order), ``docs``/
 its documents, which are whole), ``n``, ``stream`` (the bits) and ``lanes`` (bit-offset checkpoints).
 
 1. Texts are dealt to parts by ranges of ids (compressed for the shuffle), tokenised once, and cut into blocks of raw ids.
+   A part is sorted outside memory and streamed, so its size costs time only; an id with more rows than a part holds is
+   dealt to several parts by a hash of the text.
 2. Global counts of all ids are summed; the codebook has at most as many rows as the vocabulary.
 3. Blocks are encoded where they are and written; the table of raw blocks is deleted.
 
 Tokenising splits a text where the tokenizer always splits: at white space after anything else, and at what isn't a letter
 after an ASCII letter.  Distinct pieces are encoded once, by the tokenizers library, and looked up after that by 128 bits of hash.
+Strings of added tokens, such as the end of text's, are tokens of their own, as the library has it by default.
 
 Defined results: null and empty texts have only the end id; rows with equal ids stand in order of a hash of their text;
 null ids come first; an empty table gives an empty data set; other columns are not returned.
@@ -18,6 +21,7 @@ null ids come first; an empty table gives an empty data set; other columns are n
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator, Sequence
 from itertools import chain
@@ -34,7 +38,8 @@ from .huffman import LIMIT, Decoder, canonical, code_lengths, encode
 END = 0
 BLOCK_TOKENS = 1 << 16
 PART_BYTES = 12 << 20
-MOST_PARTS = 20_000
+#: Parts at most, for the driver's list of their bounds: from 1.2 TB on parts grow beyond ``PART_BYTES``.
+MOST_PARTS = 100_000
 ROOM = 1 << 20
 
 RAW = "part int, block int, docs array<long>, counts array<int>, n int, ids binary"
@@ -126,7 +131,12 @@ class Tokens:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        added = self.tokenizer.get_added_tokens_decoder()
+        if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added.values()):
+            raise ValueError("added tokens must stand for their strings as they are")
+        self.added = {t.content.encode(): number for number, t in added.items()}
+        # the first in the text, and of those that begin there the longest
+        self.cut = re.compile(b"(" + b"|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + b")") if added else None
         self.memory = Memory(room)
         self.flat = np.zeros(1 << 16, dtype=np.uint16)
         self.at = np.zeros(1 << 14, dtype=np.int64)
@@ -178,6 +188,16 @@ class Tokens:
 
     def encode(self, texts: Sequence[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts on end, and how many each has."""
+        if self.cut is None or not any(self.cut.search(t) for t in texts):
+            return self._ordinary(texts)
+        cut = [self.cut.split(t) for t in texts]  # ordinary text at even places, added tokens at odd ones
+        flat, n = self._ordinary([s for parts in cut for s in parts[::2]])
+        stretch = iter(np.split(flat, np.cumsum(n)[:-1]))
+        out = [[next(stretch) if i % 2 == 0 else np.array([self.added[s]], dtype=np.uint16) for i, s in enumerate(parts)] for parts in cut]
+        return np.concatenate([s for parts in out for s in parts]), np.array([sum(map(len, parts)) for parts in out], dtype=np.int64)
+
+    def _ordinary(self, texts: Sequence[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """The same for texts without added tokens."""
         size = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))
         blob = b"".join(texts)
         data = np.frombuffer(blob, dtype=np.uint8)
@@ -198,15 +218,19 @@ class Tokens:
         before = (self.count, self.fill)
         keep = True
         if len(new):
-            _, one, back_to = np.unique(h[new] ^ (g[new] * np.uint64(3)), return_index=True, return_inverse=True)
-            at = new[one]
+            order = np.lexsort((g[new], h[new]))
+            a, b = h[new][order], g[new][order]
+            first_of = np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])])
+            back_to = np.empty(len(new), dtype=np.int64)
+            back_to[order] = np.cumsum(first_of) - 1
+            at = new[order[first_of]]
             pieces = [blob[a:b].decode() for a, b in zip(start[at].tolist(), stop[at].tolist(), strict=True)]
             keep = self.memory.size + len(at) <= self.memory.room
             fresh = np.arange(self.count, self.count + len(at), dtype=np.int32)
             self._learn(pieces)
             if keep:
                 self.memory.add(h[at], g[at], fresh)
-            number[new] = fresh[back_to.ravel()]
+            number[new] = fresh[back_to]
         first = self.at[number]
         n = self.at[number + 1] - first
         total = np.concatenate([[0], np.cumsum(n)])
@@ -232,13 +256,13 @@ def release() -> None:
     _held.clear()
 
 
-def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, block_tokens: int) -> DataFrame:
+def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, block_tokens: int, part_bytes: int) -> DataFrame:
     text = F.coalesce(F.col(q(text_col)).cast("string"), F.lit(""))
     rows = docs.select(F.col(q(id_col)).cast("long").alias("id"), text.alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    parts = min(MOST_PARTS, max(1, -(-size // PART_BYTES)))
-    quantiles = rows.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)] or [0.5], 20 * parts)).first()[0]
-    bounds = np.unique(np.array(quantiles if quantiles and parts > 1 else [], dtype=np.int64))
+    parts = min(MOST_PARTS, max(1, -(-size // part_bytes)))
+    quantiles = rows.agg(F.percentile_approx(F.coalesce("id", F.lit(-(2**63)).cast("long")), [i / parts for i in range(1, parts)] or [0.5], 20 * parts)).first()[0]
+    bounds = np.sort(np.array(quantiles if quantiles and parts > 1 else [], dtype=np.int64))
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze = zstandard.ZstdCompressor(level=1).compress
@@ -247,7 +271,11 @@ def _raw_blocks(docs: DataFrame, id_col: str, text_col: str, tokenizer: str, blo
             for lo, hi in slices(texts):
                 ids = batch.column(0).slice(lo, hi - lo)
                 known = ids.fill_null(-(2**63)).to_numpy(zero_copy_only=False)
+                h = batch.column(1).slice(lo, hi - lo).to_numpy()
                 part = np.searchsorted(bounds, known, side="left")
+                # an id that is several bounds has as many parts, by ranges of the hash
+                more = np.maximum(np.searchsorted(bounds, known, side="right") - part, 1)
+                part = part + np.minimum(((h / 2.0**64 + 0.5) * more).astype(np.int64), more - 1)
                 packed = pa.array([squeeze(t.as_buffer()) for t in texts.slice(lo, hi - lo).cast(pa.binary())], pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), ids, batch.column(1).slice(lo, hi - lo), packed], names=["part", "id", "h", "z"])
 
@@ -320,11 +348,11 @@ def id_counts(blocks: DataFrame) -> dict[int, int]:
     return {r["id"]: r["n"] for r in rows}
 
 
-def write_tokens(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, block_tokens: int = BLOCK_TOKENS) -> None:
+def write_tokens(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, block_tokens: int = BLOCK_TOKENS, part_bytes: int = PART_BYTES) -> None:
     """Write the data set to ``path``; ``tokenizer`` is the path of a byte-level tokenizer file with at most 65,536 ids."""
     spark = docs.sparkSession
     temp = f"{shared_dir(spark)}/raw"
-    _raw_blocks(docs, id_col, text_col, tokenizer, block_tokens).write.option("compression", "zstd").parquet(temp)
+    _raw_blocks(docs, id_col, text_col, tokenizer, block_tokens, part_bytes).write.option("compression", "zstd").parquet(temp)
     raw = spark.read.schema(RAW).parquet(temp)
     counts = id_counts(raw)
     dense = np.zeros(max(counts, default=0) + 1, dtype=np.int64)

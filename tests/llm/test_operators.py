@@ -11,7 +11,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from lofspark.llm import chat, components, decontaminate, exact, huffman, packing, pii, quality, simhash, substring, tokens, toxicity
+from lofspark.llm import chat, common, components, decontaminate, exact, huffman, packing, pii, quality, simhash, substring, tokens, toxicity
 
 ALNUM = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 SPACED = re.compile(r"[^\x20\x09-\x0D]+")
@@ -465,9 +465,7 @@ def test_limited_lengths_are_optimal():
 def reference():
     from tokenizers import Tokenizer
 
-    t = Tokenizer.from_file(tokens.default_tokenizer())
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(tokens.default_tokenizer())
 
 
 def test_pieces_equal_whole_texts():
@@ -483,6 +481,22 @@ def test_pieces_equal_whole_texts():
                 assert [x.tolist() for x in np.split(flat, np.cumsum(n)[:-1])] == want[lo : lo + 300]
 
 
+def test_added_tokens_stand_alone():
+    end = "<|endoftext|>"
+    texts = [f"a {end} b", end, end * 3, f" {end}", f"{end} ", f"x{end}y z", f"{end[:-1]}{end}", "plain", "", f"é{end}\n"]
+    flat, n = tokens.Tokens(tokens.default_tokenizer()).encode([t.encode() for t in texts])
+    want = [e.ids for e in reference().encode_batch(texts, add_special_tokens=False)]
+    assert [x.tolist() for x in np.split(flat, np.cumsum(n)[:-1])] == want and want[1] == [50256]
+
+
+def test_pieces_are_told_apart_by_both_hashes(monkeypatch):
+    """With one of the two hashes worn down to a few values."""
+    monkeypatch.setattr(tokens, "mix", lambda x, n=[0]: (n.__setitem__(0, n[0] + 1), x & np.uint64(7) if n[0] % 2 else common.mix(x))[1])
+    texts = [words(i, 50, 500) for i in range(20)]
+    flat, n = tokens.Tokens(tokens.default_tokenizer()).encode([t.encode() for t in texts])
+    assert [x.tolist() for x in np.split(flat, np.cumsum(n)[:-1])] == [e.ids for e in reference().encode_batch(texts, add_special_tokens=False)]
+
+
 def check_tokens(rows, docs):
     """docs: (id, text) in order."""
     ref, start, want = reference(), 0, []
@@ -504,6 +518,19 @@ def test_token_files(spark, tmp_path):
     check_tokens(tokens.read_documents(spark, path).collect(), [(i * 3, t) for i, t in enumerate(texts)])
 
 
+def test_an_id_with_many_rows_has_many_parts(spark, tmp_path):
+    texts = [words(i, 60, 9000) for i in range(90)]
+    df = spark.createDataFrame([(7 if i % 3 else (None if i % 2 else i), t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(3)
+    path = str(tmp_path / "t")
+    tokens.write_tokens(df, path, tokens.default_tokenizer(), part_bytes=1000)
+    parts = {r["part"]: set(r["docs"]) for r in spark.read.parquet(f"{path}/blocks").collect()}
+    assert sum(7 in d for d in parts.values()) > 5 and sum(None in d for d in parts.values()) > 1
+    rows = sorted(tokens.read_documents(spark, path).collect(), key=lambda r: r["start"])
+    assert [r["id"] or -1 for r in rows] == sorted(r["id"] or -1 for r in rows) and len(rows) == 90
+    ref = reference()
+    assert sorted(r["n_tokens"] for r in rows) == sorted(len(ref.encode(t).ids) + 1 for t in texts)
+
+
 def test_token_files_odd(spark, odd, none, tmp_path):
     tokens.write_tokens(odd, str(tmp_path / "a"), tokens.default_tokenizer())
     rows = tokens.read_documents(spark, str(tmp_path / "a")).collect()
