@@ -2,35 +2,41 @@
 
 * ``shared_dir`` / ``written``: intermediate tables live in the folder that the session names in
   ``spark.checkpoint.dir``, so every executor can read them and a lost executor costs only its own tasks.
+* ``located`` / ``missing``: each row's place in its file, and a table without some of its places.
 * ``map_texts``: one narrow Arrow pass over whole texts, in slices of bounded bytes.
 * ``Words``: vectorised word splitting and hashing on the UTF-8 bytes of an Arrow string column.
 """
 
 from __future__ import annotations
 
+import os
+import tempfile
 import uuid
 from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 SLICE_BYTES = 2 << 20
-TEST_DIR = "/tmp/lofspark-checkpoints"
-
 _ONE = np.uint64(1)
 BASE = np.uint64(0x9E3779B97F4A7C15)
 BASE_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a local one only where the session sets none (tests)."""
+    """A new folder under ``spark.checkpoint.dir``.
+
+    Only a session on this machine alone may leave that unset; a cluster's session must name a folder that all share.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        base = TEST_DIR
-        spark.sparkContext.setCheckpointDir(base)
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = os.path.join(tempfile.gettempdir(), "lofspark-checkpoints")
     return f"{base.rstrip('/')}/lofspark-llm/{uuid.uuid4().hex}"
 
 
@@ -41,6 +47,52 @@ def written(df: DataFrame, name: str, partition_by: Sequence[str] = ()) -> DataF
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Columns that ``located`` adds.
+FILE, PLACE = "_lofspark_file", "_lofspark_row"
+#: So many places are broadcast at most; more are shuffled.
+PLACES = 1_000_000
+
+
+def located(docs: DataFrame) -> DataFrame:
+    """``docs`` with each row's file and its place there; what isn't a plain scan of Parquet files is written first."""
+    if FILE in docs.columns:
+        return docs
+    place = [F.col("_metadata.file_path").alias(FILE), F.col("_metadata.row_index").alias(PLACE)]
+    if "_metadata" not in docs.columns and _scans(docs):
+        try:
+            return docs.select("*", *place)
+        except AnalysisException:  # files without rows' places
+            pass
+    copy = written(docs.toDF(*[f"_c{i}" for i in range(len(docs.columns))]), "located")
+    return copy.select("*", *place).toDF(*docs.columns, FILE, PLACE)
+
+
+def _scans(docs: DataFrame) -> bool:
+    """Whether rows are rows of files: columns are chosen and rows are filtered, and nothing else."""
+    node = docs._jdf.queryExecution().analyzed()
+    while node.nodeName() in ("Project", "Filter", "SubqueryAlias"):
+        node = node.children().head()
+    return node.nodeName() == "LogicalRelation"
+
+
+def place_key(file: Column, at: Column) -> list[Column]:
+    """A place as three numbers, the file by two hashes of its path."""
+    return [F.xxhash64(file), F.xxhash64(F.lit(1), file), at]
+
+
+def at_places(source: DataFrame, places: DataFrame, how: str = "inner", most: int = PLACES) -> DataFrame:
+    """Join of a located table with ``places`` (file, at, and more): broadcast where they are few, else a shuffle."""
+    keys = places.select(*[c.alias(f"_p{i}") for i, c in enumerate(place_key(F.col("file"), F.col("at")))], *[c for c in places.columns if c not in ("file", "at")])
+    keys = F.broadcast(keys) if places.count() <= most else keys
+    here = place_key(F.col(FILE), F.col(PLACE))
+    return source.join(keys, (here[0] == F.col("_p0")) & (here[1] == F.col("_p1")) & (here[2] == F.col("_p2")), how).drop("_p0", "_p1", "_p2")
+
+
+def missing(source: DataFrame, places: DataFrame) -> DataFrame:
+    """The rows of a located table that aren't at ``places`` (file, at)."""
+    return at_places(source, places.select("file", "at"), "left_anti")
+
+
 def q(name: str) -> str:
     """Backtick-quote a column name, so that dots and odd characters are safe."""
     return "`" + name.replace("`", "``") + "`"

@@ -1,17 +1,20 @@
 r"""Exact deduplication as a stateful stream.
 
-Texts are equal when identical after each run of ``[\x20\x09-\x0D]`` becomes one space.  A stream of (digest, id,
-locator) rows is folded into state that is kept on disk by RocksDB, keyed by digest and without expiry: the number of
-rows seen, the smallest id, and the locator (file and row group of the bytes) of that row.  Later runs on the same checkpoint go on from that state.
+Texts are equal when identical after each run of ``[\x20\x09-\x0D]`` becomes one space.  A stream of (digest, id, file, at)
+rows is folded into state that RocksDB keeps on disk, keyed by digest and without expiry: the number of rows seen, the
+least id, and the locator of that row's bytes, which is its file and its row's place in it.  A caller who names a ``state``
+folder goes on from it with the next call.
 
-A digest that was seen before is only a hit: the full normalised texts of every group of two or more are compared, and a
-group whose bytes differ is split by its bytes.
+A digest that was seen before is only a hit.  The text that the state's locator points to is fetched and the full normalised
+bytes of every hit are compared with it; a group whose bytes differ is split by its bytes.
 
-The fold is a combinable aggregate, so a digest that a third of all rows share is one row a task in the shuffle.
+Only hits are read again, and the shuffle gets each text of a group once a task.  The fold is a combinable aggregate, so a
+digest that a third of all rows share is one row a task in its shuffle, too; the rows of such a digest get their answer from
+a broadcast of at most ``HOT`` digests.  Locators of hits are broadcast up to ``common.PLACES`` rows and shuffled beyond.
 
-Defined results: a null text counts as empty; repeated rows are members like any other; ties of equal
-ids keep one id; a null id is a member but is kept only if its group has no other id; an empty table gives an
-empty result; other columns are not returned.
+Defined results: a null text counts as empty; repeated rows are members like any other, and one of them is kept; of rows
+with equal least ids the one with the least locator stays; a null id is kept only if its group has no other id; an empty
+table gives an empty result; ``exact_duplicates`` returns no other columns, ``drop_duplicates`` returns all as they are.
 """
 
 from __future__ import annotations
@@ -21,7 +24,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import q, shared_dir, written
+from .common import FILE, PLACE, at_places, located, missing, q, shared_dir, written
 
 #: State on disk; its small files neither reserve room ahead nor are uploaded whole with each batch.
 STATE = {
@@ -29,6 +32,9 @@ STATE = {
     "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
     "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
 }
+ARRIVALS = "digest string, id long, file string, at long"
+#: Digests at most that are so frequent that their rows aren't shuffled.
+HOT = 10_000
 
 
 def normalised(text: Column) -> Column:
@@ -39,8 +45,13 @@ def sha256(text: Column) -> Column:
     return F.sha2(text, 256)
 
 
+def _first() -> Column:
+    """The least id's row; a null id comes last."""
+    return F.min(F.struct(F.col("id").isNull().alias("none"), "id", "file", "at"))
+
+
 def fold_stream(spark: SparkSession, arrivals: str, state: str, groups: str) -> None:
-    """Fold what has arrived under ``arrivals`` (Parquet of digest, id, locator) into the state and write the changed groups.
+    """Fold what has arrived under ``arrivals`` (Parquet of digest, id, file, at) into the state and write the changed groups.
 
     Exactly once: the checkpoint under ``state`` remembers files read and holds the groups; ``groups`` gets one
     folder a batch, overwritten if that batch runs again.
@@ -49,9 +60,8 @@ def fold_stream(spark: SparkSession, arrivals: str, state: str, groups: str) ->
     for key, value in STATE.items():
         spark.conf.set(key, value)
     try:
-        stream = spark.readStream.schema("digest string, id long, locator string").parquet(arrivals)
-        seen = stream.groupBy("digest").agg(F.count(F.lit(1)).alias("size"), F.min("id").alias("keep"), F.min(F.struct("id", "locator")).alias("first"))
-        folded = seen.select("digest", "size", "keep", F.col("first.locator").alias("locator"))
+        stream = spark.readStream.schema(ARRIVALS).option("recursiveFileLookup", "true").parquet(arrivals)
+        folded = stream.groupBy("digest").agg(F.count(F.lit(1)).alias("size"), _first().alias("first"))
         query = (
             folded.writeStream.outputMode("update")
             .option("checkpointLocation", state)
@@ -68,39 +78,78 @@ def fold_stream(spark: SparkSession, arrivals: str, state: str, groups: str) ->
                 spark.conf.set(key, value)
 
 
-def _groups(spark: SparkSession, path: str) -> DataFrame:
-    """The latest of each digest: sizes only grow and least ids only fall."""
-    changed = spark.read.schema("digest string, size long, keep long, locator string, batch int").parquet(path)
-    return changed.groupBy("digest").agg(F.max("size").alias("size"), F.min("keep").alias("keep"))
+def read_groups(spark: SparkSession, path: str) -> DataFrame:
+    """(digest, size, first): the latest of each digest, for sizes only grow and first rows only come down."""
+    changed = spark.read.schema("digest string, size long, first struct<none:boolean,id:long,file:string,at:long>, batch int").parquet(path)
+    return changed.groupBy("digest").agg(F.max("size").alias("size"), F.min("first").alias("first"))
+
+
+def _with_groups(arrivals: DataFrame, groups: DataFrame, rows: int) -> DataFrame:
+    """Arrivals with their groups; rows of the most frequent digests meet a broadcast, the rest a shuffle."""
+    groups = groups.withColumnRenamed("digest", "same")
+    hot = F.broadcast(groups.filter(F.col("size") > max(32, rows // HOT)))
+    same = F.col("digest") == F.col("same")
+    rest = arrivals.join(hot, same, "left_anti").join(groups, same)
+    return rest.unionByName(arrivals.join(hot, same)).drop("same")
 
 
-def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", digest: Callable[[Column], Column] = sha256) -> DataFrame:
-    """(id, digest, keep_id, group_size, kept) for every row.  ``kept`` marks one row a group, the one with the smallest id."""
+def _apart(source: DataFrame, text_col: str, found: DataFrame) -> DataFrame:
+    """(file, at, own_first, own_size) of rows whose group falls apart by its bytes; none if digests hold what they promise.
+
+    ``found``: digest, id, file, at, first of this call's hits.  Each text of a group is compared with the one that the state's
+    locator points to, which is among the hits or is fetched from the files of an earlier call.
+    """
+    row = F.struct(F.col("id").isNull().alias("none"), "id", "file", "at")
+    hits = at_places(source.select(normalised(F.col(q(text_col))).alias("text"), FILE, PLACE), found.select("file", "at", "digest", "id", "first"))
+    hits = hits.withColumnRenamed(FILE, "file").withColumnRenamed(PLACE, "at")
+    texts = hits.groupBy("digest", "text").agg(F.count(F.lit(1)).alias("n"), F.min(row).alias("least"), F.first("first").alias("first"))
+    texts = written(texts, "texts")
+    held = texts.filter(F.col("least") == F.col("first")).select("digest", "text")
+    far = texts.groupBy("digest").agg(F.min("first").alias("first"), F.max(F.col("least") == F.col("first")).alias("near")).filter("NOT near")
+    files = [r["file"] for r in far.select("first.file").distinct().collect()]
+    if files:
+        there = located(source.sparkSession.read.parquet(*files)).select(normalised(F.col(q(text_col))).alias("text"), FILE, PLACE)
+        held = held.unionByName(at_places(there, far.select("first.file", "first.at", "digest")).select("digest", "text"))
+    differ = written(texts.join(held, ["digest", "text"], "left_anti").select("digest").distinct(), "differ")
+    if differ.isEmpty():
+        return found.select("file", "at", F.col("first").alias("own_first"), F.lit(0).cast("long").alias("own_size")).limit(0)
+    parts = texts.join(differ, "digest", "left_semi").join(held.withColumn("held", F.lit(True)), ["digest", "text"], "left")
+    parts = parts.select("digest", "text", F.when(F.col("held"), F.col("first")).otherwise(F.col("least")).alias("own_first"), F.col("n").alias("own_size"))
+    return written(hits.select("digest", "text", "file", "at").join(parts, ["digest", "text"]).select("file", "at", "own_first", "own_size"), "members")
+
+
+def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", digest: Callable[[Column], Column] = sha256, state: str | None = None) -> DataFrame:
+    """(id, digest, keep_id, group_size, kept, file, at) for every row; ``kept`` marks one row a group, the one with the least id.
+
+    ``docs``: Parquet files, or else rows are written to the shared folder first, so that each has a locator.
+    ``state``: a folder of an earlier call to go on from, whose rows count as members.  The sizes of a group that was split
+    because its digest deceived count this call's rows only.
+    """
     spark = docs.sparkSession
-    text = normalised(F.col(q(text_col)))
-    rows = docs.select(F.col(q(id_col)).cast("long").alias("id"), text.alias("text"))
-    base = shared_dir(spark)
-    locator = F.concat_ws("#", F.input_file_name(), F.spark_partition_id())
-    rows.select(digest(F.col("text")).alias("digest"), "id", locator.alias("locator")).write.parquet(f"{base}/arrivals")
-    arrivals = spark.read.schema("digest string, id long, locator string").parquet(f"{base}/arrivals")
-    if arrivals.isEmpty():
-        return arrivals.select("id", "digest", F.col("id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"))
+    source = located(docs)
+    base = state or shared_dir(spark)
+    run = shared_dir(spark).rsplit("/", 1)[1]
+    key = digest(normalised(F.col(q(text_col))))
+    source.select(key.alias("digest"), F.col(q(id_col)).cast("long").alias("id"), F.col(FILE).alias("file"), F.col(PLACE).alias("at")).write.parquet(f"{base}/arrivals/{run}")
+    arrivals = spark.read.schema(ARRIVALS).parquet(f"{base}/arrivals/{run}")
+    rows = arrivals.count()
+    if not rows:
+        return arrivals.select("id", "digest", F.col("id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"), "file", "at")
     fold_stream(spark, f"{base}/arrivals", f"{base}/state", f"{base}/groups")
-    groups = written(_groups(spark, f"{base}/groups"), "groups")
-    # full bytes of every hit
-    hits = arrivals.join(groups.filter("size > 1").select("digest"), "digest").select("id", "digest").distinct()
-    both = rows.withColumn("digest", digest(F.col("text"))).join(hits.withColumnRenamed("id", "hit").withColumnRenamed("digest", "same"), F.col("id").eqNullSafe(F.col("hit")) & (F.col("digest") == F.col("same")))
-    differ = both.groupBy("digest").agg(F.min("text").alias("lo"), F.max("text").alias("hi")).filter("lo <> hi").select("digest")
-    differ = written(differ, "differ")
-    if not differ.isEmpty():
-        split = both.select("id", "digest", "text").join(differ, "digest")
-        parts = split.groupBy("digest", "text").agg(F.count(F.lit(1)).alias("size"), F.min("id").alias("keep"))
-        apart = split.join(parts, ["digest", "text"]).select("id", "digest", F.col("keep").alias("keep_id"), F.col("size").alias("group_size"))
-        sure = arrivals.join(differ, "digest", "left_anti").join(groups, "digest").select("id", "digest", F.col("keep").alias("keep_id"), F.col("size").alias("group_size"))
-        found = sure.unionByName(apart)
-    else:
-        found = arrivals.join(groups, "digest").select("id", "digest", F.col("keep").alias("keep_id"), F.col("size").alias("group_size"))
-    return found.withColumn("kept", F.col("id").eqNullSafe(F.col("keep_id")))
+    found = written(_with_groups(arrivals, read_groups(spark, f"{base}/groups"), rows), "found")
+    apart = _apart(source, text_col, found.filter("size > 1"))
+    if not apart.isEmpty():
+        found = found.join(apart, ["file", "at"], "left")
+        found = found.withColumn("first", F.coalesce("own_first", "first")).withColumn("size", F.coalesce("own_size", "size"))
+    kept = (F.col("file") == F.col("first.file")) & (F.col("at") == F.col("first.at"))
+    return found.select("id", "digest", F.col("first.id").alias("keep_id"), F.col("size").alias("group_size"), kept.alias("kept"), "file", "at")
+
+
+def drop_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", state: str | None = None) -> DataFrame:
+    """The rows of ``docs`` that stay, with all their columns."""
+    source = located(docs)
+    gone = exact_duplicates(source, id_col, text_col, state=state).filter("NOT kept").select("file", "at")
+    return missing(source, written(gone, "gone")).select(*[F.col(q(c)) for c in docs.columns])
 
 
 def op7_exact(spark, sf_dir: str) -> DataFrame:

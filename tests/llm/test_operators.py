@@ -343,14 +343,28 @@ def test_exact_with_a_weak_digest(spark):
 
 
 def test_exact_goes_on_from_its_state(spark, tmp_path):
-    arrivals, state, groups = (str(tmp_path / x) for x in ("in", "state", "groups"))
-    put = lambda rows: spark.createDataFrame(rows, "digest string, id long, locator string").write.mode("append").parquet(arrivals)
-    put([("x", 5, "f1"), ("y", 6, "f1")])
-    exact.fold_stream(spark, arrivals, state, groups)
-    put([("x", 3, "f2"), ("x", 9, "f2")])
-    exact.fold_stream(spark, arrivals, state, groups)
-    got = {r["digest"]: (r["size"], r["keep"]) for r in exact._groups(spark, groups).collect()}
-    assert got == {"x": (3, 3), "y": (1, 6)}
+    """The second call's hits on the first call's rows fetch their bytes from the first call's files."""
+    one, two, state = (str(tmp_path / x) for x in ("one", "two", "state"))
+    spark.createDataFrame([(5, "x  y"), (6, "only"), (9, "xx")], "doc_id long, text string").write.parquet(one)
+    spark.createDataFrame([(3, "x y"), (8, "x\ny"), (7, "new"), (10, "only"), (11, "zz")], "doc_id long, text string").write.parquet(two)
+    run = lambda path, **more: {r["id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact.exact_duplicates(spark.read.parquet(path), **more).collect()}
+    assert run(one, state=state) == {5: (5, 1, True), 6: (6, 1, True), 9: (9, 1, True)}
+    assert run(two, state=state) == {3: (3, 3, True), 8: (3, 3, False), 7: (7, 1, True), 10: (6, 2, False), 11: (11, 1, True)}
+    weak = {"state": str(tmp_path / "weak"), "digest": lambda c: F.length(c).cast("string")}
+    assert run(one, **weak) == {5: (5, 1, True), 6: (6, 1, True), 9: (9, 1, True)}
+    got = run(two, **weak)
+    assert got[11] == (11, 1, True) and got[10][0] == 6 and not got[10][2] and got[3][0] == got[8][0] == 3 and got[7] == (7, 1, True)
+
+
+def test_exact_keeps_one_row_of_equal_ids_and_splits_frequent_digests(spark, monkeypatch, tmp_path):
+    monkeypatch.setattr(exact, "HOT", 3)
+    rows = [(i // 2, "hot", "a") for i in range(150)] + [(500 + i, f"t{i // 3}", "b") for i in range(60)]
+    spark.createDataFrame(rows, "doc_id long, text string, _metadata string").repartition(5).write.parquet(str(tmp_path / "d"))
+    docs = spark.read.parquet(str(tmp_path / "d"))
+    got = exact.exact_duplicates(docs).collect()
+    assert len(got) == 210 and sum(r["kept"] for r in got) == 21 and {r["keep_id"] for r in got if r["group_size"] == 150} == {0}
+    stay = exact.drop_duplicates(docs)
+    assert stay.columns == docs.columns and sorted(r["doc_id"] for r in stay.collect()) == [0, *range(500, 560, 3)]
 
 
 def test_exact_odd(spark, odd, none):
