@@ -134,13 +134,14 @@ def least(ids: np.ndarray, d: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarra
     return out_id, out_d
 
 
-def merge(ids: np.ndarray, d: np.ndarray, more_ids: np.ndarray, more_d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The k best of two neighbour lists of each row, by (distance, id); no point stands in both."""
+def merge(ids: np.ndarray, d: np.ndarray, more_ids: np.ndarray, more_d: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The k best of two neighbour lists of each row, by (distance, id), and their places in both lists on end, flattened;
+    no point stands in both."""
     k = ids.shape[1]
     every, dist = np.concatenate([ids, more_ids], axis=1), np.concatenate([d, more_d], axis=1)
     rows = np.repeat(np.arange(len(ids)), every.shape[1])
     order = np.lexsort((np.where(every.ravel() < 0, np.iinfo(np.int64).max, every.ravel()), dist.ravel(), rows)).reshape(len(ids), -1)[:, :k]
-    return every.ravel()[order], dist.ravel()[order]
+    return every.ravel()[order], dist.ravel()[order], order
 
 
 def sparsest(x: np.ndarray, take: int, k: int) -> np.ndarray:
@@ -167,20 +168,64 @@ def sparsest(x: np.ndarray, take: int, k: int) -> np.ndarray:
 
 
 def closest_pair(x: np.ndarray) -> float:
-    """Least distance of two points; inf for fewer than two."""
-    if len(x) < 2:
+    """Least distance of two points; inf for fewer than two.
+
+    Neighbours in a sort by each dimension give an upper bound.  Cells of that side are halved as long as one of them is
+    crowded, for then a pair in it is closer; after that a point meets only those of its own and the next cells.
+    """
+    m, d = x.shape
+    if m < 2:
         return INF
-    y = x[np.lexsort(x.T[::-1])]
-    best = float(((y[1:] - y[:-1]) ** 2).sum(axis=1).min())
-    gap = 2
-    while gap < len(y) and best > 0:
-        lead = y[gap:, 0] - y[:-gap, 0]
-        near = np.flatnonzero(lead * lead < best)
-        if not len(near):
-            break
-        best = min(best, float(((y[near + gap] - y[near]) ** 2).sum(axis=1).min()))
-        gap += 1
-    return float(np.sqrt(best))
+    best = min(_adjacent(x[np.lexsort(np.roll(x, -j, axis=1).T[::-1])]) for j in range(d))
+    span = x.max(axis=0) - x.min(axis=0)
+    axes = np.argsort(-span, kind="stable")[:4]
+    axes = axes[span[axes] > 0]
+    while best > 0 and len(axes):
+        side = max(best, float(span[axes].max()) / 2**20)  # cells stay whole numbers
+        cell = np.floor((x[:, axes] - x[:, axes].min(axis=0)) / side).astype(np.int64)
+        order = np.lexsort((*x[:, axes].T[::-1], *cell.T[::-1]))
+        cell, y = cell[order], x[order]
+        new = np.concatenate([[True], (cell[1:] != cell[:-1]).any(axis=1)])
+        closer = min(best, _adjacent(y))
+        if np.diff(np.append(np.flatnonzero(new), m)).max() <= 64 or closer > best * 0.9:
+            return _in_cells(y, cell, new, closer)
+        best = closer
+    return best
+
+
+def _adjacent(y: np.ndarray) -> float:
+    return float(np.sqrt(((y[1:] - y[:-1]) ** 2).sum(axis=1).min()))
+
+
+def _in_cells(y: np.ndarray, cell: np.ndarray, new: np.ndarray, best: float) -> float:
+    """The closest pair of points sorted by cell, no cell's side being less than ``best``; crowded cells go to the index."""
+    stride = np.cumprod(np.concatenate([[1], (cell.max(axis=0) + 3)[:-1]]))
+    at = np.flatnonzero(new)
+    code, size = (cell[at] + 1) @ stride, np.diff(np.append(at, len(y)))
+    rank = np.argsort(code, kind="stable")
+    code, first, size = code[rank], at[rank], size[rank]
+    ahead = [s for s in (np.array(step) - 1 for step in np.ndindex(*(3,) * cell.shape[1])) if tuple(s) >= (0,) * len(s)]
+    pairs, work = [], 0
+    for step in ahead:
+        to = np.minimum(np.searchsorted(code, code + step @ stride), len(code) - 1)
+        hit = np.flatnonzero(code[to] == code + step @ stride)
+        pairs.append((hit, to[hit]))
+        work += int((size[hit] * size[to[hit]]).sum())
+    if work > 4000 * len(y) + CELLS:
+        ids = np.arange(len(y))
+        return min(best, float(Index(ids, y).search(ids, y, 1, np.full(len(y), best))[1].min()))
+    for here, there in pairs:
+        n = size[here] * size[there]
+        total = np.cumsum(n)
+        for lo in range(0, int(total[-1]) if len(total) else 0, CELLS):
+            k = np.arange(lo, min(lo + CELLS, int(total[-1])))
+            p = np.searchsorted(total, k, side="right")
+            k = k - (total - n)[p]
+            i, j = first[here[p]] + k // size[there[p]], first[there[p]] + k % size[there[p]]
+            other = i != j
+            if other.any():
+                best = min(best, float(np.sqrt(((y[i[other]] - y[j[other]]) ** 2).sum(axis=1).min())))
+    return best
 
 
 def divide(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -190,12 +235,16 @@ def divide(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.where(np.isinf(a) & np.isinf(b), 1.0, np.where(b == 0, INF, out))
 
 
-def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int, lines: Mapping[int, tuple[int, float, float, float]] | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+#: (dimension without cuts, cut dimension, slope, least and largest of the first less slope times the second over all points)
+Line = tuple[int, int, float, float, float]
+
+
+def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int, lines: Sequence[Line] | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(axis, side, lows, highs) of each inner face, cut into ``pieces`` along every other cut axis.
 
-    lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.  lines: for a
-    dimension without cuts (cut dimension, slope, least and largest residual over all points); what lies between two
-    points keeps to the band, so a piece is no wider there than the band over it.
+    lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.  lines: what lies
+    between two points keeps between the two lines of a slope that enclose all points, so in a dimension without cuts a
+    piece is no wider than what all lines over it leave.
     """
     d = len(within)
     for axis in axes:
@@ -216,7 +265,7 @@ def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float
             mesh = np.meshgrid(*[np.arange(len(g)) for g in grids], indexing="ij")
             flat = [m.ravel() for m in mesh]
             lows, highs = (np.stack([g[f, e] for g, f in zip(grids, flat, strict=True)], axis=1) for e in (0, 1))
-            for r, (i, slope, least_, most) in (lines or {}).items():
+            for r, i, slope, least_, most in lines or ():
                 ends = np.stack([slope * lows[:, i], slope * highs[:, i]])
                 lows[:, r] = np.maximum(lows[:, r], ends.min(axis=0) + least_)
                 highs[:, r] = np.minimum(highs[:, r], ends.max(axis=0) + most)
@@ -224,50 +273,80 @@ def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float
             yield axis, side, lows, highs
 
 
-def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int = 1, use_index: bool = True, mode: str = "clamped", lines: Mapping[int, tuple[int, float, float, float]] | None = None) -> np.ndarray:
+def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int = 1, use_index: bool = True, mode: str = "clamped", lines: Sequence[Line] | None = None) -> np.ndarray:
     """Bit 2 * axis + side set where a point may be a neighbour of something beyond that face.
 
     A piece's bound is the k-th least farthest distance to it of any point of the box; a point farther from the piece than
-    the bound is no neighbour of what lies beyond.  With the index a piece only looks at leaves that can matter.
+    the bound is no neighbour of what lies beyond.  With the index a piece only looks at leaves that can matter: all pieces
+    look at their nearest leaf at once, then at the next one as long as it can lower the bound.
     """
     mask = np.zeros(len(x), dtype=np.int64)
+    if len(x) < k:
+        for axis, side, _, _ in faces(lo, hi, within, axes, 1):
+            mask |= np.int64(1) << (2 * axis + side)
+        return mask
     tree = leaves(x) if use_index and len(x) > LEAF else [np.arange(len(x))]
-    low = np.array([x[at].min(axis=0) for at in tree if len(at)]).reshape(-1, x.shape[1])
-    high = np.array([x[at].max(axis=0) for at in tree if len(at)]).reshape(-1, x.shape[1])
+    width = max(map(len, tree))
+    low = np.array([x[at].min(axis=0) for at in tree])
+    high = np.array([x[at].max(axis=0) for at in tree])
+    member = np.stack([np.concatenate([at, np.full(width - len(at), at[0])]) for at in tree])
+    real = np.stack([np.arange(width) < len(at) for at in tree])
+    step = max(1, CELLS // max(width, len(tree)) // 2)
     for axis, side, lows, highs in faces(lo, hi, within, axes, pieces, lines):
-        bit = np.int64(1) << (2 * axis + side)
-        if len(x) < k:
-            mask |= bit
-            continue
-        for a, b in zip(lows, highs, strict=True):
-            gap = np.maximum(np.maximum(low - b, a - high), 0.0)
-            near = np.sqrt((gap * gap).sum(axis=1))
-            order = np.argsort(near, kind="stable")
-            bound, seen, count = INF, [], 0
-            # leaves by distance: the bound shrinks until no leaf can lower it
-            for start in range(0, len(order), 4):
-                some = order[start : start + 4]
-                if near[some[0]] > bound:
-                    break
-                at = np.concatenate([tree[i] for i in some])
-                far = np.maximum(np.abs(x[at] - a), np.abs(x[at] - b))
-                seen.append((far * far).sum(axis=1))
-                count += len(at)
-                if count >= k:
-                    every = np.partition(np.concatenate(seen), k - 1)[:k]
-                    seen = [every]
-                    bound = float(np.sqrt(every[k - 1]))
-            touched = np.arange(len(x)) if mode == "perp" else np.concatenate([tree[i] for i in np.flatnonzero(near <= bound)])
-            part = x[touched]
+        marked = np.zeros(len(x), dtype=bool)
+        for first in range(0, len(lows), step):
+            a, b = lows[first : first + step], highs[first : first + step]
+            near = _gaps(a, b, low, high)
+            bound = _piece_bounds(x, k, a, b, near, member, real, step)
             if mode == "perp":
-                d = np.abs(part[:, axis] - a[axis])
-            else:
-                g = np.maximum(np.maximum(a - part, part - b), 0.0)
-                d = np.sqrt((g * g).sum(axis=1))
-            mask[touched[d <= bound]] |= bit
+                marked |= np.abs(x[:, axis] - a[0, axis]) <= bound.max()
+                continue
+            for leaf, at in enumerate(tree):
+                some = np.flatnonzero(near[:, leaf] <= bound)
+                at = at[~marked[at]]
+                if len(some) and len(at):
+                    total = np.zeros((len(some), len(at)))
+                    for j in range(x.shape[1]):
+                        gap = np.maximum(np.maximum(a[some, j][:, None] - x[at, j], x[at, j] - b[some, j][:, None]), 0.0)
+                        total += gap * gap
+                    marked[at[(np.sqrt(total) <= bound[some][:, None]).any(axis=0)]] = True
+        mask[marked] |= np.int64(1) << (2 * axis + side)
     return mask
 
 
+def _gaps(a: np.ndarray, b: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Distances of pieces [a, b] to leaves' boxes."""
+    total = np.zeros((len(a), len(low)))
+    for j in range(a.shape[1]):
+        gap = np.maximum(np.maximum(low[:, j] - b[:, j][:, None], a[:, j][:, None] - high[:, j]), 0.0)
+        total += gap * gap
+    return np.sqrt(total)
+
+
+def _piece_bounds(x: np.ndarray, k: int, a: np.ndarray, b: np.ndarray, near: np.ndarray, member: np.ndarray, real: np.ndarray, step: int) -> np.ndarray:
+    """Of each piece the k-th least farthest distance of any point."""
+    order = np.argsort(near, axis=1, kind="stable")
+    best = np.full((len(a), k), INF)
+    active = np.arange(len(a))
+    for turn in range(near.shape[1]):
+        leaf = order[active, turn]
+        active = active[near[active, leaf] <= best[active, k - 1]]
+        if not len(active):
+            break
+        for lo in range(0, len(active), step):
+            some = active[lo : lo + step]
+            leaf = order[some, turn]
+            total = np.zeros((len(some), member.shape[1]))
+            for j in range(x.shape[1]):
+                here = x[member[leaf], j]
+                far = np.maximum(np.abs(here - a[some, j][:, None]), np.abs(here - b[some, j][:, None]))
+                total += far * far
+            total = np.where(real[leaf], np.sqrt(total), INF)
+            both = np.concatenate([best[some], total], axis=1)
+            best[some] = np.sort(np.partition(both, k - 1, axis=1)[:, :k], axis=1)
+    return best[:, k - 1]
+
+
 def auto_pieces(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], most: int = 256) -> int:
     """Pieces of about half a typical k-distance, from the box's mean density."""
     spans = np.array([(hi[j] if np.isfinite(hi[j]) else within[j][1]) - (lo[j] if np.isfinite(lo[j]) else within[j][0]) for j in axes])

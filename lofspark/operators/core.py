@@ -10,7 +10,7 @@ their rows.
 
 from __future__ import annotations
 
-from collections.abc import Mapping, Sequence
+from collections.abc import Sequence
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -27,6 +27,11 @@ INF = np.inf
 
 RETAINED, FINISHED, COUNTED = 0, 1, 2
 
+
+def lowered(score: float) -> float:
+    """A threshold a little below a score, so that neither rounding nor a ranking by six decimals prunes a tie."""
+    return max(0.0, score * (1 - 1e-7) - 1e-6)
+
 #: Columns of a counters row, in order.
 COUNTERS = ("rows", "searched", "distances", "cell_pruned", "point_pruned", "safe", "dually_safe", "finished", "retained", "open", "pieces")
 
@@ -125,7 +130,7 @@ def crowded(x: np.ndarray, lo: Sequence[float], hi: Sequence[float], ct: float,
     return out
 
 
-def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[float, float]], axes: Sequence[int], o: Options, lines: Mapping | None = None) -> tuple[BoxState, dict]:
+def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[float, float]], axes: Sequence[int], o: Options, lines: Sequence[kernels.Line] | None = None) -> tuple[BoxState, dict]:
     k, d, m = o.k, x.shape[1], len(ids)
     inner = [(j, s) for j in axes for s, e in enumerate((box.lo[j], box.hi[j])) if np.isfinite(e)]
     every = np.int64(sum(1 << (2 * j + s) for j, s in inner))
@@ -165,7 +170,7 @@ def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[fl
         lof[scored] = kernels.divide(lrd[nn[scored]], lrd[scored][:, None]).mean(axis=1)
         top = lof[scored]
         if len(top) >= o.n:
-            ct = max(ct, float(np.partition(top, len(top) - o.n)[len(top) - o.n]) * (1 - 1e-7))
+            ct = max(ct, lowered(float(np.partition(top, len(top) - o.n)[len(top) - o.n])))
         if o.cell and ct > o.ct:
             cp = kernels.closest_pair(x) if not np.isfinite(cp) else cp
             cell |= cells(ct)
@@ -231,17 +236,14 @@ def _table(pid: int, state: BoxState, r: dict, d: int) -> pa.Table:
     return pa.concat_tables([*parts, pa.table(count, names=names)])
 
 
-def core_phase(assigned: DataFrame, plan: GridPlan, o: Options, hull: Mapping[int, Sequence[tuple[float, float]]] | None = None, lines: Mapping | None = None) -> DataFrame:
+def core_phase(assigned: DataFrame, plan: GridPlan, o: Options, lines: Sequence[kernels.Line] | None = None) -> DataFrame:
     """One shuffle by box, then the kernel.  Rows of three kinds: retained points, finished scores, counters."""
     d = len(coords(assigned))
-    boxes, axes, extent = {b.pid: b for b in plan.boxes}, plan.axes, plan.extent
-    shared = assigned.sparkSession.sparkContext.broadcast((boxes, hull))
+    shared = assigned.sparkSession.sparkContext.broadcast(plan)
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        known, hulls = shared.value
-        pid = key[0].as_py()
-        within = extent if hulls is None else hulls.get(pid, extent)
-        state, result = core_box(table.column("id").to_numpy(), matrix(table, [f"x{j}" for j in range(d)]), known[pid], within, axes, o, lines)
+        known, pid = shared.value, key[0].as_py()
+        state, result = core_box(table.column("id").to_numpy(), matrix(table, [f"x{j}" for j in range(d)]), known.box(pid), known.extent, known.axes, o, lines)
         return _table(pid, state, result, d)
 
     return assigned.select("pid", "id", *[f"x{j}" for j in range(d)]).groupBy("pid").applyInArrow(run, schema(d))
@@ -264,10 +266,8 @@ def support_phase(opened: DataFrame, replicas: DataFrame, k: int) -> DataFrame:
         ids, x = own.column("id").to_numpy(), matrix(own, xs)
         found = kernels.Index(copies.column("r_id").to_numpy(), matrix(copies, [f"r_{c}" for c in xs]))
         more_id, more_d = found.search(ids, x, k, own.column("kdist").to_numpy())
-        every, dist = np.concatenate([lists["nid"], more_id], axis=1), np.concatenate([lists["nd"], more_d], axis=1)
-        rank = np.where(every < 0, np.iinfo(np.int64).max, every)
-        order = np.lexsort((rank.ravel(), dist.ravel(), np.repeat(np.arange(len(ids)), every.shape[1]))).reshape(len(ids), -1)[:, :k]
-        out = {"nid": every.ravel()[order], "nd": dist.ravel()[order]}
+        nid, nd, order = kernels.merge(lists["nid"], lists["nd"], more_id, more_d)
+        out = {"nid": nid, "nd": nd}
         unknown = np.full_like(more_d, np.nan)
         for n in ("n_kdist", "n_nn1", "n_lrd"):
             out[n] = np.concatenate([lists[n], unknown], axis=1).ravel()[order]

@@ -1,24 +1,29 @@
 """Grid plans: axis-parallel half-open boxes of about equal counts, and the assignment of points to them.
 
 A plan cuts one dimension after another; each slab gets its own cuts of the next one.  It is one row a box: the only thing
-that is broadcast, and refused beyond ``MAX_BOXES``.
+that is broadcast.  More than ``MAX_BOXES`` boxes are refused with an error, never made larger than was asked.
 """
 
 from __future__ import annotations
 
 import math
+from bisect import bisect_left, bisect_right
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
+from functools import cached_property
+from itertools import accumulate
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lofspark.functions.tables import coords
+from lofspark.functions.tables import coords, matrix
 
 INF = float("inf")
-MAX_BOXES = 200_000
+MAX_BOXES = 4_000_000
 MAX_LITERALS = 1_000
+#: Rows of the sample that cuts are made from, and how many a box needs of it; larger plans take percentiles of all rows.
+SAMPLE_ROWS, SAMPLE_PER_BOX = 500_000, 100
 
 
 @dataclass(frozen=True)
@@ -39,10 +44,10 @@ class GridPlan:
     extent: tuple[tuple[float, float], ...]
 
     def __post_init__(self):
-        if len(self.boxes) > MAX_BOXES:
+        if self.size > MAX_BOXES:
             raise ValueError(f"more than {MAX_BOXES} boxes; raise the rows a box")
 
-    @property
+    @cached_property
     def boxes(self) -> list[Box]:
         out = [((-INF,) * self.dims, (INF,) * self.dims)]
         for axis, slabs in zip(self.axes, self.levels, strict=True):
@@ -54,6 +59,53 @@ class GridPlan:
             out = nxt
         return [Box(i, lo, hi) for i, (lo, hi) in enumerate(out)]
 
+    def __reduce__(self):
+        return GridPlan, (self.dims, self.axes, self.levels, self.extent)  # without what was worked out from them
+
+    @cached_property
+    def size(self) -> int:
+        """How many boxes there are."""
+        return sum(len(cuts) + 1 for cuts in self.levels[-1]) if self.levels else 1
+
+    def box(self, pid: int) -> Box:
+        """One box, by a walk up the cuts."""
+        lo, hi = [-INF] * self.dims, [INF] * self.dims
+        at = pid
+        for axis, level, base in zip(reversed(self.axes), reversed(self.levels), reversed(self._bases), strict=True):
+            slab = bisect_right(base, at) - 1
+            cut = at - base[slab]
+            cuts = level[slab]
+            lo[axis] = cuts[cut - 1] if cut else -INF
+            hi[axis] = cuts[cut] if cut < len(cuts) else INF
+            at = slab
+        return Box(pid, tuple(lo), tuple(hi))
+
+    def bounds(self) -> tuple[np.ndarray, np.ndarray]:
+        """The sides of all boxes, a row a box."""
+        lo, hi = np.full((1, self.dims), -INF), np.full((1, self.dims), INF)
+        for axis, level in zip(self.axes, self.levels, strict=True):
+            n = np.array([len(cuts) + 1 for cuts in level])
+            lo, hi = np.repeat(lo, n, axis=0), np.repeat(hi, n, axis=0)
+            lo[:, axis] = np.concatenate([np.concatenate([[-INF], cuts]) for cuts in level])
+            hi[:, axis] = np.concatenate([np.concatenate([cuts, [INF]]) for cuts in level])
+        return lo, hi
+
+    def touching(self, lo: Sequence[float], hi: Sequence[float]) -> list[int]:
+        """The boxes that a closed box meets, by a walk down the cuts: the work is a bisection a level and slab met."""
+        slabs = [0]
+        for axis, level, base in zip(self.axes, self.levels, self._bases, strict=True):
+            nxt: list[int] = []
+            for slab in slabs:
+                cuts = level[slab]
+                nxt += range(base[slab] + bisect_left(cuts, lo[axis]), base[slab] + bisect_right(cuts, hi[axis]) + 1)
+            slabs = nxt
+        return slabs
+
+    @cached_property
+    def _bases(self) -> list[list[int]]:
+        """For each level the number of the first part of every slab."""
+        return [list(accumulate((len(cuts) + 1 for cuts in level[:-1]), initial=0)) for level in self.levels]
+
     def frame(self, spark) -> DataFrame:
         """(pid, lo, hi) as a table."""
         return spark.createDataFrame([(b.pid, list(b.lo), list(b.hi)) for b in self.boxes], "pid int, lo array<double>, hi array<double>")
@@ -61,9 +113,14 @@ class GridPlan:
 
 def extent_of(points: DataFrame) -> tuple[tuple[float, float], ...]:
     """Least and largest value of every coordinate, in one scan."""
+    return size_and_extent(points)[1]
+
+
+def size_and_extent(points: DataFrame) -> tuple[int, tuple[tuple[float, float], ...]]:
+    """Rows, and least and largest value of every coordinate, in one scan."""
     xs = coords(points)
-    row = points.agg(*[f(c).alias(f"{f.__name__}_{c}") for c in xs for f in (F.min, F.max)]).first()
-    return tuple((float(row[f"min_{c}"] or 0.0), float(row[f"max_{c}"] or 0.0)) for c in xs)
+    row = points.agg(F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{f.__name__}_{c}") for c in xs for f in (F.min, F.max)]).first()
+    return int(row["n"]), tuple((float(row[f"min_{c}"] or 0.0), float(row[f"max_{c}"] or 0.0)) for c in xs)
 
 
 def fixed_grid(points: DataFrame, cuts: Mapping[int, Sequence[float]]) -> GridPlan:
@@ -85,27 +142,65 @@ def parts_per_axis(boxes: int, axes: int) -> list[int]:
     return out
 
 
-def plan_grid(points: DataFrame, dims: Sequence[int] | None = None, target_rows: int = 2_000_000, k: int = 6) -> GridPlan:
-    """Equi-count boxes of about ``target_rows``, but never so small that a box could lack neighbours.
+def sample_of(points: DataFrame, n: int, rows: int = SAMPLE_ROWS) -> np.ndarray:
+    """About ``rows`` of the ``n`` points, on the driver."""
+    xs = coords(points)
+    part = points.select(*xs) if n <= rows else points.select(*xs).sample(fraction=rows / n, seed=1)
+    return matrix(part.toArrow(), xs)
+
+
+def least_box(k: int) -> int:
+    """A box must stay large beside k, or nearly all its points lie near a face."""
+    return max(10 * k, 1)
+
 
-    One scan a cut dimension: approximate percentiles of the values within each slab.
+#: Neighbour list entries of a box at most: rows times k.  A box's arrays are dense, so a larger k gets smaller boxes.
+BOX_ENTRIES = 16_000_000
+
+
+def plan_grid(points: DataFrame, dims: Sequence[int] | None = None, target_rows: int = 2_000_000, k: int = 6, size: tuple | None = None, sample: np.ndarray | None = None) -> GridPlan:
+    """Equi-count boxes of about ``target_rows`` (fewer if k is large), but never so small that a box could lack neighbours.
+
+    Cuts are quantiles of one sample; a plan too large for it takes one scan a cut dimension, with approximate percentiles
+    of the values within each slab.  ``size`` and ``sample``: what ``size_and_extent`` and ``sample_of`` gave.
     """
     xs = coords(points)
     axes = tuple(range(len(xs)) if dims is None else dims)
-    n = points.count()
-    boxes = max(1, min(MAX_BOXES, n // max(target_rows, 10 * k)))
-    counts = [g for g in parts_per_axis(boxes, len(axes))]
-    used = [(a, g) for a, g in zip(axes, counts, strict=True) if g > 1]
-    plan = GridPlan(len(xs), (), (), extent_of(points))
+    n, extent = size or size_and_extent(points)
+    rows = max(min(target_rows, BOX_ENTRIES // k), least_box(k))
+    boxes = max(1, n // rows)
+    if boxes > MAX_BOXES:
+        raise ValueError(f"{boxes} boxes are more than {MAX_BOXES}; raise the rows a box")
+    used = [(a, g) for a, g in zip(axes, parts_per_axis(boxes, len(axes)), strict=True) if g > 1]
+    plan = GridPlan(len(xs), (), (), extent)
+    if used and boxes * SAMPLE_PER_BOX <= SAMPLE_ROWS:
+        return _plan_from(sample_of(points, n) if sample is None else sample, used, plan)
     for axis, g in used:
         placed = assign(points, plan)
-        rows = placed.groupBy("pid").agg(F.percentile_approx(f"x{axis}", [i / g for i in range(1, g)], 10_000).alias("cuts")).collect()
-        cuts = {r["pid"]: tuple(float(c) for c in np.unique(r["cuts"])) for r in rows}
-        level = tuple(cuts.get(b.pid, ()) for b in plan.boxes)
+        found = placed.groupBy("pid").agg(F.percentile_approx(f"x{axis}", [i / g for i in range(1, g)], 10_000).alias("cuts")).collect()
+        cuts = {r["pid"]: tuple(float(c) for c in np.unique(r["cuts"])) for r in found}
+        level = tuple(cuts.get(pid, ()) for pid in range(plan.size))
         plan = GridPlan(len(xs), (*plan.axes, axis), (*plan.levels, level), plan.extent)
     return plan
 
 
+def _plan_from(sample: np.ndarray, used: Sequence[tuple[int, int]], plan: GridPlan) -> GridPlan:
+    slabs = [sample]
+    for axis, g in used:
+        level, nxt = [], []
+        for part in slabs:
+            x = np.sort(part[:, axis])
+            cuts = np.unique(x[(len(x) * np.arange(1, g)) // g]) if len(x) else x
+            level.append(tuple(cuts.tolist()))
+            into = np.searchsorted(cuts, part[:, axis], side="right")
+            order = np.argsort(into, kind="stable")
+            edges = np.searchsorted(into[order], np.arange(len(cuts) + 2))
+            nxt += [part[order[a:b]] for a, b in zip(edges[:-1], edges[1:], strict=True)]
+        slabs = nxt
+        plan = GridPlan(plan.dims, (*plan.axes, axis), (*plan.levels, tuple(level)), plan.extent)
+    return plan
+
+
 def _slab(cuts: Column, axis: int) -> Column:
     """How many of the cuts are at or below the coordinate."""
     return F.size(F.filter(cuts, lambda c: c <= F.col(f"x{axis}")))

@@ -7,6 +7,7 @@ coincident points a mean reachability of zero makes a density infinite; inf / in
 from __future__ import annotations
 
 import math
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from lofspark.functions import kernels
 from lofspark.functions.geometry import euclid
-from lofspark.functions.tables import coords, matrix
+from lofspark.functions.tables import coords, matrix, written
 
 INF = float("inf")
 #: Brute force compares all pairs; its query set is broadcast, so it is bounded.
@@ -109,24 +110,62 @@ def scores(nn: DataFrame) -> DataFrame:
     return kd.join(density, "id").join(lof(nn, density), "id")
 
 
+#: Answers up to this size are ranked by heaps and in one task.
+HEAP_ROWS = 100_000
+
+
 def top_n(scored: DataFrame, n: int, by: str = "lof", id_col: str = "id", decimals: int | None = None) -> DataFrame:
-    """The n rows with the largest score and their ``rank``, ties by id.  n is an answer size, taken by per-task heaps.
+    """The n rows with the largest score and their ``rank``, ties by id.
 
-    ``decimals``: scores that agree when rounded count as ties.
+    Up to ``HEAP_ROWS`` by heaps in every task and one window; beyond, rows under the N-th score go first, the rest is sorted
+    by ranges, and ranks count on from range to range.  ``decimals``: scores that agree when rounded count as ties.
     """
     key = F.col(by) if decimals is None else F.round(by, decimals)
-    best = scored.orderBy(key.desc(), F.asc(id_col)).limit(n)
-    return best.withColumn("rank", F.row_number().over(Window.orderBy(key.desc(), F.asc(id_col))))
+    order = [key.desc(), F.asc(id_col)]
+    if n <= HEAP_ROWS:
+        return scored.orderBy(*order).limit(n).withColumn("rank", F.row_number().over(Window.orderBy(*order)))
+    floor = nth_score(scored, n, by) - (0.0 if decimals is None else 10.0**-decimals)
+    ranges = written(scored.filter(F.col(by) >= floor).orderBy(*order).withColumn("_range", F.spark_partition_id()))
+    sizes = ranges.groupBy("_range").agg(F.count(F.lit(1)).alias("_n"))  # a row a task
+    before = sizes.select("_range", (F.sum("_n").over(Window.orderBy("_range")) - F.col("_n")).alias("_before"))
+    rank = F.row_number().over(Window.partitionBy("_range").orderBy(*order)) + F.col("_before")
+    return ranges.join(F.broadcast(before), "_range").withColumn("rank", rank.cast("int")).filter(F.col("rank") <= n).drop("_range", "_before")
 
 
-def top_n_large(scored: DataFrame, n: int, floor: float, by: str = "lof", id_col: str = "id") -> DataFrame:
-    """The same for an answer too large for heaps: rows under the known threshold go first, the rest is range-sorted."""
-    left = scored.filter(F.col(by) >= floor)
-    return left.orderBy(F.desc(by), F.asc(id_col)).limit(n)
+def nth_score(scored: DataFrame, n: int, by: str = "lof", bins: int = 1024) -> float:
+    """The n-th largest score or a value a little below it; 0 if there are fewer than n.
+
+    Up to ``HEAP_ROWS`` by heaps in every task; beyond by counts over ever narrower ranges, so nothing but counts leaves the tasks.
+    """
+    if n <= HEAP_ROWS:
+        last = scored.select(by).orderBy(F.desc(by)).limit(n).agg(F.count(F.lit(1)), F.min(by)).first()
+        return 0.0 if last[0] < n else min(float(last[1]), sys.float_info.max)
+    low, high = scored.agg(F.min(by), F.max(F.when(F.col(by) < INF, F.col(by)))).first()
+    above = scored.filter(F.col(by) == INF).count() if high is not None else 0
+    if high is None or above >= n:
+        return 0.0 if high is None else float(high)
+    low, high, left = float(low), float(high), n - above
+    for _ in range(4):
+        if high <= low:
+            break
+        width = (high - low) / bins
+        slot = F.least(F.floor((F.col(by) - F.lit(low)) / F.lit(width)), F.lit(bins - 1))
+        rows = scored.filter((F.col(by) >= F.lit(low)) & (F.col(by) <= F.lit(high))).groupBy(slot.alias("slot")).agg(F.count(F.lit(1)).alias("n"), F.min(by).alias("low"), F.max(by).alias("high")).collect()
+        for r in sorted(rows, key=lambda r: -r["slot"]):
+            if r["n"] >= left:
+                low, high = r["low"], r["high"]
+                break
+            left -= r["n"]
+        else:
+            return 0.0
+    return low
+
+
+def least_size(rows: int, fraction: float = 1e-6, least: int = 10) -> int:
+    """The answer size of so many rows: a fraction of them, but at least ``least``."""
+    return max(least, math.ceil(fraction * rows))
 
 
 def resolve_n(points: DataFrame, n: int | None = None, fraction: float | None = 1e-6, least: int = 10) -> int:
     """The answer size: given, or a fraction of the rows but at least ``least``."""
-    if n is not None:
-        return n
-    return max(least, math.ceil((fraction or 0.0) * points.count()))
+    return least_size(points.count(), fraction or 0.0, least) if n is None else n

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Mapping, Sequence
-from dataclasses import dataclass
+from collections.abc import Iterator, Sequence
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,15 +14,6 @@ from lofspark.operators.partitioning import Box, GridPlan
 INF = float("inf")
 
 
-@dataclass(frozen=True)
-class Area:
-    """A box grown by the reach of its points' balls."""
-
-    box: Box
-    lo: tuple[float, ...]
-    hi: tuple[float, ...]
-
-
 def support_bounds(core: DataFrame, plan: GridPlan) -> DataFrame:
     """(pid, ext_lo, ext_hi): per side, the farthest that any core ball (radius ``kdist``) reaches; sides that are the
     domain's border stay infinite.  core: pid, x0.., kdist."""
@@ -32,19 +23,6 @@ def support_bounds(core: DataFrame, plan: GridPlan) -> DataFrame:
     return core.groupBy("pid").agg(lows, highs)
 
 
-def areas(core: DataFrame, plan: GridPlan) -> list[Area]:
-    """The supporting areas, one row a box, on the driver."""
-    found = {r["pid"]: (r["ext_lo"], r["ext_hi"]) for r in support_bounds(core, plan).collect()}
-    out = []
-    for b in plan.boxes:
-        if b.pid in found:
-            # a dimension without cuts has no box side; the balls' own reach bounds it
-            lo = tuple(min(a, e) if j in plan.axes else e for j, (a, e) in enumerate(zip(b.lo, found[b.pid][0], strict=True)))
-            hi = tuple(max(a, e) if j in plan.axes else e for j, (a, e) in enumerate(zip(b.hi, found[b.pid][1], strict=True)))
-            out.append(Area(b, lo, hi))
-    return out
-
-
 def needed_faces(home: Box, target: Box) -> int:
     """Bits (2 * axis + side) of the faces of ``home`` beyond which ``target`` extends."""
     mask = 0
@@ -56,39 +34,54 @@ def needed_faces(home: Box, target: Box) -> int:
     return mask
 
 
-def routes(found: Sequence[Area], plan: GridPlan, hull: Mapping[int, tuple[Sequence[float], Sequence[float]]] | None = None) -> list[tuple]:
-    """(home, target, area lo, area hi, faces): pairs of boxes of which the target's area reaches the home box.
+#: Pairs of boxes that are broadcast at most; more are shuffled.
+MAX_PAIRS = 1_000_000
+PAIRS = "pid int, target int, area_lo array<double>, area_hi array<double>, faces long"
+
+
+def meeting(plan: GridPlan, pid: int, lo: Sequence[float], hi: Sequence[float]) -> tuple[list[int], list[float], list[float]]:
+    """The other boxes that the supporting area of box ``pid`` meets, whose balls reach from ``lo`` to ``hi``; and that area."""
+    box = plan.box(pid)
+    # a dimension without cuts has no box side; the balls' own reach bounds it
+    lo = [min(a, e) if j in plan.axes else e for j, (a, e) in enumerate(zip(box.lo, lo, strict=True))]
+    hi = [max(a, e) if j in plan.axes else e for j, (a, e) in enumerate(zip(box.hi, hi, strict=True))]
+    return [home for home in plan.touching(lo, hi) if home != pid] if plan.axes else [], lo, hi
 
-    Pairs are found by a sweep over the first cut dimension, so their number and the work follow the overlaps.
+
+def routes(core: DataFrame, plan: GridPlan) -> DataFrame:
+    """(pid, target, area_lo, area_hi, faces): pairs of boxes of which the target's supporting area reaches box ``pid``.
+
+    core: pid, x0.., kdist.  A row a box is shuffled, and each area is looked up down the plan's cuts where its row is, so the work
+    follows the overlaps and nothing comes to the driver.
     """
-    boxes = plan.boxes
-    if not plan.axes:
-        return []
-    axis = plan.axes[0]
-    by_low = sorted(boxes, key=lambda b: b.lo[axis])
-    out = []
-    for area in found:
-        for home in by_low:
-            if home.lo[axis] > area.hi[axis]:
-                break
-            if home.pid == area.box.pid or home.hi[axis] < area.lo[axis]:
-                continue
-            lo, hi = (home.lo, home.hi) if hull is None or home.pid not in hull else hull[home.pid]
-            if all(a <= h and l <= b for a, b, l, h in zip(area.lo, area.hi, lo, hi, strict=True)):
-                out.append((home.pid, area.box.pid, list(area.lo), list(area.hi), needed_faces(home, area.box)))
-    return out
-
-
-def route_support(points: DataFrame, found: Sequence[Area], plan: GridPlan, safe: bool = False, hull: Mapping | None = None) -> DataFrame:
+    shared = core.sparkSession.sparkContext.broadcast(plan)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = shared.value
+        for batch in batches:
+            rows = []
+            for target, lo, hi in zip(*[batch.column(i).to_pylist() for i in range(3)], strict=True):
+                near, lo, hi = meeting(known, target, lo, hi)
+                box = known.box(target) if near else None
+                rows += [(home, target, lo, hi, needed_faces(known.box(home), box)) for home in near]
+            columns = list(zip(*rows, strict=True)) or [[]] * 5
+            kinds = (pa.int32(), pa.int32(), pa.list_(pa.float64()), pa.list_(pa.float64()), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["pid", "target", "area_lo", "area_hi", "faces"])
+
+    return support_bounds(core, plan).mapInArrow(run, PAIRS)
+
+
+def route_support(points: DataFrame, pairs: DataFrame, safe: bool = False, count: int | None = None) -> DataFrame:
     """A copy of each point for every other box whose supporting area holds it, with ``home`` and the target as ``pid``.
 
     points: pid, x0.., and ``unsafe`` (bits of faces) if ``safe``.  Candidate targets come by an equi-join on the home
-    box with the table of box pairs, so nothing is compared with far boxes; with ``safe`` a point that is no
-    neighbour of anything beyond the faces towards a target stays at home.
+    box with the pairs of boxes, so nothing is compared with far boxes; with ``safe`` a point that is no neighbour of anything
+    beyond the faces towards a target stays at home.  ``count``: how many pairs there are, if that is known; they are
+    broadcast only up to ``MAX_PAIRS``.
     """
-    spark, xs = points.sparkSession, coords(points)
-    pairs = spark.createDataFrame(routes(found, plan, hull), "pid int, target int, area_lo array<double>, area_hi array<double>, faces long")
-    joined = points.join(F.broadcast(pairs), "pid")
+    xs = coords(points)
+    count = pairs.count() if count is None else count
+    joined = points.join(F.broadcast(pairs) if count <= MAX_PAIRS else pairs, "pid")
     for j, c in enumerate(xs):
         joined = joined.filter((F.col(c) >= F.col("area_lo")[j]) & (F.col(c) <= F.col("area_hi")[j]))
     if safe:

@@ -23,10 +23,10 @@ def run_all(points: DataFrame, target_rows: int, k: int = 6, n: int = 10) -> dic
 
 
 def phase_frame(spark: SparkSession, found: dict[str, Search]) -> DataFrame:
-    """(algo, phase, seconds, total rows): one row a phase, and one with a null phase for the whole."""
-    rows = [(algo, phase, float(seconds)) for algo, s in found.items() for phase, seconds, _ in s.phases]
-    df = spark.createDataFrame(rows, "algo string, phase string, seconds double")
-    return df.rollup("algo", "phase").agg(F.sum("seconds").alias("seconds")).filter(F.col("algo").isNotNull())
+    """(algo, phase, seconds, shuffled_bytes): one row a phase, and one with a null phase for the whole."""
+    rows = [(algo, phase, float(seconds), moved) for algo, s in found.items() for phase, seconds, moved in s.phases]
+    df = spark.createDataFrame(rows, "algo string, phase string, seconds double, shuffled_bytes long")
+    return df.rollup("algo", "phase").agg(F.sum("seconds").alias("seconds"), F.sum("shuffled_bytes").alias("shuffled_bytes")).filter(F.col("algo").isNotNull())
 
 
 def phase_report(spark: SparkSession, points: DataFrame, target_rows: int) -> DataFrame:

@@ -14,7 +14,7 @@ from lofspark.operators.correlation import correlation_matrix, split_dims
 from lofspark.operators.partitioning import assign, fixed_grid
 from lofspark.operators.safe import face_bound, face_table, safe_points
 from lofspark.operators.semantics import k_distance, knn_join, lof, lrd, reach_dist, scores, top_n
-from lofspark.operators.support import areas, duplication_rate, route_support
+from lofspark.operators.support import duplication_rate, route_support, routes
 from lofspark.plans import oracles
 from lofspark.plans.metrics import counters_report, phase_report, tightness
 from lofspark.plans.search import Search, dual_safe, early_finish, neighbours, single_node, three_step
@@ -192,10 +192,10 @@ def _copies(spark, sf_dir, segments: int | None = None) -> tuple[DataFrame, Data
     points = W.EVENTS.points(spark, sf_dir)
     plan = _plan(points)
     placed = assign(points, plan)
-    found = areas(_local_knn(placed, plan), plan)
+    pairs = routes(_local_knn(placed, plan), plan)
     if segments is None:
-        return points, route_support(placed, found, plan)
-    return points, route_support(safe_points(placed, plan, 6, segments), found, plan, safe=True)
+        return points, route_support(placed, pairs)
+    return points, route_support(safe_points(placed, plan, 6, segments), pairs, safe=True)
 
 
 def _support(spark, sf_dir):

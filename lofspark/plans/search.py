@@ -20,28 +20,31 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lofspark.functions import kernels
-from lofspark.functions.tables import array2d, coords, matrix, remove, written
-from lofspark.operators.core import FINISHED, RETAINED, BoxState, Options, core_phase, counters, support_phase
-from lofspark.operators.correlation import split_dims
-from lofspark.operators.partitioning import Box, GridPlan, assign, extent_of, plan_grid, ranges
+from lofspark.functions.tables import array2d, coords, matrix, remove, shuffled_bytes, written
+from lofspark.operators.core import FINISHED, RETAINED, BoxState, Options, core_phase, counters, lowered, support_phase
+from lofspark.operators.correlation import hull_lines, split_sample
+from lofspark.operators.partitioning import GridPlan, assign, plan_grid, sample_of, size_and_extent
 from lofspark.operators.prune import quotient
-from lofspark.operators.semantics import inverse, ratio, top_n
-from lofspark.operators.support import areas, route_support, routes
+from lofspark.operators.semantics import inverse, least_size, nth_score, ratio, top_n
+from lofspark.operators.support import route_support, routes
 
 INF = float("inf")
-#: Thresholds are taken a little lower, so that rounding never prunes a tie of the N-th score.
-SHRINK = 1 - 1e-7
 
 
 @dataclass
 class Search:
-    """A finished search: the scores that were kept, its tables, and what each phase took."""
+    """A finished search: the scores that were kept, its tables, and what each phase took (seconds, shuffled bytes).
+
+    ``best`` has the ``n`` largest scores and those that might tie with them; the answer is ranked from it.
+    """
 
     scored: DataFrame
     core: DataFrame
     replicas: DataFrame | None
     plan: GridPlan
     ct: float
+    n: int
+    best: DataFrame
     phases: list[tuple[str, float, int | None]] = field(default_factory=list)
     paths: list[str] = field(default_factory=list)
 
@@ -49,48 +52,21 @@ class Search:
         """Delete the tables of this search; its DataFrames can't be read after that."""
         remove(self.core.sparkSession, self.paths)
 
-    def top(self, n: int, decimals: int | None = None) -> DataFrame:
-        return top_n(self.scored, n, decimals=decimals)
+    def top(self, n: int | None = None, decimals: int | None = None) -> DataFrame:
+        """The n largest scores with their rank, by default as many as were asked for."""
+        n = self.n if n is None else n
+        return top_n(self.best if n <= self.n else self.scored, n, decimals=decimals)
 
 
 class _Clock:
-    def __init__(self):
+    def __init__(self, spark):
         self.phases: list[tuple[str, float, int | None]] = []
-        self.at = time.perf_counter()
-
-    def lap(self, phase: str, rows: int | None = None) -> None:
-        now = time.perf_counter()
-        self.phases.append((phase, now - self.at, rows))
-        self.at = now
+        self.spark, self.at, self.bytes = spark, time.perf_counter(), shuffled_bytes(spark)
 
-
-def hulls(assigned: DataFrame, plan: GridPlan) -> dict[int, list[tuple[float, float]]] | None:
-    """For each box the extent, in dimensions that aren't cut, of its own points and of all others'.
-
-    A line from a point to a foreign one leaves the box within the hull of both; without cuts in a dimension the hull of the
-    box with every box that could ask for its points is needed, so neighbours that touch it and, for far-reaching
-    balls, all boxes count.
-    """
-    if len(plan.axes) == plan.dims:
-        return None
-    found = {r["pid"]: (r["rmin"], r["rmax"]) for r in ranges(assigned).collect()}
-    return {pid: list(plan.extent) for pid in found}
-
-
-def bands(points: DataFrame, axes: Sequence[int], dims: int) -> dict[int, tuple[int, float, float, float]]:
-    """For each dimension without cuts the cut one it follows best: (axis, slope, least and largest residual), from two
-    aggregates over all points.  Any slope is sound; a good one makes the band narrow."""
-    rest = [j for j in range(dims) if j not in axes]
-    if not rest or not axes:
-        return {}
-    row = points.agg(*[F.corr(f"x{j}", f"x{i}").alias(f"r_{j}_{i}") for j in rest for i in axes], *[F.regr_slope(f"x{j}", f"x{i}").alias(f"s_{j}_{i}") for j in rest for i in axes]).first()
-    best = {j: max(axes, key=lambda i, j=j: abs(row[f"r_{j}_{i}"] or 0.0)) for j in rest}
-    slope = {j: float(row[f"s_{j}_{i}"] or 0.0) for j, i in best.items()}
-    residual = {j: F.col(f"x{j}") - F.lit(slope[j]) * F.col(f"x{i}") for j, i in best.items()}
-    ends = points.agg(*[f(e).alias(f"{n}_{j}") for j, e in residual.items() for n, f in (("lo", F.min), ("hi", F.max))]).first()
-    # a hair wider, for the rounding of the products
-    pad = {j: 1e-9 * (abs(ends[f"lo_{j}"] or 0.0) + abs(ends[f"hi_{j}"] or 0.0) + 1e-300) for j in rest}
-    return {j: (i, slope[j], float(ends[f"lo_{j}"] or 0.0) - pad[j], float(ends[f"hi_{j}"] or 0.0) + pad[j]) for j, i in best.items()}
+    def lap(self, phase: str) -> None:
+        now, moved = time.perf_counter(), shuffled_bytes(self.spark)
+        self.phases.append((phase, now - self.at, None if moved is None else moved - self.bytes))
+        self.at, self.bytes = time.perf_counter(), moved
 
 
 def _exploded(rows: DataFrame, *lists: str) -> DataFrame:
@@ -118,27 +94,30 @@ def factors(rows: DataFrame, density: DataFrame) -> DataFrame:
     return have.unionByName(got).join(own, "id").groupBy("id").agg(F.avg(ratio(F.col("theirs"), F.col("own"))).alias("lof"))
 
 
-def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, boxes: int = 16, most: int = 2_000) -> float:
-    """A lower bound of the N-th score: the N-th largest of some exact scores.
+#: Answer sizes up to which candidates are scored on the driver; more are scored where they are.
+FEW = 2_000
 
-    Candidates come from the boxes of the largest area: in each the points with the fewest others around them, of
-    which those of the largest scores by local neighbours go on.  Their exact scores take three bounded neighbour
-    queries, each to the boxes that its balls touch.
-    """
 
-    def area(b: Box) -> float:
-        out = 1.0
-        for j in plan.axes:
-            lo, hi = max(b.lo[j], plan.extent[j][0]), min(b.hi[j], plan.extent[j][1])
-            out *= max(hi - lo, 0.0)
-        return out
+def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, rows: int, boxes: int = 16) -> float:
+    """A lower bound of the N-th score: the N-th largest of some exact scores, from the boxes of the largest area.
 
-    if o.n > most:
-        return 0.0
+    For a small N, in each box the points with the fewest others around them are candidates, of which those of the largest
+    scores by local neighbours go on.  Their exact scores take three bounded neighbour queries, each to the boxes that its
+    balls touch.  For a large N those scores are taken that are final inside a box, of boxes with several times N points.
+    """
+    lo, hi = plan.bounds()
+    ends = np.array(plan.extent)
+    sides = np.minimum(hi, ends[:, 1]) - np.maximum(lo, ends[:, 0])
+    area = np.prod(np.maximum(sides[:, list(plan.axes)], 0.0), axis=1)
+    if o.n > FEW:
+        boxes = max(boxes, -(-6 * o.n * plan.size // max(rows, 1)))
+    chosen = np.argsort(-area, kind="stable")[:boxes].tolist()
+    part = assigned if len(chosen) == plan.size else assigned.filter(F.col("pid").isin(chosen))
+    if o.n > FEW:
+        done = written(core_phase(part, plan, Options(k=o.k, n=o.n, **{**BASIC, "early": True})).filter(F.col("kind") == FINISHED).select("lof"))
+        return nth_score(done, o.n)
     take = o.n + max(8, o.n // 2)
     d, xs = plan.dims, coords(assigned)
-    chosen = [b.pid for b in sorted(plan.boxes, key=area, reverse=True)[:boxes]]
-    part = assigned if len(chosen) == len(plan.boxes) else assigned.filter(F.col("pid").isin(chosen))
 
     def run(table: pa.Table) -> pa.Table:
         state = BoxState(table.column("id").to_numpy(), matrix(table, xs), o.k)
@@ -155,11 +134,11 @@ def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, boxes: int =
         guess = np.sort(guess)[::-1][:take]
         return pa.table({"id": pa.array(state.ids[at]), "x": array2d(state.x[at], pa.float64()), "kdist": pa.array(state.kdist[at]), "guess": pa.array(guess)})
 
-    rows = part.select("pid", "id", *xs).groupBy("pid").applyInArrow(run, "id long, x array<double>, kdist double, guess double").orderBy(F.desc("guess"), "id").limit(take).collect()
-    if len(rows) < o.n:
+    found = part.select("pid", "id", *xs).groupBy("pid").applyInArrow(run, "id long, x array<double>, kdist double, guess double").orderBy(F.desc("guess"), "id").limit(take).collect()
+    if len(found) < o.n:
         return 0.0
-    ids, x = np.array([r["id"] for r in rows], dtype=np.int64), np.array([r["x"] for r in rows]).reshape(-1, d)
-    exact = exact_scores(assigned, plan, ids, x, np.array([r["kdist"] for r in rows]), o.k)
+    ids, x = np.array([r["id"] for r in found], dtype=np.int64), np.array([r["x"] for r in found]).reshape(-1, d)
+    exact = exact_scores(assigned, plan, ids, x, np.array([r["kdist"] for r in found]), o.k)
     return float(np.sort(exact)[-o.n])
 
 
@@ -168,12 +147,14 @@ def nearest_of(assigned: DataFrame, plan: GridPlan, ids: np.ndarray, x: np.ndarr
 
     Only boxes that a query's ball touches are read; each searches its own points, and the lists are merged.
     """
-    touched: dict[int, np.ndarray] = {}
-    for b in plan.boxes:
-        gap = np.maximum(np.maximum(np.array(b.lo) - x, x - np.array(b.hi)), 0.0)
-        hit = np.flatnonzero((gap * gap).sum(axis=1) <= radius * radius * (1 + 1e-9))
-        if len(hit):
-            touched[b.pid] = hit
+    asked: dict[int, list[int]] = {}
+    for q, (at, r) in enumerate(zip(x, radius.tolist(), strict=True)):
+        for pid in plan.touching(at - r, at + r):
+            box = plan.box(pid)
+            gap = np.maximum(np.maximum(np.array(box.lo) - at, at - np.array(box.hi)), 0.0)
+            if (gap * gap).sum() <= r * r * (1 + 1e-9):
+                asked.setdefault(pid, []).append(q)
+    touched = {pid: np.array(q) for pid, q in asked.items()}
     shared = assigned.sparkSession.sparkContext.broadcast((touched, ids, x, radius))
     xs = coords(assigned)
 
@@ -234,35 +215,60 @@ def exact_scores(assigned: DataFrame, plan: GridPlan, ids: np.ndarray, x: np.nda
     return np.array(out)
 
 
-def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_rows: int = 2_000_000, seed: bool = True, dims: Sequence[int] | None = None, route: str = "id") -> Search:
-    """Run the plan.  points: id and x0.. (no nulls).  Every phase's result is a table in the shared folder."""
-    clock = _Clock()
+def search(
+    points: DataFrame,
+    o: Options,
+    plan: GridPlan | None = None,
+    target_rows: int = 2_000_000,
+    seed: bool = True,
+    tau: float | None = None,
+    route: str = "id",
+    fraction: float = 1e-6,
+    whole: bool = False,
+) -> Search:
+    """Run the plan.  points: id and x0.. (no nulls).  Every phase's result is a table in the shared folder.
+
+    ``o.n`` of 0 stands for ``fraction`` of the rows.  ``tau``: only dimensions that are correlated with no kept one by this much
+    or more are cut.  ``whole``: one box.
+
+    Preprocessing reads the points for their number and extent, for a sample that the plan, the split of dimensions and
+    the hulls' slopes come from, and, if some dimensions aren't cut, for the hulls.
+    """
+    clock = _Clock(points.sparkSession)
+    size = size_and_extent(points)
+    rows = size[0]
+    if rows <= o.k:
+        raise ValueError(f"{rows} points have no {o.k} neighbours each")
+    o = o if o.n else o.without(n=least_size(rows, fraction))
+    d, sample = len(coords(points)), None
+    if whole:
+        plan = GridPlan(d, (), (), size[1])
+    if plan is None or (o.safe and len(plan.axes) < d and plan.axes):
+        sample = sample_of(points, rows)
     if plan is None:
-        plan = plan_grid(points, dims, target_rows, o.k)
+        dims = None if tau is None else split_sample(sample, tau)
+        o = o if dims is None else o.without(cell_dims=dims)
+        plan = plan_grid(points, dims, target_rows, o.k, size, sample)
     assigned = assign(points, plan)
-    hull = hulls(assigned, plan)
-    lines = bands(points, plan.axes, plan.dims) if o.safe and len(plan.axes) < plan.dims else None
+    lines = hull_lines(points, plan, sample) if o.safe and plan.axes and len(plan.axes) < d else None
     clock.lap("preprocessing")
-    if seed and (o.cell or o.point) and o.ct == 0.0 and len(plan.boxes) > 1:
-        o = o.without(ct=seed_threshold(assigned, plan, o) * SHRINK)
+    if seed and (o.cell or o.point) and o.ct == 0.0 and plan.size > 1:
+        o = o.without(ct=lowered(seed_threshold(assigned, plan, o, rows)))
         clock.lap("seed threshold")
     paths: list[str] = []
-    core = written(core_phase(assigned, plan, o, hull, lines), paths)
+    core = written(core_phase(assigned, plan, o, lines), paths)
     retained, finished = core.filter(F.col("kind") == RETAINED), core.filter(F.col("kind") == FINISHED).select("id", "lof")
-    whole = core.agg(F.max("ct").alias("ct"), F.sum(F.col("counters")[0]).alias("rows")).first()
-    if (whole["rows"] or 0) <= o.k:
-        raise ValueError(f"{whole['rows'] or 0} points have no {o.k} neighbours each")
-    best = [o.ct, whole["ct"] or 0.0]
+    best = [o.ct, core.agg(F.max("ct").alias("ct")).first()["ct"] or 0.0]
     if o.cell or o.point:
-        head = finished.orderBy(F.desc("lof")).limit(o.n).collect()
-        best.append(head[-1]["lof"] if len(head) == o.n else 0.0)
-    ct = max(best) * SHRINK
+        best.append(lowered(nth_score(finished, o.n)))
+    ct = max(best)
     clock.lap("core kNN")
     opened = retained.filter(~F.col("final"))
-    found = areas(opened, plan)
+    pairs = written(routes(opened, plan), paths)
+    met = pairs.count()
     replicas = None
-    if found and routes(found, plan):
-        replicas = route_support(retained.select("pid", "id", *coords(points), "unsafe"), found, plan, safe=o.safe)
+    if met:
+        replicas = route_support(retained.select("pid", "id", *coords(points), "unsafe"), pairs, o.safe, met)
         after = retained.filter("final").unionByName(support_phase(opened, replicas, o.k))
     else:
         after = retained
@@ -271,9 +277,10 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
     waits = after.filter("need_lof")
     asked = waits.select("id").union(waits.select(F.explode(F.filter(F.arrays_zip("nid", "n_lrd"), lambda e: F.isnan(e["n_lrd"]))).alias("e")).select(F.col("e.nid"))).distinct()
     open_lrd = after.filter(F.isnan("lrd")).join(asked, "id", "left_semi")
-    if route == "spatial" and replicas is not None:
-        found_all = areas(after, plan)
-        lrds = _spatial(open_lrd, after.select("pid", "id", *coords(points), "unsafe", F.col("kdist").alias("value"), "nn1"), found_all, plan, o, "density")
+    spatial = route == "spatial" and replicas is not None
+    if spatial:
+        pairs = written(routes(after, plan), paths)
+        lrds = _spatial(open_lrd, after.select("pid", "id", *coords(points), "unsafe", F.col("kdist").alias("value"), "nn1"), pairs, o, "density")
     else:
         lrds = densities(open_lrd, after)
     lrds = written(lrds, paths)
@@ -283,14 +290,17 @@ def search(points: DataFrame, o: Options, plan: GridPlan | None = None, target_r
     if o.point:
         ready = ready.filter(F.col("bound").isNull() | (F.col("bound") >= ct))
     density = lrds.select("id", "lrd").unionByName(after.filter(~F.isnan("lrd")).select("id", "lrd"))
-    if route == "spatial" and replicas is not None:
+    if spatial:
         placed = after.select("pid", "id", *coords(points), "unsafe", "nn1").join(density.withColumnRenamed("lrd", "value"), "id")
-        lofs = _spatial(ready, placed, found_all, plan, o, "factor")
+        lofs = _spatial(ready, placed, pairs, o, "factor")
     else:
         lofs = factors(ready, density)
     scored = written(finished.unionByName(lofs), paths)
     clock.lap("LOF")
-    return Search(scored, core, replicas, plan, ct, clock.phases, paths)
+    floor = lowered(nth_score(scored, o.n))
+    top = written(scored.filter(F.col("lof") >= floor) if floor > 0 else scored, paths)
+    clock.lap("top-N")
+    return Search(scored, core, replicas, plan, ct, o.n, top, clock.phases, paths)
 
 
 def neighbours(points: DataFrame, k: int, target_rows: int = 2_000_000, ties: str = "exact") -> DataFrame:
@@ -300,12 +310,12 @@ def neighbours(points: DataFrame, k: int, target_rows: int = 2_000_000, ties: st
     """
     plan = plan_grid(points, None, target_rows, k)
     assigned, xs = assign(points, plan), coords(points)
-    core = written(core_phase(assigned, plan, Options(k=k, **BASIC), hulls(assigned, plan)))
+    core = written(core_phase(assigned, plan, Options(k=k, **BASIC)))
     after = core.filter(F.col("kind") == RETAINED)
     opened = after.filter(~F.col("final"))
-    found = areas(opened, plan)
-    if found and routes(found, plan):
-        replicas = route_support(after.select("pid", "id", *xs), found, plan)
+    pairs = written(routes(opened, plan))
+    if met := pairs.count():
+        replicas = route_support(after.select("pid", "id", *xs), pairs, count=met)
         after = after.filter("final").unionByName(support_phase(opened, replicas, k))
     after = written(after.select("pid", "id", *xs, "nid", "nd", "kdist"))
     if ties == "all":
@@ -317,8 +327,8 @@ def neighbours(points: DataFrame, k: int, target_rows: int = 2_000_000, ties: st
 def _tied(after: DataFrame, plan: GridPlan, k: int, chunk: int = 1 << 16) -> DataFrame:
     """All points within each point's k-distance, from the index of its box and of the copies that its balls reach."""
     xs, pad = coords(after), 1 + 1e-9
-    found = areas(after.withColumn("kdist", F.col("kdist") * pad), plan)
-    copies = route_support(after.select("pid", "id", *xs), found, plan).select(*[F.col(c).alias(f"r_{c}") for c in ("pid", "id", *xs)])
+    pairs = written(routes(after.withColumn("kdist", F.col("kdist") * pad), plan))
+    copies = route_support(after.select("pid", "id", *xs), pairs).select(*[F.col(c).alias(f"r_{c}") for c in ("pid", "id", *xs)])
 
     def run(own: pa.Table, there: pa.Table) -> pa.Table:
         ids, x, kdist = own.column("id").to_numpy(), matrix(own, xs), own.column("kdist").to_numpy()
@@ -342,10 +352,10 @@ def _tied(after: DataFrame, plan: GridPlan, k: int, chunk: int = 1 << 16) -> Dat
     return after.select("pid", "id", *xs, "kdist").groupBy("pid").cogroup(copies.groupBy("r_pid")).applyInArrow(run, "id long, nid long, d double, rank int")
 
 
-def _spatial(rows: DataFrame, values: DataFrame, found, plan: GridPlan, o: Options, what: str) -> DataFrame:
+def _spatial(rows: DataFrame, values: DataFrame, pairs: DataFrame, o: Options, what: str) -> DataFrame:
     """Densities or factors with neighbours' values redistributed by space instead of by id: each box gets its own
     points' values and those of its supporting area, and looks them up."""
-    copies = route_support(values, found, plan, safe=o.safe).select("pid", "id", "value", "nn1")
+    copies = route_support(values, pairs, safe=o.safe).select("pid", "id", "value", "nn1")
     given = values.select("pid", "id", "value", "nn1").unionByName(copies).select(F.col("pid").alias("r_pid"), F.col("id").alias("r_id"), F.col("value").alias("r_value"), F.col("nn1").alias("r_nn1"))
     known_name = "n_kdist" if what == "density" else "n_lrd"
     k = o.k
@@ -379,36 +389,42 @@ def _spatial(rows: DataFrame, values: DataFrame, found, plan: GridPlan, o: Optio
 BASIC = {"cell": False, "point": False, "safe": False, "early": False, "all_scores": True}
 
 
-def three_step(points: DataFrame, k: int = 6, plan: GridPlan | None = None, target_rows: int = 2_000_000, route: str = "id") -> Search:
+def three_step(points: DataFrame, k: int = 6, plan: GridPlan | None = None, target_rows: int = 2_000_000, route: str = "id", n: int | None = 10, fraction: float = 1e-6) -> Search:
     """Baseline: scores of all points in three redistribution steps."""
-    return search(points, Options(k=k, **BASIC), plan, target_rows, seed=False, route=route)
+    return search(points, Options(k=k, n=n or 0, **BASIC), plan, target_rows, seed=False, route=route, fraction=fraction)
 
 
-def early_finish(points: DataFrame, k: int = 6, plan: GridPlan | None = None, target_rows: int = 2_000_000) -> Search:
+def early_finish(points: DataFrame, k: int = 6, plan: GridPlan | None = None, target_rows: int = 2_000_000, n: int | None = 10, fraction: float = 1e-6) -> Search:
     """Baseline: the same, but a score that is final inside its box is finished at once."""
-    return search(points, Options(k=k, **{**BASIC, "early": True}), plan, target_rows, seed=False)
+    return search(points, Options(k=k, n=n or 0, **{**BASIC, "early": True}), plan, target_rows, seed=False, fraction=fraction)
 
 
-def single_node(points: DataFrame, k: int = 6, n: int = 10, max_rows: int = 5_000_000, **options) -> Search:
+def single_node(points: DataFrame, k: int = 6, n: int | None = 10, max_rows: int = 5_000_000, fraction: float = 1e-6, **options) -> Search:
     """Baseline: one box with cell and point pruning; refuses what one machine could not hold."""
     rows = points.count()
     if rows > max_rows:
         raise ValueError(f"{rows} rows are more than one machine's {max_rows}")
-    plan = GridPlan(len(coords(points)), (), (), extent_of(points))
-    o = Options(k=k, n=n, **options)
-    return search(points, o, plan, seed=False)
-
-
-def dual_safe(points: DataFrame, k: int = 6, n: int = 10, plan: GridPlan | None = None, target_rows: int = 2_000_000, correlation: bool = False, tau: float = 0.8, threshold: float | None = None, **options) -> Search:
-    """The proposed method; with ``correlation`` only independent attributes are cut and the others checked."""
-    o = Options(k=k, n=n, ct=threshold or 0.0, **options)
-    dims = None
-    if correlation:
-        xs = coords(points)
-        keep, _ = split_dims(points, tau)
-        dims = tuple(xs.index(c) for c in keep)
-        o = o.without(cell_dims=dims)
-    return search(points, o, plan, target_rows, dims=dims)
+    return search(points, Options(k=k, n=n or 0, **options), seed=False, fraction=fraction, whole=True)
+
+
+def dual_safe(
+    points: DataFrame,
+    k: int = 6,
+    n: int | None = 10,
+    plan: GridPlan | None = None,
+    target_rows: int = 2_000_000,
+    correlation: bool = False,
+    tau: float = 0.8,
+    threshold: float | None = None,
+    fraction: float = 1e-6,
+    **options,
+) -> Search:
+    """The proposed method; with ``correlation`` only independent attributes are cut and the others checked.
+
+    ``n`` None: ``fraction`` of the rows, at least ten.
+    """
+    o = Options(k=k, n=n or 0, ct=threshold or 0.0, **options)
+    return search(points, o, plan, target_rows, tau=tau if correlation else None, fraction=fraction)
 
 
 def elimination(core: DataFrame) -> DataFrame:

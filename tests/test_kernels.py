@@ -167,7 +167,7 @@ def test_bands_keep_the_safe_test_sound_and_sharpen_it():
     ids = np.arange(3000)
     nid, _ = brute(ids, x, 5)
     band = x[:, 1] - 2 * x[:, 0]
-    lines = {1: (0, 2.0, band.min(), band.max())}
+    lines = [(1, 0, 2.0, band.min(), band.max())]
     within = [(x[:, j].min(), x[:, j].max()) for j in (0, 1)]
     for cut in (30.0, 62.0):
         own = x[:, 0] < cut
@@ -178,6 +178,64 @@ def test_bands_keep_the_safe_test_sound_and_sharpen_it():
         assert not (safe[0] & ~safe[1]).any() and safe[1].sum() > 0.9 * own.sum() > safe[0].sum()
 
 
+def test_hull_lines_are_narrower_than_a_band_where_data_form_a_cone(spark):
+    """Both sound: no safe point is a foreign neighbour."""
+    from lofspark.operators.correlation import hull_lines
+    from lofspark.operators.partitioning import GridPlan
+
+    rng = np.random.default_rng(21)
+    a = rng.exponential(size=4000) * 20
+    x = np.column_stack([a, a * rng.uniform(0.9, 1.1, 4000), a * rng.uniform(1.5, 1.7, 4000)])
+    cut = float(np.median(a)) * 2
+    plan = GridPlan(3, (0,), (((cut,),),), tuple((float(x[:, j].min()), float(x[:, j].max())) for j in range(3)))
+    points = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(x)], "id long, x0 double, x1 double, x2 double")
+    lines = hull_lines(points, plan, x)
+    assert all(lo <= (x[:, r] - s * x[:, i]).min() and hi >= (x[:, r] - s * x[:, i]).max() for r, i, s, lo, hi in lines)
+    flat = [line for line in lines if line[2] == 0.0]
+    nid, _ = brute(np.arange(4000), x, 5)
+    safe = {}
+    for name, some in (("hull", lines), ("extent", flat)):
+        safe[name] = np.zeros(4000, dtype=bool)
+        for own, lo, hi in ((x[:, 0] < cut, -INF, cut), (x[:, 0] >= cut, cut, INF)):
+            safe[name][own] = K.unsafe_mask(x[own], 5, (lo, -INF, -INF), (hi, INF, INF), plan.extent, (0,), 4, lines=some) == 0
+            assert not (safe[name] & own)[nid[~own]].any()
+    assert safe["hull"].sum() > 2 * safe["extent"].sum() and safe["hull"].mean() > 0.5
+
+
+@pytest.mark.parametrize("pieces", [1, 9])
+def test_bounds_of_pieces_equal_brute_force(pieces):
+    rng = np.random.default_rng(pieces)
+    x = rng.random((1500, 3))
+    lo, hi, within = (0.0, -INF, 0.0), (1.0, 1.0, INF), [(0.0, 1.0)] * 3
+    want = np.zeros(len(x), dtype=np.int64)
+    for axis, side, lows, highs in K.faces(lo, hi, within, (0, 1, 2), pieces):
+        for a, b in zip(lows, highs, strict=True):
+            far = np.maximum(np.abs(x - a), np.abs(x - b))
+            u = np.sqrt(np.sort((far * far).sum(axis=1))[6])
+            gap = np.maximum(np.maximum(a - x, x - b), 0.0)
+            want[np.sqrt((gap * gap).sum(axis=1)) <= u] |= 1 << (2 * axis + side)
+    assert (K.unsafe_mask(x, 7, lo, hi, within, (0, 1, 2), pieces) == want).all()
+    assert (K.unsafe_mask(x, 7, lo, hi, within, (0, 1, 2), pieces, use_index=False) == want).all()
+
+
+@pytest.mark.parametrize("make", [lambda r: r.random((300, 2)), lambda r: np.column_stack([np.ones(400), r.random(400)]), lambda r: np.round(r.normal(size=(200, 3)) * 3) / 3, lambda r: np.concatenate([r.random((150, 2)) * 1e-4, r.random((150, 2))]), lambda r: r.normal(size=(120, 6))])
+def test_closest_pair_equals_brute_force(make):
+    for seed in range(10):
+        x = make(np.random.default_rng(seed))
+        d = K.squares(x, x)
+        np.fill_diagonal(d, INF)
+        assert K.closest_pair(x) == np.sqrt(d.min())
+
+
+def test_closest_pair_of_a_constant_coordinate_is_quick():
+    import time
+
+    began = time.perf_counter()
+    y = np.random.default_rng(3).random(500_000)
+    assert K.closest_pair(np.column_stack([np.ones(500_000), y])) == np.diff(np.sort(y)).min()
+    assert time.perf_counter() - began < 10
+
+
 def test_sparsest_finds_lone_points():
     rng = np.random.default_rng(13)
     x = np.concatenate([rng.normal(size=(500, 3)), [[9.0, 9, 9], [-9, 9, 0]]])

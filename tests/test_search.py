@@ -6,7 +6,8 @@ import pytest
 from lofspark.functions import kernels as K
 from lofspark.operators.core import RETAINED, Options, core_phase
 from lofspark.operators.partitioning import assign, fixed_grid, parts_per_axis, plan_grid
-from lofspark.operators.semantics import knn_brute, resolve_n, scores, top_n, top_n_large
+from lofspark.operators import semantics
+from lofspark.operators.semantics import knn_brute, nth_score, resolve_n, scores, top_n
 from lofspark.plans.metrics import identical, phase_frame, speedup
 from lofspark.plans.search import dual_safe, early_finish, elimination, exact_scores, single_node, three_step
 from lofspark.sources.points import dedupe, read_points, replicate_shift, to_points, window, write_answer
@@ -174,13 +175,65 @@ def test_sources_and_sinks(spark, tmp_path):
         read_points(spark, str(tmp_path / "json"), "id", ["x0"], "csv")
 
 
-def test_sizes_and_large_answers(spark, clustered):
+def test_sizes_and_large_answers(spark, clustered, monkeypatch):
     points, _ = clustered
     assert resolve_n(points) == 10 and resolve_n(points, fraction=0.05) == 71 and resolve_n(points, n=3) == 3
     s = scores(knn_brute(points, 5)).cache()
-    a = [r["id"] for r in top_n(s, 50).orderBy("rank").collect()]
-    floor = s.orderBy(s.lof.desc()).limit(50).agg({"lof": "min"}).first()[0]
-    assert a == [r["id"] for r in top_n_large(s, 50, floor).collect()]
+    want = {n: [(r["rank"], r["id"]) for r in top_n(s, n, decimals=6).orderBy("rank").collect()] for n in (50, 1411, 5000)}
+    lofs = sorted((r["lof"] for r in s.collect()), reverse=True)
+    assert nth_score(s, 50) == lofs[49] and nth_score(s, 5000) == 0
+    monkeypatch.setattr(semantics, "HEAP_ROWS", 7)
+    assert lofs[49] - 1e-6 <= nth_score(s, 50) <= lofs[49] and nth_score(s, 5000) == 0
+    for n, rows in want.items():
+        assert [(r["rank"], r["id"]) for r in top_n(s, n, decimals=6).orderBy("rank").collect()] == rows
+
+
+def test_large_answers_of_the_search(spark, clustered, monkeypatch):
+    from lofspark.plans import search as S
+
+    points, _ = clustered
+    want = truth(points, 5, 40)
+    monkeypatch.setattr(S, "FEW", 5)
+    monkeypatch.setattr(semantics, "HEAP_ROWS", 5)
+    found = dual_safe(points, 5, 40, target_rows=300)
+    assert answer(found, 40) == want and found.ct > 0
+    assert found.n == 40 and found.best.count() >= 40
+
+
+def test_a_share_of_the_rows(spark, clustered):
+    points, _ = clustered
+    assert dual_safe(points, 5, None, target_rows=300, fraction=0.01).top().count() == 15
+    assert three_step(points, 5, n=None).top().count() == 10
+
+
+def test_areas_meet_the_boxes_that_all_pairs_show(spark, clustered):
+    from lofspark.operators.support import meeting, routes, support_bounds
+
+    points, _ = clustered
+    plan = plan_grid(points, target_rows=60, k=5)
+    placed = assign(points, plan).withColumn("kdist", points["x0"] * 0 + 1.5)
+    want = set()
+    for r in support_bounds(placed, plan).collect():
+        _, lo, hi = meeting(plan, r["pid"], r["ext_lo"], r["ext_hi"])
+        want |= {(b.pid, r["pid"]) for b in plan.boxes if b.pid != r["pid"] and all(a <= h and l <= z for a, z, l, h in zip(lo, hi, b.lo, b.hi, strict=True))}
+    assert {(r["pid"], r["target"]) for r in routes(placed, plan).collect()} == want
+    lo, hi = plan.bounds()
+    assert all(plan.box(b.pid) == b and tuple(lo[b.pid]) == b.lo and tuple(hi[b.pid]) == b.hi for b in plan.boxes)
+
+
+def test_many_boxes_are_looked_up_in_seconds():
+    import time
+
+    from lofspark.operators.partitioning import GridPlan, _plan_from
+    from lofspark.operators.support import meeting
+
+    began = time.perf_counter()
+    plan = _plan_from(np.random.default_rng(0).random((400_000, 2)), [(0, 316), (1, 316)], GridPlan(2, (), (), ((0, 1), (0, 1))))
+    lo, hi = plan.bounds()
+    assert plan.size > 99_000
+    some = np.random.default_rng(1).integers(0, plan.size, 5_000)
+    assert all(len(meeting(plan, int(p), (lo[p] - 1e-4).tolist(), (hi[p] + 1e-4).tolist())[0]) >= 2 for p in some)
+    assert time.perf_counter() - began < 20
 
 
 def test_measures(spark, clustered):
