@@ -2,21 +2,24 @@
 
 Two generative models over hashed n-grams are counted: the target's from documents that are labelled good, the raw one's
 from all documents.  A document's log importance weight is the sum over its n-grams of the log ratio of the two.
-Documents are then drawn without replacement by Gumbel top-k on the sharpened weights.
+k documents are drawn without replacement with chances by their weights: Gumbel noise is added to the log weights and the k
+largest sums are taken (Gumbel top-k).
 
 N-grams are case-folded words and marks (``[a-z0-9 and non-ASCII]+`` or a run of one mark), pairs of them, and pairs of
 shapes (case, digits, marks, and whether the token repeats one of the two before it), hashed into ``BUCKETS``.
 
-k is the number of documents whose weight is at least exp(``floor``): what the raw text has too much of, against the
-target, goes.  Noise is a hash of id and text, so a run can be repeated and a lost task gives the same rows.  The k-th key
-is found by a radix search over counts, not by a sort; rows that tie with it stay.
+k is the caller's.  Without one it is the estimated number of documents that are like the target: the share of good ones among
+labelled documents of about the same weight and a standard error more, summed over all documents.  Noise is a hash of seed, id and text, so a
+run can be repeated and a lost task gives the same rows.  The k-th key is found by a radix search over counts, not by a sort;
+rows that tie with it stay.
 
-The target is fitted on at most about ``train_rows`` good labelled documents, taken by a hash of their id; the raw model and all
-weights cover every document.  The model has a fixed number of buckets; its counts are sums over all documents, combined before the shuffle.
+The target is fitted, and k estimated, on at most about ``train_rows`` labelled documents, taken by a hash of their id; the raw
+model and all weights cover every document.  The model has a fixed number of buckets; its counts are sums over all
+documents, combined before the shuffle.  Texts are read twice: to count and to weigh.
 
-Defined results: null and empty texts have weight 0 and stay; repeated rows get the same key and share their fate; labels
-that are null or without a document are ignored; without any good document all weights are 0; an empty table gives
-an empty result; an input column named like a result column is replaced by it.
+Defined results: null and empty texts have weight 0 and are drawn like any other of that weight; repeated rows get the same
+key and share their fate; labels that are null or without a document are ignored; with fewer than ``RANGE_ROWS`` labelled
+documents, or no good one, k is the number of rows; an empty table gives an empty result; an input column named like a result column is replaced by it.
 """
 
 from __future__ import annotations
@@ -25,17 +28,17 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import LOWER, Words, byte_table, map_texts, mix, plain, q, slices, written
+from .common import FILE, LOWER, PLACE, Words, byte_table, located, map_texts, missing, mix, plain, q, slices, written
 
 BUCKETS = 1 << 16
-SHARPNESS = 10.0
-FLOOR = -3.0
 PRIOR = 50.0
 TRAIN_ROWS = 200_000
+#: Labelled documents at least in a range of weights whose share of good ones is taken.
+RANGE_ROWS = 20
 
 #: Letters, digits and non-ASCII bytes are one class; every other visible byte is its own.
 _KIND = np.zeros(256, dtype=np.uint8)
@@ -133,10 +136,18 @@ def log_ratio(good: np.ndarray, every: np.ndarray, prior: float = PRIOR) -> np.n
 WEIGHTS = T.StructType([T.StructField("log_weight", T.DoubleType()), T.StructField("sort_key", T.LongType())])
 
 
-def weights(docs: DataFrame, text_col: str, id_col: str, carry: Sequence[str], ratio: np.ndarray, sharpness: float = SHARPNESS, seed: int = 1) -> DataFrame:
+def sort_key(log_weight: Column, noise: Column) -> Column:
+    """The log weight plus Gumbel noise from a 64-bit hash, as an order-preserving whole number: to 2^-20, within the exact
+    range of a double."""
+    u = (F.shiftrightunsigned(noise, 11).cast("double") + 0.5) / F.lit(float(1 << 53))
+    key = log_weight - F.log(-F.log(u))
+    return F.floor(F.greatest(F.least(key, F.lit(4e9)), F.lit(-4e9)) * F.lit(float(1 << 20)))
+
+
+def weights(docs: DataFrame, text_col: str, id_col: str, carry: Sequence[str], ratio: np.ndarray, seed: int = 1) -> DataFrame:
     """The ``carry`` columns with ``log_weight`` and ``sort_key``, which orders rows like their perturbed weight."""
     shared = docs.sparkSession.sparkContext.broadcast(ratio)
-    keyed = docs.withColumn("_noise", F.xxhash64(F.lit(seed), F.col(q(id_col)).cast("string"), F.col(q(text_col)).cast("string")))
+    keyed = docs.withColumn("_lofspark_noise", F.xxhash64(F.lit(seed), F.col(q(id_col)).cast("string"), F.col(q(text_col)).cast("string")))
 
     def make_kernel():
         table = shared.value
@@ -147,11 +158,36 @@ def weights(docs: DataFrame, text_col: str, id_col: str, carry: Sequence[str], r
 
         return kernel
 
-    scored = map_texts(keyed, text_col, [*[c for c in carry if c not in WEIGHTS.fieldNames()], "_noise"], make_kernel, T.StructType([WEIGHTS[0]]))
-    u = (F.shiftrightunsigned(F.col("_noise"), 11).cast("double") + 0.5) / F.lit(float(1 << 53))
-    key = F.col("log_weight") * sharpness - F.log(-F.log(u))
-    # an order-preserving whole number: to 2^-20, within the exact range of a double
-    return scored.withColumn("sort_key", F.floor(F.greatest(F.least(key, F.lit(4e9)), F.lit(-4e9)) * F.lit(float(1 << 20)))).drop("_noise")
+    scored = map_texts(keyed, text_col, [*[c for c in carry if c not in WEIGHTS.fieldNames()], "_lofspark_noise"], make_kernel, T.StructType([WEIGHTS[0]]))
+    return scored.withColumn("sort_key", sort_key(F.col("log_weight"), F.col("_lofspark_noise"))).drop("_lofspark_noise")
+
+
+def like_the_target(keys: DataFrame, known: DataFrame) -> int:
+    """How many rows of ``keys`` (_id, log_weight) are good, by ``known`` (_known, y: a bounded set of labelled ids).
+
+    Rows are put into ranges of the weight, wide ones far from 0; a range gets its own labelled rows' share of good ones and a
+    standard error more, and ranges with few labelled rows are taken together with the next ones.
+    """
+    at = F.floor(2 * F.asinh("log_weight")).cast("int")
+    both = keys.join(F.broadcast(known), F.col("_id") == F.col("_known"), "left").groupBy(at.alias("at"))
+    rows = sorted(both.agg(F.count(F.lit(1)).alias("n"), F.sum("y").alias("good"), F.count("y").alias("labelled")).collect(), key=lambda r: r["at"])
+    if sum(r["labelled"] for r in rows) < RANGE_ROWS:
+        return sum(r["n"] for r in rows)
+    ranges: list[list[int]] = []
+    for r in rows:
+        if not ranges or ranges[-1][2] >= RANGE_ROWS:
+            ranges.append([0, 0, 0])
+        ranges[-1] = [a + b for a, b in zip(ranges[-1], (r["n"], r["good"] or 0, r["labelled"]), strict=True)]
+    if len(ranges) > 1 and ranges[-1][2] < RANGE_ROWS:
+        last = ranges.pop()
+        ranges[-1] = [a + b for a, b in zip(ranges[-1], last, strict=True)]
+    return round(sum(n * _share(good, labelled) for n, good, labelled in ranges))
+
+
+def _share(good: int, labelled: int) -> float:
+    """The upper end of the Wilson interval of one standard error: documents like the target aren't lost to the estimate's error."""
+    p, n = good / labelled, labelled
+    return (p + 0.5 / n + (p * (1 - p) / n + 0.25 / n**2) ** 0.5) / (1 + 1 / n)
 
 
 def kth_largest(keys: DataFrame, column: str, k: int, bits: int = 54, step: int = 12) -> int | None:
@@ -183,24 +219,34 @@ def importance_resample(
     label_id: str = "doc_id",
     label: str = "quality",
     carry: Sequence[str] = ("doc_id",),
-    floor: float = FLOOR,
-    sharpness: float = SHARPNESS,
+    k: int | None = None,
     train_rows: int = TRAIN_ROWS,
+    seed: int = 1,
 ) -> DataFrame:
     """The ``carry`` columns with ``log_weight``, ``sort_key`` and ``selected``."""
-    good = labels.filter(F.col(q(label)) == 1).select(F.col(q(label_id)).cast("long").alias("_good")).distinct()
-    marked = docs.select(F.col(q(id_col)).cast("long").alias("_id"), F.col(q(text_col)).cast("string").alias("_text"))
-    n = good.count()
+    known = labels.filter(F.col(q(label)).isin(0, 1) & F.col(q(label_id)).isNotNull()).groupBy(F.col(q(label_id)).cast("long").alias("_known")).agg(F.max(F.col(q(label)).cast("int")).alias("y"))
+    n = known.count()
     if n > train_rows:
-        good = good.filter(F.pmod(F.xxhash64("_good"), F.lit(1 << 30)) < F.lit(int(train_rows / n * (1 << 30))))
+        known = known.filter(F.pmod(F.xxhash64("_known"), F.lit(1 << 30)) < F.lit(int(train_rows / n * (1 << 30))))
+    marked = docs.select(F.col(q(id_col)).cast("long").alias("_id"), F.col(q(text_col)).cast("string").alias("_text"))
     # about train_rows ids at most: a broadcast of a known bound, so that the texts aren't shuffled
-    marked = marked.join(F.broadcast(good), F.col("_id") == F.col("_good"), "left").withColumn("_is", F.col("_good").isNotNull())
+    marked = marked.join(F.broadcast(known.filter("y = 1")), F.col("_id") == F.col("_known"), "left").withColumn("_is", F.col("_known").isNotNull())
     ratio = log_ratio(*ngram_counts(marked, "_text", "_is"))
-    keys = written(weights(docs, text_col, id_col, [], ratio, sharpness).select("log_weight", "sort_key"), "keys")
-    k = keys.filter(F.col("log_weight") >= floor).count()
+    carry = [c for c in carry if c not in (*WEIGHTS.fieldNames(), "selected")]
+    source = docs.select(*[F.col(q(c)) for c in dict.fromkeys([*carry, text_col, id_col])], F.col(q(id_col)).cast("long").alias("_lofspark_id"))
+    keys = written(weights(source, text_col, id_col, [*carry, "_lofspark_id"], ratio, seed), "keys")
+    if k is None:
+        k = like_the_target(keys.select(F.col("_lofspark_id").alias("_id"), "log_weight"), known) if ratio.any() else keys.count()
     least = kth_largest(keys, "sort_key", k)
-    out = weights(docs, text_col, id_col, carry, ratio, sharpness)
-    return out.withColumn("selected", F.lit(False) if least is None else F.col("sort_key") >= F.lit(least))
+    return keys.drop("_lofspark_id").withColumn("selected", F.lit(False) if least is None else F.col("sort_key") >= F.lit(least))
+
+
+def keep_drawn(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    """The rows of ``docs`` that are drawn, with all their columns."""
+    source = located(docs)
+    drawn = importance_resample(source, labels, carry=[FILE, PLACE], **options)
+    gone = drawn.filter("NOT selected").select(F.col(FILE).alias("file"), F.col(PLACE).alias("at"))
+    return missing(source, gone).select(*[F.col(q(c)) for c in docs.columns])
 
 
 def op3_quality(spark, sf_dir: str) -> DataFrame:
