@@ -5,13 +5,17 @@ partitions with thresholds for such a radius compare nearly all pairs.  Candidat
 ``BANDS`` bands of ``ROWS`` minima of hashed shingles; a pair of similarity s shares none with chance
 (1 - s^ROWS)^BANDS, which is 0.000003 at s = 0.8 and less above.  Every link is verified on both whole shingle sets.
 
-Equal shingle sets are one node.  All pairs of a small bucket are compared.  A large bucket is first compared with a few
-of its members, then in all pairs that no verified links connect yet, dealt by blocks; so a group of alike documents is
-linear in rows, and no pair is left out.
+Equal shingle sets are one node.  All pairs of a small bucket are compared.  For the members of large buckets an exact
+prefix filter takes over: of each set only the rarest shingles are kept, so many that two sets similar enough must share one
+of them, and no pair is left out.  Each member is first compared with one centre, the member with the fewest shingles of
+its own that it shares a kept shingle with; that connects a group of alike documents at a cost linear in rows.  Then
+pairs that no verified links connect yet are compared, if the places of the shared shingle, the sizes and the numbers of
+shingles of their own still allow the similarity.
 
 Defined results: texts without words are one node; repeated rows are each answered; a null id is answered but names
-no group (its group's least other id does, null if it has none); fewer words than a shingle make one shingle; empty
-tables give empty results; input columns other than id and text are not returned.
+no group (its group's least other id does, null if it has none); of a group's rows one is kept, that of the least id and,
+if it has several, the least place; fewer words than a shingle make one shingle; empty tables give empty results;
+``near_copies`` returns no other columns, ``drop_near_copies`` returns all as they are.
 """
 
 from __future__ import annotations
@@ -22,14 +26,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACED, Words, lists, map_texts, mix, multipliers, q, written
+from .common import FILE, PLACE, PLACES, SPACED, Words, at_places, lists, located, map_texts, missing, mix, multipliers, q, written
 from .components import connected_components
 
 BANDS, ROWS = 24, 4
-#: Members of a bucket up to which all its pairs are compared at once; also the rows of a block of a large one.
+#: Members of a bucket up to which all its pairs are compared at once; eight times as many are a block of a large one.
 SMALL = 32
-#: Members of a large bucket that all others are compared with before the pairs that are left.
-CENTRES = 3
+#: Keys at most that are so frequent that their rows aren't shuffled.
+HOT = 10_000
 
 
 def shingles_of(arr: pa.Array, shingle: int, seed: int = 42) -> tuple[np.ndarray, np.ndarray]:
@@ -74,7 +78,7 @@ def bands_of(g: np.ndarray, n: np.ndarray) -> np.ndarray:
 
 
 def _prints(ids: DataFrame, shingle: int) -> DataFrame:
-    """(id, key, n, bands) of every row."""
+    """(id, file, at, key, n, bands) of every row."""
 
     def make_kernel():
         def kernel(arr: pa.Array) -> list[pa.Array]:
@@ -84,7 +88,7 @@ def _prints(ids: DataFrame, shingle: int) -> DataFrame:
         return kernel
 
     longs = T.LongType()
-    return map_texts(ids, "text", ["id"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("bands", T.ArrayType(longs))]))
+    return map_texts(ids, "text", ["id", "file", "at"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("bands", T.ArrayType(longs))]))
 
 
 def _sets(ids: DataFrame, shingle: int) -> DataFrame:
@@ -108,58 +112,112 @@ def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame
     return pairs.join(one, "a").join(two, "b").filter(both / (F.size("sa") + F.size("sb") - both) >= similarity).select("a", "b")
 
 
-def _pairs(left: DataFrame, right: DataFrame, on: list[str], similarity: float) -> DataFrame:
-    """Distinct pairs (a, b) of unconnected nodes that share ``on`` and whose sizes allow the similarity."""
-    other = right.select(*on, F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("comp").alias("comp2"))
-    met = left.join(other, on).filter((F.col("comp") != F.col("comp2")) & (F.least("n", "n2") / F.greatest("n", "n2") >= similarity))
+def _bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
+    """Distinct pairs (a, b) of members of one bucket whose sizes allow the similarity."""
+    other = members.select("bucket", F.col("key").alias("b"), F.col("n").alias("n2"))
+    met = members.join(other, "bucket").filter((F.col("key") < F.col("b")) & (F.least("n", "n2") / F.greatest("n", "n2") >= similarity))
+    return met.select(F.col("key").alias("a"), "b").distinct()
+
+
+def prefixes(sets: DataFrame, similarity: float) -> DataFrame:
+    """(s, key, n, own, p): each set's rarest shingles that another set has, with its size, the number of shingles that are its
+    own alone, and the place of the shingle in the order of rarity.
+
+    Two sets of that similarity have one of these in common: of n shingles n - ceil(similarity n) + 1 can't all be lost.
+    """
+    each = sets.select("key", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
+    shared = each.groupBy("s").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1")
+    shared = written(shared, "shared")
+    total = shared.agg(F.sum("copies")).first()[0] or 0
+    found = spread(each, shared.select(F.col("s").alias("key"), "copies", F.col("copies").alias("df")), total, on="s").filter("df IS NOT NULL")
+    ranked = found.groupBy("key", "n").agg(F.array_sort(F.collect_list(F.struct("df", "s"))).alias("common"))
+    ranked = ranked.withColumn("own", F.col("n") - F.size("common"))
+    take = F.col("n") - F.ceil(F.lit(similarity) * F.col("n") - 1e-9) + 1 - F.col("own")
+    kept = ranked.filter(take > 0).select("key", "n", "own", F.posexplode(F.slice("common", F.lit(1), take.cast("int"))).alias("at", "c"))
+    return kept.select("c.s", "key", "n", "own", (F.col("own") + F.col("at")).alias("p"))
+
+
+def _centre_pairs(rows: DataFrame, total: int) -> DataFrame:
+    """(a, b): each member with the one of the fewest own shingles that it shares a kept one with."""
+    sizes = rows.groupBy("s").agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct("own", "key")).alias("centre")).filter("copies > 1")
+    best = spread(rows.select("s", "key"), sizes.withColumnRenamed("s", "same_s").select(F.col("same_s").alias("key"), "copies", "centre"), total, on="s")
+    best = best.filter(F.col("centre.key") != F.col("key")).groupBy("key").agg(F.min("centre").alias("centre"))
+    return best.select(F.least("key", "centre.key").alias("a"), F.greatest("key", "centre.key").alias("b"))
+
+
+def _open_pairs(rows: DataFrame, groups: DataFrame, similarity: float) -> DataFrame:
+    """Distinct pairs (a, b) of unconnected members that share a kept shingle and may be similar enough."""
+    now = rows.join(groups.select(F.col("node").alias("key"), F.col("root").alias("comp")), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    now = written(now, "open")
+    # of each shingle all but the largest component are compared with all members, in blocks
+    comps = now.groupBy("s", "comp").agg(F.count(F.lit(1)).alias("m"))
+    most = comps.groupBy("s").agg(F.max(F.struct("m", "comp")).alias("most"), F.sum("m").alias("size"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
+    most = most.select("s", F.col("most.comp").alias("most"), F.ceil(F.col("size") / F.lit(SMALL * 8)).cast("long").alias("blocks"))
+    inside = now.join(F.broadcast(most) if most.count() <= PLACES else most, "s")
+    one = inside.filter("comp != most").withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    two = inside.withColumn("block", F.pmod(F.xxhash64("key"), "blocks")).select("s", "block", *[F.col(c).alias(f"{c}2") for c in ("key", "n", "own", "p", "comp")])
+    n, m = F.col("n"), F.col("n2")
+    least = F.lit(similarity / (1 + similarity)) * (n + m) - 1e-9  # shingles that must be in common
+    may = (F.least(n, m) >= F.lit(similarity) * F.greatest(n, m) - 1e-9) & (1 + F.least(n - 1 - F.col("p"), m - 1 - F.col("p2")) >= least)
+    may = may & (n - F.col("own") >= F.lit(similarity) * (n + F.col("own2")) - 1e-9) & (m - F.col("own2") >= F.lit(similarity) * (m + F.col("own")) - 1e-9)
+    met = one.join(two, (one["s"] == two["s"]) & (one["block"] == two["block"]) & (F.col("comp") != F.col("comp2")) & may)
     return met.select(F.least("key", "key2").alias("a"), F.greatest("key", "key2").alias("b")).distinct()
 
 
-def _open(members: DataFrame, groups: DataFrame | None) -> DataFrame:
-    """Members with the component that they are in, of the buckets that have more than one."""
-    if groups is None:
-        return members.withColumn("comp", F.col("key"))
-    now = members.join(groups.select(F.col("node").alias("key"), F.col("root").alias("comp")), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    mixed = now.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo != hi").select("bucket")
-    return now.join(mixed, "bucket", "left_semi")
-
-
 def similar_links(members: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     """(node, root): components of the nodes of ``members`` (bucket, key, n, size) that verified links connect."""
-    few = _open(members.filter(F.col("size") <= SMALL), None)
-    links = written(_verified(_pairs(few, few.filter("true"), ["bucket"], similarity), sets, similarity), "links")
+    pairs = _bucket_pairs(members.filter(F.col("size") <= SMALL).select("bucket", "key", "n"), similarity)
+    large = members.filter(F.col("size") > SMALL).select("key").distinct()
+    rows = written(prefixes(sets.join(large, "key", "left_semi"), similarity), "prefixes")
+    total = rows.count()
+    if total:
+        pairs = pairs.unionByName(_centre_pairs(rows, total)).distinct()
+    links = written(_verified(pairs, sets, similarity), "links")
     groups = written(connected_components(links), "groups")
-    large = members.filter(F.col("size") > SMALL)
-    for step in range(CENTRES + 1):
-        rest = written(_open(large, groups), "open")
-        if rest.isEmpty():
-            break
-        if step < CENTRES:
-            centre = rest.groupBy("bucket").agg(F.min_by(F.struct("key", "n", "comp"), F.xxhash64("key", F.lit(step))).alias("c")).select("bucket", "c.*")
-            pairs = _pairs(rest, centre, ["bucket"], similarity)
-        else:
-            blocks = F.ceil(F.col("size") / F.lit(SMALL * 8)).cast("long")
-            own = rest.withColumn("block", F.pmod(F.xxhash64("key"), blocks))
-            every = rest.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
-            pairs = _pairs(own, every, ["bucket", "block"], similarity)
-        links = written(links.unionByName(_verified(pairs, sets, similarity)), "links")
-        groups = written(connected_components(links), "groups")
+    if total:
+        more = written(_verified(_open_pairs(rows, groups, similarity), sets, similarity), "links")
+        if not more.isEmpty():
+            groups = written(connected_components(links.unionByName(more)), "groups")
     return groups
 
 
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8, shingle: int = 5) -> DataFrame:
-    """(id, root) for every row; root is the least id that links reach, the row's own included."""
-    ids = docs.select(F.col(q(id_col)).cast("long").alias("id"), F.col(q(text_col)).alias("text"))
+    """(id, root, kept, file, at) for every row; root is the least id that links reach, the row's own included."""
+    source = located(docs)
+    ids = source.select(F.col(q(id_col)).cast("long").alias("id"), F.col(q(text_col)).alias("text"), F.col(FILE).alias("file"), F.col(PLACE).alias("at"))
     prints = written(_prints(ids, shingle), "prints")
-    nodes = written(prints.groupBy("key").agg(F.min("id").alias("least"), F.first("n").alias("n"), F.first("bands").alias("bands")), "nodes")
+    first = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "file", "at")).alias("first")
+    nodes = written(prints.groupBy("key").agg(first, F.first("n").alias("n"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("copies")), "nodes")
     rows = nodes.select("key", "n", F.explode("bands").alias("bucket"))
     sizes = rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
-    members = written(rows.join(sizes, "bucket"), "members")
-    asked = written(nodes.select("key", "least").join(members.select("key").distinct(), "key", "left_semi"), "asked")
-    texts = ids.join(asked.select("least").distinct(), F.col("id").eqNullSafe(F.col("least")), "left_semi")
-    sets = written(_sets(texts, shingle).join(asked.select("key"), "key", "left_semi").dropDuplicates(["key"]), "sets")
+    sizes = written(sizes, "sizes")
+    members = spread(rows, sizes.select(F.col("bucket").alias("key"), F.col("size").alias("copies"), "size"), BANDS * nodes.count(), on="bucket")
+    members = written(members.filter("size IS NOT NULL"), "members")
+    asked = nodes.join(members.select("key").distinct(), "key", "left_semi").select("key", "first.file", "first.at")
+    texts = at_places(source.select(F.col(q(text_col)).alias("text"), FILE, PLACE), written(asked, "asked").select("file", "at"))
+    sets = written(_sets(texts, shingle), "sets")
     groups = similar_links(members, sets, similarity)
-    rooted = groups.select(F.col("node").alias("key"), F.col("root").alias("comp")).join(nodes.select("key", "least"), "key")
-    named = rooted.join(rooted.groupBy("comp").agg(F.min("least").alias("root")), "comp").select("key", "root")
-    answer = written(nodes.select("key", "least").join(named, "key", "left").select("key", F.coalesce("root", "least").alias("root")), "answer")
-    return prints.select("id", "key").join(answer, "key").select("id", "root")
+    rooted = groups.select(F.col("node").alias("key"), F.col("root").alias("comp")).join(nodes.select("key", "first"), "key")
+    named = rooted.join(rooted.groupBy("comp").agg(F.min("first").alias("least")), "comp").select("key", "least")
+    # what is alone needs no answer: only rows of groups and copies meet theirs
+    many = nodes.join(named, "key", "left").filter("copies > 1 OR least IS NOT NULL").select("key", "copies", F.coalesce("least", "first").alias("least"))
+    answer = written(many, "answer")
+    found = prints.select("id", "file", "at", "key")
+    return spread(found, answer, found.count()).select("id", F.when(F.col("least").isNull(), F.col("id")).otherwise(F.col("least.id")).alias("root"), (F.col("least").isNull() | ((F.col("least.file") == F.col("file")) & (F.col("least.at") == F.col("at")))).alias("kept"), "file", "at")
+
+
+def spread(rows: DataFrame, answer: DataFrame, n: int, on: str = "key") -> DataFrame:
+    """``rows`` with the ``answer`` (key, copies, more) to their column ``on``, null where there is none.  The few keys that many
+    of the ``n`` rows share are broadcast, so that no task gets all rows of one."""
+    answer = answer.withColumnRenamed("key", "same")
+    hot = F.broadcast(answer.filter(F.col("copies") > max(SMALL, n // HOT)).drop("copies"))
+    same = F.col(on) == F.col("same")
+    rest = rows.join(hot.select("same"), same, "left_anti").join(answer.drop("copies"), same, "left")
+    return rest.unionByName(rows.join(hot, same)).drop("same")
+
+
+def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8, shingle: int = 5) -> DataFrame:
+    """The rows of ``docs`` that stay, one of each group, with all their columns."""
+    source = located(docs)
+    gone = near_copies(source, id_col, text_col, similarity, shingle).filter("NOT kept").select("file", "at")
+    return missing(source, written(gone, "gone")).select(*[F.col(q(c)) for c in docs.columns])
