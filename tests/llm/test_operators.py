@@ -195,6 +195,40 @@ def test_quality_on_held_out_rows(spark):
     assert len(got) == 1000
 
 
+def test_draws_follow_the_weights(spark):
+    """Rates over many seeds against the exact chances of drawing 2 of 5 without replacement."""
+    w = [4.0, 2.0, 1.0, 0.5, 0.5]
+    want = [sum(w[a] / sum(w) * w[b] / (sum(w) - w[a]) for a in range(5) for b in range(5) if a != b and i in (a, b)) for i in range(5)]
+    rows = spark.range(6000).withColumnRenamed("id", "seed").crossJoin(spark.createDataFrame(list(enumerate(np.log(w).tolist())), "i long, lw double"))
+    keys = rows.withColumn("key", quality.sort_key(F.col("lw"), F.xxhash64("seed", "i"))).groupBy("seed").agg(F.slice(F.sort_array(F.collect_list(F.struct("key", "i")), asc=False), 1, 2).alias("drawn"))
+    rate = {r["i"]: r["n"] / 6000 for r in keys.select(F.explode("drawn.i").alias("i")).groupBy("i").agg(F.count("i").alias("n")).collect()}
+    assert all(abs(rate[i] - want[i]) < 0.025 for i in range(5))
+
+
+def brute_weights(texts, good, buckets=quality.BUCKETS):
+    """Log weights by plain counters over the n-grams' buckets."""
+    grams = [Counter(quality.ngrams(common.plain(common.pa.array([t or ""])))[1].tolist()) for t in texts]
+    every, target = sum(grams, Counter()), sum((g for g, y in zip(grams, good, strict=True) if y), Counter())
+    scale = sum(target.values()) / sum(every.values())
+    ratio = {b: np.log((target[b] + quality.PRIOR) / (n * scale + quality.PRIOR)) for b, n in every.items()}
+    return [sum(ratio[b] * n for b, n in g.items()) for g in grams]
+
+
+def test_quality_equals_brute_force_and_is_no_threshold(spark):
+    sf = "/root/testdata/sf0.001"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rows, good = docs.orderBy("doc_id").collect(), {r["doc_id"] for r in labels.collect() if r["quality"] == 1}
+    want = brute_weights([r["text"] for r in rows], [r["doc_id"] in good for r in rows])
+    draws = [{r["doc_id"]: r for r in quality.importance_resample(docs, labels, k=100, seed=seed).collect()} for seed in (1, 2)]
+    for got in draws:
+        assert all(got[r["doc_id"]]["log_weight"] == pytest.approx(x, abs=1e-6) for r, x in zip(rows, want, strict=True))
+        assert sum(r["selected"] for r in got.values()) == 100
+        assert {i for i, r in got.items() if r["selected"]} == set(sorted(got, key=lambda i: -got[i]["sort_key"])[:100])
+    top = set(sorted(draws[0], key=lambda i: -draws[0][i]["log_weight"])[:100])
+    drawn = [{i for i, r in got.items() if r["selected"]} for got in draws]
+    assert drawn[0] != drawn[1] and any(d != top for d in drawn)
+
+
 def test_kth_largest(spark):
     r = random.Random(3)
     keys = [r.randrange(-(2**50), 2**50) for _ in range(2000)] + [5] * 50
@@ -408,28 +442,69 @@ def test_toxicity_odd(spark, odd, none):
 # 9 -------------------------------------------------------------------------------------------------------------------
 
 
-def check_packing(rows, lengths, capacities=packing.CAPACITIES):
-    whole = Counter()
-    bins = {}
+def check_packing(rows, docs, capacities=packing.CAPACITIES):
+    """docs: (id, text).  Every document's tokens come back from its pieces, and every bin has the least capacity for what it holds."""
+    ref, parts, found = reference(), {}, Counter()
     for r in rows:
-        whole[r["id"]] += r["length"]
-        bins.setdefault(r["bin_id"], []).append((r["offset"], r["length"], r["capacity"]))
-    assert whole == lengths
-    for held in bins.values():
-        held.sort()
-        assert [o for o, _, _ in held] == list(np.cumsum([0] + [n for _, n, _ in held])[:-1])
-        used, caps = sum(n for _, n, _ in held), {c for _, _, c in held}
-        assert caps == {min(c for c in capacities if c >= used)}
-    return bins
+        assert r["used"] == len(r["ids"]) == sum(r["lengths"]) and r["capacity"] == min(c for c in capacities if c >= r["used"])
+        assert r["offsets"] == list(np.cumsum([0, *r["lengths"]])[:-1])
+        for i, p, s, o, n in zip(r["doc_ids"], r["pieces"], r["starts"], r["offsets"], r["lengths"], strict=True):
+            assert s == p * max(capacities)
+            parts.setdefault(i, []).append((p, r["ids"][o : o + n]))
+    for i, held in parts.items():
+        ids, texts = [], []
+        for _, x in sorted(held, key=lambda e: e[0]):
+            ids += x
+        while ids:  # repeated ids stand one after the other only if each has one piece
+            texts.append(ids[: ids.index(0) + 1])
+            ids = ids[ids.index(0) + 1 :]
+        found.update((i, tuple(t)) for t in texts)
+    assert found == Counter((i, tuple([*ref.encode(t or "", add_special_tokens=False).ids, 0])) for i, t in docs)
+    assert len({r["bin_id"] for r in rows}) == len(rows)
 
 
 def test_packing(spark):
     r = random.Random(9)
-    texts = ["x" * r.choice([0, 1, 100, 1023, 1024, 3000, 8191, 8192, 20_000, r.randrange(9000)]) for _ in range(500)]
-    rows = packing.pack_documents(table(spark, texts), shard_rows=200).collect()
-    bins = check_packing(rows, {i: len(t) + 1 for i, t in enumerate(texts)})
-    total = sum(len(t) + 1 for t in texts)
-    assert total / sum(b[0][2] for b in bins.values()) > 0.95
+    texts = [words(i, r.choice([0, 1, 100, 700, 3000, r.randrange(900)]), 9000) for i in range(150)] + [None, "", words(3, 9000, 9000)]
+    rows = packing.pack_documents(table(spark, texts), shard_tokens=60_000).collect()
+    check_packing(rows, list(enumerate(texts)))
+    assert sum(x["used"] for x in rows) / sum(x["capacity"] for x in rows) > 0.95 and len({x["bin_id"] >> 32 for x in rows}) > 1
+
+
+def least_possible(sizes, capacities):
+    """The least cost of all ways to put the sizes into bins."""
+
+    def ways(rest):
+        if not rest:
+            yield []
+            return
+        for w in ways(rest[1:]):
+            yield [*w, [rest[0]]]
+            yield from ([*w[:i], [*w[i], rest[0]], *w[i + 1 :]] for i in range(len(w)) if sum(w[i]) + rest[0] <= max(capacities))
+
+    return min(sum(packing.cost(min(c for c in capacities if c >= sum(b))) for b in w) for w in ways(sizes))
+
+
+def test_packing_is_near_the_least_cost(monkeypatch):
+    monkeypatch.setattr(packing, "OVERHEAD", 4.0)
+    r, capacities, over = random.Random(1), (8, 16, 32, 64), []
+    for _ in range(150):
+        sizes = sorted((r.randrange(1, r.choice([20, 64])) for _ in range(r.randrange(1, 8))), reverse=True)
+        chosen, final = packing.pack(sizes, capacities)
+        held = Counter()
+        for b, size in zip(chosen, sizes, strict=True):
+            held[b] += size
+        assert all(min(c for c in capacities if c >= held[b]) == final[b] for b in held)
+        over.append(sum(map(packing.cost, final)) / least_possible(sizes, capacities))
+    assert max(over) < 1.2 and np.mean(over) < 1.01
+
+
+def test_the_least_cost_size_is_opened():
+    left = lambda *sizes: (Counter(sizes), sum(1 << s for s in set(sizes)))
+    assert packing.least_cost(1000, *left(), (1024, 2048, 4096)) == 1024
+    assert packing.least_cost(1000, *left(1000, 1000, 1000), (1024, 2048, 4096)) == 4096
+    assert packing.least_cost(1500, *left(1200), (1024, 2048, 4096)) == 2048
+    assert packing.least_cost(1500, *left(1200, 1300), (1024, 2048, 4096)) == 4096
 
 
 def test_downsizing_beats_one_size():
@@ -439,9 +514,9 @@ def test_downsizing_beats_one_size():
 
 
 def test_packing_odd(spark, odd, none):
-    rows = packing.pack_documents(odd).collect()
-    assert sum(r["length"] for r in rows) == sum(len(r["text"] or "") + 1 for r in odd.collect())
-    assert any(r["id"] is None for r in rows)
+    rows = packing.pack_documents(odd, capacities=(64, 40_000)).collect()
+    check_packing(rows, [(r["doc_id"], r["text"]) for r in odd.collect()], (64, 40_000))
+    assert any(None in r["doc_ids"] for r in rows)
     assert packing.pack_documents(none).count() == 0
 
 

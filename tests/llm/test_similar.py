@@ -42,6 +42,35 @@ def test_near_copies_equal_brute_force(spark, monkeypatch, small):
     assert {r["id"]: r["root"] for r in similar.near_copies(docs).collect()} == groups(texts)
 
 
+@pytest.mark.parametrize("small", [32, 3])
+def test_a_large_group_of_copies_of_copies(spark, monkeypatch, small):
+    """Links of all strengths around the threshold, some only by way of others, and many rows of one text."""
+    monkeypatch.setattr(similar, "SMALL", small)
+    monkeypatch.setattr(similar, "HOT", 4)
+    r = random.Random(8)
+    base = [f"w{i}" for i in range(70)]
+    texts, last = {}, base
+    for i in range(90):
+        last = list(base if i % 7 == 0 else last)
+        for at in r.sample(range(70), r.randint(1, 3)):
+            last[at] = r.choice([f"n{r.randrange(10**6)}", "common"])
+        texts[i] = " ".join(last)
+    texts |= {100 + i: texts[3] for i in range(60)} | {200: None, 201: "", 202: "x y"}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = similar.near_copies(docs).collect()
+    want = groups(texts)
+    assert {r["id"]: r["root"] for r in got} == want and 10 < len(set(want.values())) < 80
+    assert sorted(r["id"] for r in got if r["kept"]) == sorted(set(want.values()))
+
+
+def test_near_copies_on_odd_rows(spark):
+    rows = [(None, "a b c d e f"), (None, "a b c d e f"), (7, "a b c d e f"), (7, "a b c d e f"), (8, None), (None, "z"), (None, "z")]
+    docs = spark.createDataFrame([(*x, "k") for x in rows], "doc_id long, text string, file string")
+    stay = similar.drop_near_copies(docs)
+    assert stay.columns == docs.columns and sorted((r["doc_id"] or 0) for r in stay.collect()) == [0, 7, 8]
+    assert similar.near_copies(docs.limit(0)).count() == 0
+
+
 def test_stage_drops_a_copy_of_similarity_085(spark):
     """Far beyond three bits of a fingerprint."""
     words = [f"w{i}" for i in range(124)]
