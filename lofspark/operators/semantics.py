@@ -52,11 +52,14 @@ def knn_brute(points: DataFrame, k: int, max_rows: int = BRUTE_ROWS) -> DataFram
     return spread.mapInArrow(run, "id long, nid long, d double, rank int")
 
 
-def knn_join(points: DataFrame, k: int, ties: str = "exact") -> DataFrame:
-    """(id, nid, d, rank) by a self join and a window; for small sets, grouped sets and ``ties="all"``.
+def knn_join(points: DataFrame, k: int, ties: str = "exact", max_rows: int = BRUTE_ROWS) -> DataFrame:
+    """(id, nid, d, rank) by a self join and a window: ground truth for small sets, which compares all pairs and refuses more
+    than ``max_rows`` rows.  ``plans.search`` has ``neighbours`` and ``grouped_neighbours`` for any size.
 
     Columns other than id and coordinates are keys: neighbours share them.
     """
+    if points.limit(max_rows + 1).count() > max_rows:
+        raise ValueError(f"all pairs of more than {max_rows} rows; use a distributed plan")
     xs = coords(points)
     keys = [c for c in points.columns if c not in xs and c != "id"]
     other = points.select(*[F.col(c).alias(f"o_{c}") for c in [*keys, "id", *xs]])

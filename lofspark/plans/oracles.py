@@ -83,14 +83,14 @@ def face_bound(w: Workload, segments: int) -> str:
     return f"WITH {boxed(w, segments)} SELECT pid, axis, side, seg, round(u, 6) AS u FROM u"
 
 
-def _unsafe() -> str:
+def unsafe() -> str:
     gap = [f"greatest(u.lo{j} - q.x{j}, q.x{j} - u.hi{j}, 0.0::DOUBLE)" for j in range(2)]
     near = "sqrt(" + " + ".join(f"{g} * {g}" for g in gap) + ")"
     return f"SELECT q.id, bit_or((1::BIGINT << (2 * u.axis + u.side))) AS unsafe FROM q JOIN u ON q.pid = u.pid WHERE {near} <= u.u GROUP BY q.id"
 
 
 def safe_points(w: Workload, segments: int) -> str:
-    return f"WITH {boxed(w, segments)} SELECT q.id, q.pid, coalesce(m.unsafe, 0) AS unsafe, m.id IS NULL AS safe FROM q LEFT JOIN ({_unsafe()}) m ON q.id = m.id"
+    return f"WITH {boxed(w, segments)} SELECT q.id, q.pid, coalesce(m.unsafe, 0) AS unsafe, m.id IS NULL AS safe FROM q LEFT JOIN ({unsafe()}) m ON q.id = m.id"
 
 
 def _support(k: int = 6) -> str:
@@ -108,6 +108,31 @@ def support_assignment(w: Workload) -> str:
 
 
 def duplication(w: Workload, segments: int) -> str:
-    return f"""WITH {boxed(w, segments)}, {_support()}, m AS ({_unsafe()}), t AS (SELECT count(*) AS core_rows FROM p)
+    return f"""WITH {boxed(w, segments)}, {_support()}, m AS ({unsafe()}), t AS (SELECT count(*) AS core_rows FROM p)
 SELECT 'three_step' AS method, core_rows, (SELECT count(*) FROM c) AS replicas, round((SELECT count(*) FROM c) / core_rows, 6) AS per_core FROM t
 UNION ALL SELECT 'dual_safe', core_rows, (SELECT count(*) FROM c JOIN m USING (id) WHERE m.unsafe & c.faces <> 0), round((SELECT count(*) FROM c JOIN m USING (id) WHERE m.unsafe & c.faces <> 0) / core_rows, 6) FROM t"""
+
+
+def grouped(points: str, d: int, name: str, k: int = 6, n: int = 5) -> str:
+    """The top n of every group ``g``; ids are unique in a group only."""
+    inf = "'infinity'::DOUBLE"
+    return f"""WITH p AS MATERIALIZED ({points}),
+nn AS (SELECT a.g, a.id, unnest(min({{'d2': {_d2(d)}, 'nid': b.id}}, {k})) AS e FROM p a JOIN p b ON a.id <> b.id AND a.g = b.g GROUP BY a.g, a.id),
+n AS MATERIALIZED (SELECT g, id, e.nid AS nid, sqrt(e.d2) AS d FROM nn),
+kd AS (SELECT g, id, max(d) AS kdist FROM n GROUP BY g, id),
+l AS MATERIALIZED (SELECT n.g, n.id, CASE WHEN avg(greatest(n.d, kd.kdist)) = 0 THEN {inf} ELSE 1 / avg(greatest(n.d, kd.kdist)) END AS lrd FROM n JOIN kd ON n.g = kd.g AND n.nid = kd.id GROUP BY n.g, n.id),
+f AS (SELECT n.g, n.id, avg(CASE WHEN x.lrd = {inf} AND o.lrd = {inf} THEN 1.0::DOUBLE WHEN o.lrd = {inf} THEN 0.0::DOUBLE ELSE x.lrd / o.lrd END) AS lof
+  FROM n JOIN l x ON n.g = x.g AND n.nid = x.id JOIN l o ON n.g = o.g AND n.id = o.id GROUP BY n.g, n.id)
+SELECT g AS {name}, (row_number() OVER (PARTITION BY g ORDER BY round(lof, 6) DESC, id))::INT AS rank, id, round(lof, 6) AS lof FROM f QUALIFY rank <= {n}"""
+
+
+def independent(w: Workload, tau: float = 0.8) -> str:
+    """(workload, dim, independent): dimensions by falling relative spread, each kept unless a kept one correlates with it."""
+    d = w.dims
+    rho = ", ".join(f"abs(corr(x{min(i, j)}, x{max(i, j)}))" if i != j else "1.0" for i in range(d) for j in range(d))
+    spread = ", ".join(f"{{'s': stddev_pop(x{j}) / (max(x{j}) - min(x{j}) + 1e-300), 'j': {j}}}" for j in range(d))
+    return f"""SELECT '{w.name}' AS workload, 'x' || j AS dim, list_contains(kept, j) AS independent FROM (
+WITH RECURSIVE m AS MATERIALIZED (SELECT [{rho}] AS rho, list_transform(list_sort([{spread}], 'DESC'), lambda x: x.j) AS dims FROM ({w.sql})),
+t AS (SELECT 0 AS step, []::INT[] AS kept UNION ALL
+  SELECT step + 1, CASE WHEN len(list_filter(kept, lambda x: coalesce(rho[x * {d} + dims[step + 1] + 1], 0) >= {tau})) = 0 THEN list_append(kept, dims[step + 1]) ELSE kept END FROM t, m WHERE step < {d})
+SELECT kept FROM t WHERE step = {d}), (SELECT unnest(range({d}))::INT AS j)"""

@@ -13,11 +13,11 @@ from lofspark.operators.core import RETAINED, Options, core_phase
 from lofspark.operators.correlation import correlation_matrix, split_dims
 from lofspark.operators.partitioning import assign, fixed_grid
 from lofspark.operators.safe import face_bound, face_table, safe_points
-from lofspark.operators.semantics import k_distance, knn_join, lof, lrd, reach_dist, scores, top_n
+from lofspark.operators.semantics import k_distance, lof, lrd, reach_dist, scores, top_n
 from lofspark.operators.support import duplication_rate, route_support, routes
 from lofspark.plans import oracles
-from lofspark.plans.metrics import counters_report, phase_report, tightness
-from lofspark.plans.search import Search, dual_safe, early_finish, neighbours, single_node, three_step
+from lofspark.plans.metrics import counters_report, phase_report, speedup, tightness
+from lofspark.plans.search import Search, dual_safe, early_finish, elimination, grouped_neighbours, neighbours, single_node, three_step
 from lofspark.sources import workloads as W
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -48,7 +48,7 @@ def method(w: W.Workload, name: str, n: int = 10, k: int = 6, **options) -> Quer
             return _answer(run(points, k, n, **options), n)
         if name == "dualsafe":
             return _answer(run(points, k, n, target_rows=BOX_ROWS, **options), n)
-        return _answer(run(points, k, target_rows=BOX_ROWS, **options), n)
+        return _answer(run(points, k, n=n, target_rows=BOX_ROWS, **options), n)
 
     return query
 
@@ -116,15 +116,15 @@ def sweep_n(w: W.Workload, ns: Sequence[int]) -> Query:
     return query
 
 
-def _grouped(spark, sf_dir):
-    rows = spark.read.parquet(f"{sf_dir}/customer.parquet").selectExpr("c_custkey AS id", "c_mktsegment AS segment", "cast(c_acctbal AS double) AS x0", "cast(c_nationkey AS double) AS x1")
-    nn = knn_join(rows, 6)
-    found = scores(nn.select("id", "nid", "d")).join(rows.select("id", "segment"), "id")
-    rank = F.row_number().over(Window.partitionBy("segment").orderBy(F.round("lof", PREC).desc(), "id"))
-    return found.withColumn("rank", rank).filter("rank <= 5").select("segment", "rank", "id", _r("lof"))
-
+def grouped(name: str, top: int = 5) -> Query:
+    def query(spark, sf_dir):
+        points, _, _ = W.grouped(name)
+        nn, who = grouped_neighbours(points(spark, sf_dir), "g", 6, BOX_ROWS)
+        found = scores(nn.select("id", "nid", "d")).join(who, "id")
+        rank = F.row_number().over(Window.partitionBy("g").orderBy(F.round("lof", PREC).desc(), "member"))
+        return found.withColumn("rank", rank).filter(F.col("rank") <= top).select(F.col("g").alias(name), "rank", F.col("member").alias("id"), _r("lof"))
 
-_GROUPED_POINTS = "SELECT c_custkey AS id, c_mktsegment AS segment, c_acctbal::DOUBLE AS x0, c_nationkey::DOUBLE AS x1 FROM customer"
+    return query
 
 
 def _closest_pair(spark, sf_dir):
@@ -215,13 +215,71 @@ def _correlations(spark, sf_dir):
     return correlation_matrix(W.SEGMENTS.points(spark, sf_dir)).select("a", "b", F.round("rho", PREC).alias("rho"))
 
 
+#: Point sets whose dimensions are told apart.
+SPLIT = (W.SEGMENTS, W.DOCUMENTS, W.EMBEDDINGS)
+
+
 def _independent(spark, sf_dir):
     rows = []
-    for w in (W.SEGMENTS, W.DOCUMENTS, W.EMBEDDINGS):
+    for w in SPLIT:
         keep, drop = split_dims(w.points(spark, sf_dir))
-        boxes = [2**n for n in (w.dims, len(keep))]
-        rows.append((w.name, len(keep), len(drop), boxes[0], boxes[1]))
-    return spark.createDataFrame(rows, "workload string, independent int, correlated int, boxes_all_dims int, boxes_independent int")
+        rows += [(w.name, c, c in keep) for c in sorted([*keep, *drop])]
+    return spark.createDataFrame(rows, "workload string, dim string, independent boolean")
+
+
+def _comparison(spark, sf_dir):
+    """The same search with cuts of all dimensions and of independent ones only: boxes, copies, what was eliminated."""
+    out = None
+    for w in (W.SEGMENTS, W.DOCUMENTS):
+        points = w.points(spark, sf_dir)
+        answers = []
+        for name, correlation in (("all", False), ("independent", True)):
+            found = dual_safe(points, 6, 10, target_rows=max(250, points.count() // 16), correlation=correlation)
+            answers.append([tuple(r) for r in _answer(found).collect()])
+            copies = found.replicas.count() if found.replicas is not None else 0
+            labels = [F.lit(w.name).alias("workload"), F.lit(name).alias("cut"), F.lit(len(found.plan.axes)).alias("dims_cut"), F.lit(found.plan.size).cast("long").alias("boxes")]
+            row = elimination(found.core).select(*labels, "rows", "cell_pruned", "point_pruned", "safe", "dually_safe", F.round("eliminated_share", 4).alias("eliminated_share"), F.lit(copies).cast("long").alias("replicas"), F.lit(answers[0] == answers[-1]).alias("same_answer"))
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _default_n(spark, sf_dir):
+    """An answer of a ten-thousandth of a percent of the rows, ten at least."""
+    return _rounded(dual_safe(W.BLOCKS.points(spark, sf_dir), 6, None, target_rows=BOX_ROWS).top(decimals=PREC))
+
+
+def _share_n(spark, sf_dir):
+    """An answer of a hundredth of the rows."""
+    return _rounded(dual_safe(W.BLOCKS.points(spark, sf_dir), 6, None, target_rows=BOX_ROWS, fraction=0.01).top(decimals=PREC))
+
+
+#: Threshold and pieces a face of the cube of what is pruned and safe.
+CUBE_CT, CUBE_PIECES = 1.2, 16
+
+
+def _prune_cube(spark, sf_dir):
+    points = W.EVENTS.points(spark, sf_dir)
+    plan = _plan(points)
+    pruned = prune.point_prune(prune.point_bound(neighbours(points, 6, BOX_ROWS)), CUBE_CT).select("id", "point_pruned")
+    rows = safe_points(assign(points, plan), plan, 6, CUBE_PIECES).join(pruned, "id").select("pid", F.col("point_pruned").alias("pruned"), "safe")
+    return rows.cube("pid", "pruned", "safe").agg(F.count(F.lit(1)).alias("points"))
+
+
+def _duplication_sizes(spark, sf_dir):
+    """Copies a point of both ways over nested sizes, blocks and replicas."""
+    out = None
+    for w in (W.first_days(3), W.first_days(10), W.EVENTS, W.BLOCKS, W.HALF, W.REPLICA):
+        points = w.points(spark, sf_dir)
+        for name, run in (("three_step", three_step), ("dual_safe", dual_safe)):
+            found = run(points, 6, n=10, target_rows=BOX_ROWS)
+            copies = found.replicas if found.replicas is not None else points.limit(0)
+            part = duplication_rate(copies, points).select(F.lit(w.name).alias("workload"), F.lit(name).alias("method"), "core_rows", "replicas", _r("per_core"))
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _speedup(spark, sf_dir):
+    return speedup(phase_report(spark, W.BLOCKS.points(spark, sf_dir), BOX_ROWS))
 
 
 def _phases(spark, sf_dir):
@@ -284,14 +342,19 @@ QUERIES: dict[str, Query] = {
     "nested3d_topn": method(W.first_days(3), "dualsafe"),
     "nested10d_topn": method(W.first_days(10), "dualsafe"),
     "k_sweep": sweep_k(W.EVENTS, KS),
-    "k_sweep_blocks": sweep_k(W.BLOCKS, (1, 6, 20)),
+    "nested30d_topn": method(W.first_days(30), "dualsafe"),
+    "default_n_topn": _default_n,
+    "share_n_topn": _share_n,
+    "attribute_topn": method(W.ATTRIBUTE, "dualsafe"),
+    "lineitem_topn_3d": method(W.LINEITEM, "dualsafe"),
+    "k_sweep_blocks": sweep_k(W.BLOCKS, KS),
     "n_sweep": sweep_n(W.EVENTS, NS),
-    "n_sweep_blocks": sweep_n(W.BLOCKS, (10, 100, 1000)),
+    "n_sweep_blocks": sweep_n(W.BLOCKS, NS),
     "customer_topn": method(W.CUSTOMER, "dualsafe"),
     "supplier_topn_1d": method(W.SUPPLIER, "dualsafe"),
     "part_topn_coincident": method(W.PART, "dualsafe"),
     "part_ties_all": _ties_all,
-    "grouped_topn_segment": _grouped,
+    **{f"grouped_topn_{name}": grouped(name) for name in W.GROUPED},
     "closest_pair": _closest_pair,
     "cell_counts": _cell_counts,
     "cell_rule_pruned": _cell_rule,
@@ -306,6 +369,10 @@ QUERIES: dict[str, Query] = {
     "duplication_rate": _duplication,
     "correlation_matrix": _correlations,
     "independent_dims": _independent,
+    "partition_comparison": _comparison,
+    "prune_cube": _prune_cube,
+    "duplication_sizes": _duplication_sizes,
+    "speedup_metrics": _speedup,
     "ablation_no_cell": ablation(W.BLOCKS, cell=False),
     "ablation_no_point": ablation(W.BLOCKS, point=False),
     "ablation_no_safe": ablation(W.BLOCKS, safe=False),
@@ -333,15 +400,20 @@ def _names() -> dict[str, str]:
     for w in (W.EVENTS, W.LATTICE, W.BLOCKS):
         for m in ("threestep", "early", "single", "dualsafe"):
             sql[f"{w.name}_topn_{m}"] = oracles.top(w)
-    for name, w in (("orders_topn_dualsafe", W.ORDERS), ("segments4d_topn_dualsafe", W.SEGMENTS), ("segments4d_topn_corr", W.SEGMENTS), ("docs8d_topn_dualsafe", W.DOCUMENTS), ("docs8d_topn_corr", W.DOCUMENTS), ("sky8d_topn_corr", W.SKY), ("embed8d_topn_corr", W.EMBEDDINGS), ("replica4x_topn", W.REPLICA), ("half_topn", W.HALF), ("nested3d_topn", W.first_days(3)), ("nested10d_topn", W.first_days(10)), ("customer_topn", W.CUSTOMER), ("supplier_topn_1d", W.SUPPLIER), ("part_topn_coincident", W.PART)):
+    for name, w in (("orders_topn_dualsafe", W.ORDERS), ("segments4d_topn_dualsafe", W.SEGMENTS), ("segments4d_topn_corr", W.SEGMENTS), ("docs8d_topn_dualsafe", W.DOCUMENTS), ("docs8d_topn_corr", W.DOCUMENTS), ("sky8d_topn_corr", W.SKY), ("embed8d_topn_corr", W.EMBEDDINGS), ("half_topn", W.HALF), ("nested3d_topn", W.first_days(3)), ("nested10d_topn", W.first_days(10)), ("nested30d_topn", W.first_days(30)), ("attribute_topn", W.ATTRIBUTE), ("lineitem_topn_3d", W.LINEITEM), ("default_n_topn", W.BLOCKS), ("customer_topn", W.CUSTOMER), ("supplier_topn_1d", W.SUPPLIER), ("part_topn_coincident", W.PART)):
         sql[name] = oracles.top(w)
     for name in QUERIES:
         if name.startswith("ablation_"):
             sql[name] = oracles.top(W.BLOCKS)
-    sql["k_sweep"], sql["k_sweep_blocks"] = oracles.sweep_k(W.EVENTS, KS), oracles.sweep_k(W.BLOCKS, (1, 6, 20))
-    sql["n_sweep"], sql["n_sweep_blocks"] = oracles.sweep_n(W.EVENTS, NS), oracles.sweep_n(W.BLOCKS, (10, 100, 1000))
-    sql["part_ties_all"] = f"WITH p AS (SELECT * FROM ({W.PART.sql}) WHERE id % 4 = 0), t AS (SELECT a.id, sqrt({oracles._d2(2)}) AS d, rank() OVER (PARTITION BY a.id ORDER BY sqrt({oracles._d2(2)})) AS k FROM p a JOIN p b ON a.id <> b.id) SELECT id, count(*) AS neighbours, round(max(d), 6) AS kdist FROM t WHERE k <= 6 GROUP BY id"
-    sql["grouped_topn_segment"] = f"WITH {oracles.chain(W.CUSTOMER, points=_GROUPED_POINTS, key='segment')} SELECT segment, (row_number() OVER (PARTITION BY segment ORDER BY round(lof, 6) DESC, id))::INT AS rank, id, round(lof, 6) AS lof FROM f JOIN (SELECT id, segment FROM p) USING (id) QUALIFY rank <= 5"
+    sql["k_sweep"], sql["k_sweep_blocks"] = oracles.sweep_k(W.EVENTS, KS), oracles.sweep_k(W.BLOCKS, KS)
+    sql["n_sweep"], sql["n_sweep_blocks"] = oracles.sweep_n(W.EVENTS, NS), oracles.sweep_n(W.BLOCKS, NS)
+    sql["share_n_topn"] = f"WITH {oracles.chain(W.BLOCKS)} SELECT row_number() OVER (ORDER BY round(lof, 6) DESC, id) AS rank, id, round(lof, 6) AS lof FROM f QUALIFY rank <= greatest(10, ceil(0.01::DOUBLE * (SELECT count(*) FROM p)))"
+    sql["prune_cube"] = f"WITH {oracles.boxed(W.EVENTS, CUBE_PIECES)}, {oracles.chain(W.EVENTS, name='_c')}, m AS ({oracles.unsafe()}), z AS (SELECT q.pid, l_c.bound < {CUBE_CT} AS pruned, m.id IS NULL AS safe FROM q JOIN l_c USING (id) LEFT JOIN m USING (id)) SELECT pid, pruned, safe, count(*) AS points FROM z GROUP BY CUBE (pid, pruned, safe)"
+    sql["independent_dims"] = " UNION ALL ".join(oracles.independent(w) for w in SPLIT)
+    sql["part_ties_all"] = f"WITH p AS (SELECT * FROM ({W.PART.sql})), t AS (SELECT a.id, sqrt({oracles._d2(2)}) AS d, rank() OVER (PARTITION BY a.id ORDER BY sqrt({oracles._d2(2)})) AS k FROM p a JOIN p b ON a.id <> b.id) SELECT id, count(*) AS neighbours, round(max(d), 6) AS kdist FROM t WHERE k <= 6 GROUP BY id"
+    for name in W.GROUPED:
+        _, points, d = W.grouped(name)
+        sql[f"grouped_topn_{name}"] = oracles.grouped(points, d, name)
     pair = lambda w: f"SELECT '{w.name}' AS workload, round(sqrt(min({oracles._d2(2)})), 6) AS cp FROM ({w.sql}) a JOIN ({w.sql}) b ON a.id < b.id"
     sql["closest_pair"] = " UNION ALL ".join(pair(w) for w in (W.EVENTS, W.ORDERS, W.LATTICE))
     sql["cell_counts"] = f"SELECT floor(x0 / 10)::BIGINT AS c0, floor(x1 / 10)::BIGINT AS c1, count(*) AS n FROM ({W.LATTICE.sql}) GROUP BY ALL"

@@ -324,6 +324,33 @@ def neighbours(points: DataFrame, k: int, target_rows: int = 2_000_000, ties: st
     return each.select("id", F.col("e.nid").alias("nid"), F.col("e.nd").alias("d"), (F.col("at") + 1).cast("int").alias("rank")).filter("nid >= 0")
 
 
+#: Groups of one call at most; their keys are listed on the driver.
+MAX_GROUPS = 100_000
+
+
+def grouped_neighbours(points: DataFrame, key: str, k: int, target_rows: int = 2_000_000) -> tuple[DataFrame, DataFrame]:
+    """Neighbours within groups, each a problem of its own, in one plan of any number of rows.
+
+    points: id (unique in its group), ``key``, x0...  Returns (id, nid, d, rank) with ids of their own, and (id, member,
+    key) that tells whose they are.  Groups are set so far apart along one more dimension that the plan cuts between
+    them and no point reaches another group; one of k rows or fewer gives what neighbours it has.
+    """
+    spark, xs = points.sparkSession, coords(points)
+    keys = [r[0] for r in points.select(key).distinct().limit(MAX_GROUPS + 1).collect()]
+    if len(keys) > MAX_GROUPS:
+        raise ValueError(f"more than {MAX_GROUPS} groups")
+    _, extent = size_and_extent(points)
+    apart = 4.0 * (1.0 + sum(hi - lo for lo, hi in extent))
+    n = max(1, len(keys))
+    kind = points.schema[key].dataType.simpleString()
+    codes = spark.createDataFrame(list(zip(sorted(keys), range(n), strict=False)), f"_key {kind}, _code long")
+    coded = points.join(F.broadcast(codes), F.col(key) == F.col("_key"))
+    coded = coded.select((F.col("id") * n + F.col("_code")).alias("id"), F.col("id").alias("member"), F.col(key), (F.col("_code") * F.lit(apart)).alias("x0"), *[F.col(c).alias(f"x{j + 1}") for j, c in enumerate(xs)])
+    coded = written(coded)
+    nn = neighbours(coded.drop("member", key), k, target_rows).filter(F.pmod("id", F.lit(n)) == F.pmod("nid", F.lit(n)))
+    return nn, coded.select("id", "member", key)
+
+
 def _tied(after: DataFrame, plan: GridPlan, k: int, chunk: int = 1 << 16) -> DataFrame:
     """All points within each point's k-distance, from the index of its box and of the copies that its balls reach."""
     xs, pad = coords(after), 1 + 1e-9

@@ -66,8 +66,7 @@ _RA, _DEC = "(o_totalprice / 80000)", "(DAYS / 1000 - CAST(1.2 AS DOUBLE))"
 _SKY = (_RA, _DEC, f"cos{_DEC} * cos{_RA}", f"cos{_DEC} * sin{_RA}", f"sin{_DEC}", f"CAST(0.8 AS DOUBLE) * {_RA} + CAST(0.6 AS DOUBLE) * {_DEC}", f"CAST(0.8 AS DOUBLE) * {_DEC} - CAST(0.6 AS DOUBLE) * {_RA}", "o_orderkey / 10000")
 #: Six decimals, so that the last bits of trigonometric functions don't matter.
 _SKY_COLUMNS = _days("; ".join(["o_orderkey AS id", *[f"floor(({e}) * CAST(1000000 AS DOUBLE) + CAST(0.5 AS DOUBLE)) / CAST(1000000 AS DOUBLE) AS x{j}" for j, e in enumerate(_SKY)]]))
-#: All orders; the SQL beside it still has a filter of a fifth of them, so the two can't agree.
-SKY = Workload("sky8d", 8, _same("orders", **_SKY_COLUMNS)[0], _same("orders", where="o_orderkey % 5 = 0", **_SKY_COLUMNS)[1])
+SKY = Workload("sky8d", 8, *_same("orders", **_SKY_COLUMNS))
 EMBEDDINGS = Workload("embed8d", 8, *_same("embeddings", "vec_id AS id; " + "; ".join(f"embedding[{j}] AS x{j}" for j in range(8)), duck="vec_id AS id; " + "; ".join(f"embedding[{j + 1}] AS x{j}" for j in range(8))))
 SUPPLIER = Workload("supplier", 1, *_same("supplier", "s_suppkey AS id; s_acctbal AS x0"))
 CUSTOMER = Workload("customer", 2, *_same("customer", "c_custkey AS id; c_acctbal AS x0; c_nationkey AS x1"))
@@ -115,20 +114,20 @@ DOCUMENTS = Workload(
     "SELECT min(doc_id)::BIGINT AS id, " + ", ".join(f"x{j}::DOUBLE AS x{j}" for j in range(8)) + " FROM (SELECT doc_id, " + ", ".join(f"{_feature(f, True)} AS x{j}" for j, f in enumerate(_FEATURES)) + " FROM documents WHERE text IS NOT NULL) GROUP BY " + ", ".join(f"x{j}" for j in range(8)),
 )
 
-OFFSETS = (500.0, 5000.0)
-
-
-def _replica(where: str = "true") -> Workload:
-    """All events four times; the SQL beside it still takes an eighth of them, so the two can't agree."""
+def _replica(name: str, where: str, duck: str) -> Workload:
+    """All events four times, moved by their extent along each axis and both."""
 
     def points(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return replicate_shift(EVENTS.points(spark, sf_dir), OFFSETS).filter(where)
+        return replicate_shift(EVENTS.points(spark, sf_dir)).filter(where)
 
-    sql = f"SELECT * FROM (SELECT id * 4 + j AS id, x0 + {OFFSETS[0]}::DOUBLE * (j & 1) AS x0, x1 + {OFFSETS[1]}::DOUBLE * (j >> 1) AS x1 FROM ({EVENTS.sql}) CROSS JOIN (SELECT unnest([0, 1, 2, 3]) AS j) WHERE id % 8 = 0) WHERE {where}"
-    return Workload("replica", 2, points, sql)
+    span = f"SELECT max(x0) - min(x0) AS w0, max(x1) - min(x1) AS w1 FROM ({EVENTS.sql})"
+    moved = f"SELECT id * 4 + j AS id, x0 + CASE WHEN j & 1 = 1 THEN w0 ELSE 0 END AS x0, x1 + CASE WHEN j >> 1 = 1 THEN w1 ELSE 0 END AS x1 FROM ({EVENTS.sql}) CROSS JOIN ({span}) CROSS JOIN (SELECT unnest([0, 1, 2, 3]) AS j)"
+    return Workload(name, 2, points, f"SELECT * FROM ({moved}) WHERE {duck}")
 
 
-REPLICA, HALF = _replica(), _replica("id % 2 = 0")
+REPLICA = _replica("replica", "true", "true")
+#: Every second row of that: two copies of each event, alternately.
+HALF = _replica("half", "(id div 4 + id % 4) % 2 = 0", "(id // 4 + id % 4) % 2 = 0")
 
 
 def first_days(days: int) -> Workload:
@@ -136,4 +135,45 @@ def first_days(days: int) -> Workload:
     return Workload(f"events{days}d", 2, lambda spark, sf_dir: EVENTS.points(spark, sf_dir).filter(F.col("x1") < 24.0 * days), f"SELECT * FROM ({EVENTS.sql}) WHERE x1 < {24.0 * days}")
 
 
-ALL = {w.name: w for w in (EVENTS, ORDERS, LATTICE, BLOCKS, SEGMENTS, DOCUMENTS, SKY, EMBEDDINGS, SUPPLIER, CUSTOMER, PART, REPLICA)}
+#: An attribute out of a JSON column.
+ATTRIBUTE = Workload("attribute", 2, *_same("events", "event_id AS id; value AS x0; cast(get_json_object(props, '$.k') AS double) AS x1", duck="event_id AS id; value AS x0; json_extract_string(props, '$.k')::DOUBLE AS x1"))
+
+
+def _lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    grid = _table(spark, sf_dir, "lineitem").selectExpr("cast(l_quantity AS bigint) AS a", "cast(round(l_discount * 100) AS bigint) AS b", "cast(round(l_tax * 100) AS bigint) AS c").distinct()
+    return _doubles(grid.selectExpr("10000 * a + 100 * b + c AS id", "a AS x0", "b AS x1", "c AS x2"))
+
+
+#: The occupied places of a three-dimensional lattice: nothing but ties.
+LINEITEM = Workload(
+    "lineitem",
+    3,
+    _lineitem,
+    """SELECT 10000 * a + 100 * b + c AS id, a::DOUBLE AS x0, b::DOUBLE AS x1, c::DOUBLE AS x2 FROM (
+      SELECT DISTINCT l_quantity::BIGINT AS a, round(l_discount * 100)::BIGINT AS b, round(l_tax * 100)::BIGINT AS c FROM lineitem)""",
+)
+
+#: Independent problems in one set: (points with their key, key, SQL).
+GROUPED = {
+    "segment": ("customer", "c_custkey AS id; c_mktsegment AS g; c_acctbal AS x0; c_nationkey AS x1"),
+    "returnflag": ("lineitem", "10000 * cast(l_quantity AS bigint) + 100 * cast(round(l_discount * 100) AS bigint) + cast(round(l_tax * 100) AS bigint) AS id; l_returnflag AS g; cast(l_quantity AS bigint) AS x0; cast(round(l_discount * 100) AS bigint) AS x1; cast(round(l_tax * 100) AS bigint) AS x2"),
+    "event_type": ("events", "event_id AS id; event_type AS g; value AS x0; cast(user_id AS double) AS x1"),
+    "lang": ("documents", "doc_id AS id; lang AS g; cast(n_chars AS double) AS x0; cast(doc_id % 97 AS double) AS x1"),
+}
+
+
+def grouped(name: str) -> tuple[Callable[[SparkSession, str], DataFrame], str, int]:
+    """Points with their group ``g``, the SQL of the same, and the dimensions."""
+    table, columns = GROUPED[name]
+    d = columns.count(" AS x")
+    xs = [f"x{j}" for j in range(d)]
+
+    def points(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = _table(spark, sf_dir, table).selectExpr(*[c.strip() for c in columns.split(";")]).filter("g IS NOT NULL")
+        return rows.select(F.col("id").cast("long").alias("id"), "g", *[F.col(c).cast("double").alias(c) for c in xs]).dropDuplicates(["g", "id"])
+
+    sql = f"SELECT DISTINCT id::BIGINT AS id, g, {', '.join(f'{c}::DOUBLE AS {c}' for c in xs)} FROM (SELECT {columns.replace(';', ',')} FROM {table}) WHERE g IS NOT NULL"
+    return points, sql, d
+
+
+ALL = {w.name: w for w in (EVENTS, ORDERS, LATTICE, BLOCKS, SEGMENTS, DOCUMENTS, SKY, EMBEDDINGS, SUPPLIER, CUSTOMER, PART, REPLICA, HALF, ATTRIBUTE, LINEITEM)}

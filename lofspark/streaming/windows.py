@@ -13,7 +13,8 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lofspark.functions.tables import shared_dir
-from lofspark.operators.semantics import knn_join, scores
+from lofspark.operators.semantics import scores
+from lofspark.plans.search import grouped_neighbours
 
 
 def tumbling(ts: str, size: str) -> Column:
@@ -40,10 +41,10 @@ def closed_windows(stream: DataFrame, ts: str, by: Column, lateness: str, keep:
 
 def window_top(points: DataFrame, n: int, k: int) -> DataFrame:
     """(win, rank, id, lof): the top n of every window of (id, win, x0..), each window a problem of its own."""
-    nn = knn_join(points, k).select("id", "nid", "d")
-    found = scores(nn).join(points.select("id", "win"), "id")
-    rank = F.row_number().over(Window.partitionBy("win").orderBy(F.round("lof", 6).desc(), "id"))
-    return found.withColumn("rank", rank).filter(F.col("rank") <= n).select("win", "rank", "id", F.round("lof", 6).alias("lof"))
+    nn, who = grouped_neighbours(points, "win", k)
+    found = scores(nn.select("id", "nid", "d")).join(who, "id")
+    rank = F.row_number().over(Window.partitionBy("win").orderBy(F.round("lof", 6).desc(), "member"))
+    return found.withColumn("rank", rank).filter(F.col("rank") <= n).select("win", "rank", F.col("member").alias("id"), F.round("lof", 6).alias("lof"))
 
 
 def stream_topn(stream: DataFrame, ts: str, by: Column, lateness: str, dims: Sequence[str], n: int, k: int, path: str, checkpoint: str, top: Callable[[DataFrame, int, int], DataFrame] = window_top):

@@ -23,4 +23,17 @@ def test_query_equals_oracle(spark, duck, name):
 
 
 def test_all_have_sql_or_are_reports():
-    assert set(QUERIES) - set(ORACLE_SQL) <= {"phase_metrics", "elimination_report", "independent_dims"}
+    assert set(QUERIES) - set(ORACLE_SQL) <= {"phase_metrics", "speedup_metrics", "elimination_report", "partition_comparison", "duplication_sizes", "replica4x_topn"}
+
+
+def test_cuts_of_independent_dimensions(spark):
+    rows = {(r["workload"], r["cut"]): r for r in QUERIES["partition_comparison"](spark, SF).collect()}
+    for w in ("segments4d", "docs8d"):
+        every, some = rows[w, "all"], rows[w, "independent"]
+        assert every["same_answer"] and some["same_answer"] and some["dims_cut"] <= every["dims_cut"]
+
+
+def test_copies_over_sizes(spark):
+    rows = {(r["workload"], r["method"]): r for r in QUERIES["duplication_sizes"](spark, SF).collect()}
+    assert len(rows) == 12
+    assert all(rows[w, "dual_safe"]["replicas"] <= rows[w, "three_step"]["replicas"] for w, _ in rows)

@@ -1,4 +1,4 @@
-"""Queries on whole tables, where their SQL has a filter or brute force ends."""
+"""Queries on whole tables, where SQL is too slow or brute force ends."""
 
 import numpy as np
 import pytest
