@@ -28,11 +28,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import lists, plain, q, slices, written
-from .tokens import END, default_tokenizer, tokens_of
+from .tokens import END, default_tokenizer, release, tokens_of
 
 CAPACITIES = (1024, 2048, 4096, 8192)
 OVERHEAD = 64.0
-SHARD_TOKENS = 8 << 20
+SHARD_TOKENS = 4 << 20
 
 SEQUENCES = "bin_id long, capacity int, used int, doc_ids array<long>, pieces array<int>, starts array<long>, offsets array<int>, lengths array<int>, ids array<int>"
 
@@ -151,7 +151,7 @@ def _sequences(shard: int, base: int, known: np.ndarray, doc: np.ndarray, length
     first = np.cumsum(n) - n
     place = before - np.repeat(before[first], n)
     source = (np.cumsum(lengths) - lengths)[of[piece]] + start[piece]
-    ids = flat[np.arange(int(held.sum())) + np.repeat(source - before, held)]
+    ids = np.concatenate([flat[a : a + m] for a, m in zip(source.tolist(), held.tolist(), strict=True)]).astype(np.int32)
     used = np.add.reduceat(held, first)
     columns = [
         pa.array((np.int64(shard) << 32) + base + np.arange(len(final))),
@@ -162,7 +162,7 @@ def _sequences(shard: int, base: int, known: np.ndarray, doc: np.ndarray, length
         lists(pa.array(start[piece]), n),
         lists(pa.array(place, pa.int32()), n),
         lists(pa.array(held, pa.int32()), n),
-        lists(pa.array(ids, pa.int32()), used),
+        lists(pa.array(ids), used),
     ]
     return pa.RecordBatch.from_arrays(columns, names=[c.split()[0] for c in SEQUENCES.split(", ")]), len(final)
 
@@ -176,6 +176,7 @@ def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     dealt = rows.repartition(shards, F.xxhash64("id", "ids")).sortWithinPartitions("id", "n", "ids").withColumn("shard", F.spark_partition_id())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         held: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = []
         count = base = 0
         for batch in batches:
@@ -188,10 +189,10 @@ def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             lo = size = 0
             for i, m in enumerate(n.tolist()):
                 size += m
-                if count + size >= 2 * shard_tokens or i == len(n) - 1:
+                if count + size >= shard_tokens or i == len(n) - 1:
                     held.append((known[lo : i + 1], ids[lo : i + 1], n[lo : i + 1], np.frombuffer(b"".join(tokens[lo : i + 1]), dtype="<u2")))
                     count, lo, size = count + size, i + 1, 0
-                    if count >= 2 * shard_tokens:
+                    if count >= shard_tokens:
                         out, made = _sequences(shard, base, *[np.concatenate(x) for x in zip(*held, strict=True)], capacities)
                         held, count, base = [], 0, base + made
                         yield out
