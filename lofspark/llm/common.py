@@ -75,6 +75,20 @@ def _scans(docs: DataFrame) -> bool:
     return node.nodeName() == "LogicalRelation"
 
 
+def row_key(docs: DataFrame, *content: Column) -> Column:
+    """A hash of each row's place, where rows are rows of files, so that equal rows differ; else of its content."""
+    if FILE in docs.columns:
+        return F.xxhash64(FILE, PLACE)
+    if "_metadata" not in docs.columns and _scans(docs):
+        place = ["_metadata.file_path", "_metadata.row_index"]
+        try:
+            docs.select(*place)
+            return F.xxhash64(*place)
+        except AnalysisException:
+            pass
+    return F.xxhash64(*content)
+
+
 def place_key(file: Column, at: Column) -> list[Column]:
     """A place as three numbers, the file by two hashes of its path."""
     return [F.xxhash64(file), F.xxhash64(F.lit(1), file), at]
@@ -88,6 +102,20 @@ def at_places(source: DataFrame, places: DataFrame, how: str = "inner", most: in
     return source.join(keys, (here[0] == F.col("_p0")) & (here[1] == F.col("_p1")) & (here[2] == F.col("_p2")), how).drop("_p0", "_p1", "_p2")
 
 
+#: Keys at most that are so frequent that their rows aren't shuffled, and how many rows a frequent one has at least.
+HOT, HOT_ROWS = 10_000, 32
+
+
+def spread(rows: DataFrame, answer: DataFrame, n: int, on: str = "key") -> DataFrame:
+    """``rows`` with the ``answer`` (key, copies, more) to their column ``on``, null where there is none.  The few keys that many
+    of the ``n`` rows share are broadcast, so that no task gets all rows of one."""
+    answer = answer.withColumnRenamed("key", "same")
+    hot = F.broadcast(answer.filter(F.col("copies") > max(HOT_ROWS, n // HOT)).drop("copies"))
+    same = F.col(on) == F.col("same")
+    rest = rows.join(hot.select("same"), same, "left_anti").join(answer.drop("copies"), same, "left")
+    return rest.unionByName(rows.join(hot, same)).drop("same")
+
+
 def missing(source: DataFrame, places: DataFrame) -> DataFrame:
     """The rows of a located table that aren't at ``places`` (file, at)."""
     return at_places(source, places.select("file", "at"), "left_anti")

@@ -10,7 +10,7 @@ bytes of every hit are compared with it; a group whose bytes differ is split by
 
 Only hits are read again, and the shuffle gets each text of a group once a task.  The fold is a combinable aggregate, so a
 digest that a third of all rows share is one row a task in its shuffle, too; the rows of such a digest get their answer from
-a broadcast of at most ``HOT`` digests.  Locators of hits are broadcast up to ``common.PLACES`` rows and shuffled beyond.
+a broadcast of at most ``common.HOT`` digests.  Locators of hits are broadcast up to ``common.PLACES`` rows and shuffled beyond.
 
 Defined results: a null text counts as empty; repeated rows are members like any other, and one of them is kept; of rows
 with equal least ids the one with the least locator stays; a null id is kept only if its group has no other id; an empty
@@ -24,7 +24,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import FILE, PLACE, at_places, located, missing, q, shared_dir, written
+from .common import FILE, PLACE, at_places, located, missing, q, shared_dir, spread, written
 
 #: State on disk; its small files neither reserve room ahead nor are uploaded whole with each batch.
 STATE = {
@@ -33,8 +33,6 @@ STATE = {
     "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
 }
 ARRIVALS = "digest string, id long, file string, at long"
-#: Digests at most that are so frequent that their rows aren't shuffled.
-HOT = 10_000
 
 
 def normalised(text: Column) -> Column:
@@ -84,15 +82,6 @@ def read_groups(spark: SparkSession, path: str) -> DataFrame:
     return changed.groupBy("digest").agg(F.max("size").alias("size"), F.min("first").alias("first"))
 
 
-def _with_groups(arrivals: DataFrame, groups: DataFrame, rows: int) -> DataFrame:
-    """Arrivals with their groups; rows of the most frequent digests meet a broadcast, the rest a shuffle."""
-    groups = groups.withColumnRenamed("digest", "same")
-    hot = F.broadcast(groups.filter(F.col("size") > max(32, rows // HOT)))
-    same = F.col("digest") == F.col("same")
-    rest = arrivals.join(hot, same, "left_anti").join(groups, same)
-    return rest.unionByName(arrivals.join(hot, same)).drop("same")
-
-
 def _apart(source: DataFrame, text_col: str, found: DataFrame) -> DataFrame:
     """(file, at, own_first, own_size) of rows whose group falls apart by its bytes; none if digests hold what they promise.
 
@@ -136,7 +125,8 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     if not rows:
         return arrivals.select("id", "digest", F.col("id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"), "file", "at")
     fold_stream(spark, f"{base}/arrivals", f"{base}/state", f"{base}/groups")
-    found = written(_with_groups(arrivals, read_groups(spark, f"{base}/groups"), rows), "found")
+    groups = read_groups(spark, f"{base}/groups").select(F.col("digest").alias("key"), F.col("size").alias("copies"), "size", "first")
+    found = written(spread(arrivals, groups, rows, on="digest"), "found")
     apart = _apart(source, text_col, found.filter("size > 1"))
     if not apart.isEmpty():
         found = found.join(apart, ["file", "at"], "left")

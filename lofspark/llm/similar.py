@@ -26,14 +26,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import FILE, PLACE, PLACES, SPACED, Words, at_places, lists, located, map_texts, missing, mix, multipliers, q, written
+from .common import FILE, PLACE, PLACES, SPACED, Words, at_places, lists, located, map_texts, missing, mix, multipliers, q, spread, written
 from .components import connected_components
 
 BANDS, ROWS = 24, 4
 #: Members of a bucket up to which all its pairs are compared at once; eight times as many are a block of a large one.
 SMALL = 32
-#: Keys at most that are so frequent that their rows aren't shuffled.
-HOT = 10_000
 
 
 def shingles_of(arr: pa.Array, shingle: int, seed: int = 42) -> tuple[np.ndarray, np.ndarray]:
@@ -206,16 +204,6 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return spread(found, answer, found.count()).select("id", F.when(F.col("least").isNull(), F.col("id")).otherwise(F.col("least.id")).alias("root"), (F.col("least").isNull() | ((F.col("least.file") == F.col("file")) & (F.col("least.at") == F.col("at")))).alias("kept"), "file", "at")
 
 
-def spread(rows: DataFrame, answer: DataFrame, n: int, on: str = "key") -> DataFrame:
-    """``rows`` with the ``answer`` (key, copies, more) to their column ``on``, null where there is none.  The few keys that many
-    of the ``n`` rows share are broadcast, so that no task gets all rows of one."""
-    answer = answer.withColumnRenamed("key", "same")
-    hot = F.broadcast(answer.filter(F.col("copies") > max(SMALL, n // HOT)).drop("copies"))
-    same = F.col(on) == F.col("same")
-    rest = rows.join(hot.select("same"), same, "left_anti").join(answer.drop("copies"), same, "left")
-    return rest.unionByName(rows.join(hot, same)).drop("same")
-
-
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8, shingle: int = 5) -> DataFrame:
     """The rows of ``docs`` that stay, one of each group, with all their columns."""
     source = located(docs)
