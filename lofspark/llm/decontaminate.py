@@ -6,8 +6,10 @@ span of ``window`` words shares a fingerprint.  Fingerprints are joined, and eac
 around it, which are compared word by word.  Items shorter than a window are looked up as one n-gram of their own
 length.
 
-The benchmark is a stated query set: it is read in blocks of at most ``block_bytes`` of text, each broadcast, and the
-documents pass each block in one narrow stage without a shuffle.  Hot keys do not matter: a row needs only itself.
+The benchmark is a stated query set: it is read in blocks of at most ``block_bytes`` of text.  Each is indexed once, as
+arrays of some five bytes a byte of text, and broadcast.  The documents meet ``BLOCKS`` blocks in one narrow pass without a
+shuffle; a larger benchmark takes a pass for each so many, with the passes' results written in between.  Hot keys do
+not matter: a row needs only itself.
 
 Defined results: a null or empty text has no words and no hits; a null or empty item matches nothing; repeated rows
 are each answered; items with equal texts are all reported; a null ``item_id`` is reported as ``null``; empty tables
@@ -17,6 +19,7 @@ give empty results or no hits; an input column named like a result column is rep
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM, Words, grams, lists, map_texts, merged, q, winnow
+from .common import ALNUM, Words, grams, lists, map_texts, merged, q, winnow, written
 
 FIELDS = T.StructType(
     [
@@ -36,51 +39,60 @@ FIELDS = T.StructType(
 )
 
 
+#: Blocks that one pass holds at a time.
+BLOCKS = 16
+
+
 class BenchmarkBlock:
-    """Fingerprints and windows of some items, sorted for lookup."""
+    """Fingerprints and windows of some items, sorted for lookup: word places and sorted hashes, no object a window."""
 
     def __init__(self, ids: Sequence[str], texts: Sequence[str], window: int, k: int):
-        self.window, self.k = window, k
+        self.window, self.k, self.ids = window, k, list(ids)
         words = Words(pa.array(texts, pa.string()), ALNUM, lower=True)
         h, left = words.hashes(), words.left()
         g = grams(h, k, k)
         self.prints = np.unique(g[winnow(g, left, k, window)])
-        self.by_length: dict[int, tuple[np.ndarray, list[dict[bytes, list[int]]]]] = {}
-        self.ids = list(ids)
-        lengths = {window} | {int(c) for c in words.count if 0 < c < window}
-        for n in sorted(lengths):
+        #: for each length of window the sorted distinct hashes, where the places of each begin, and the places
+        self.by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
+        for n in sorted({window} | {int(c) for c in np.unique(words.count) if 0 < c < window}):
             owners = words.count >= window if n == window else words.count == n
             at = np.flatnonzero(owners[words.doc] & (left >= n)) if len(words) else np.zeros(0, np.int64)
-            keys, inverse = np.unique(grams(h, n, n)[at], return_inverse=True)
-            found: list[dict[bytes, list[int]]] = [{} for _ in keys]
-            for i, j in zip(at.tolist(), inverse.tolist(), strict=True):
-                owner = found[j].setdefault(words.phrase(i, n), [])
-                if not owner or owner[-1] != words.doc[i]:
-                    owner.append(int(words.doc[i]))
-            if len(keys):
-                self.by_length[n] = (keys, found)
-
-    def hits(self, arr: pa.Array) -> tuple[Words, list[np.ndarray], list[np.ndarray], list[list[str]]]:
-        """Of each text: the merged ranges of hit words, and the items that own a window there."""
-        words = Words(arr, ALNUM, lower=True)
-        owners: list[set[int]] = [set() for _ in range(words.n_docs)]
-        starts: list[list[int]] = [[] for _ in range(words.n_docs)]
-        ends: list[list[int]] = [[] for _ in range(words.n_docs)]
-        if len(words) and self.by_length:
-            h, left = words.hashes(), words.left()
-            for n, (keys, found) in self.by_length.items():
-                near = np.flatnonzero(left >= n)
-                if n == self.window:
-                    near = self._around(h, left)
-                for i, j in self._lookup(grams(h, n, n), near, keys):
-                    owner = found[j].get(words.phrase(i, n))
-                    if owner:
-                        d = int(words.doc[i])
-                        owners[d].update(owner)
-                        starts[d].append(i - int(words.at[d]))
-                        ends[d].append(i - int(words.at[d]) + n)
-        ranges = [merged(*_sorted(s, e)) for s, e in zip(starts, ends, strict=True)]
-        return words, [r[0] for r in ranges], [r[1] for r in ranges], [sorted({self.ids[o] for o in x}) for x in owners]
+            if len(at):
+                key = grams(h, n, n)[at]
+                order = np.argsort(key, kind="stable")
+                keys, first = np.unique(key[order], return_index=True)
+                self.by_length[n] = (keys, np.append(first, len(at)).astype(np.uint32), at[order].astype(np.uint32))
+        self.data, self.at = words.data, words.at
+        self.start, self.end = words.start.astype(np.uint32), words.end.astype(np.uint32)
+        self.met: dict[tuple[int, int], dict[bytes, list[int]]] = {}
+
+    def phrase(self, i: int, n: int) -> bytes:
+        return b" ".join(self.data[self.start[j] : self.end[j]].tobytes() for j in range(i, i + n))
+
+    def owners(self, n: int, j: int) -> dict[bytes, list[int]]:
+        """Of the j-th hash of windows of n words: the items that have it, by the window's words.  Kept once it is asked for."""
+        if (n, j) not in self.met:
+            _, first, at = self.by_length[n]
+            found: dict[bytes, list[int]] = {}
+            for i in at[first[j] : first[j + 1]].tolist():
+                owner = found.setdefault(self.phrase(i, n), [])
+                item = int(np.searchsorted(self.at, i, side="right")) - 1
+                if not owner or owner[-1] != item:
+                    owner.append(item)
+            self.met[n, j] = found
+        return self.met[n, j]
+
+    def hits(self, words: Words, h: np.ndarray, left: np.ndarray) -> Iterator[tuple[int, int, list[int]]]:
+        """(place, length, items) of every window of the words that some item has."""
+        for n, (keys, _, _) in self.by_length.items():
+            near = np.flatnonzero(left >= n) if n != self.window else self._around(h, left)
+            g = grams(h, n, n)[near]
+            place = np.minimum(np.searchsorted(keys, g), len(keys) - 1)
+            same = keys[place] == g
+            for i, j in zip(near[same].tolist(), place[same].tolist(), strict=True):
+                owner = self.owners(n, j).get(words.phrase(i, n))
+                if owner:
+                    yield i, n, owner
 
     def _around(self, h: np.ndarray, left: np.ndarray) -> np.ndarray:
         """Windows that hold a fingerprint which the benchmark has too."""
@@ -91,11 +103,23 @@ class BenchmarkBlock:
         around = np.unique(around[around >= 0])
         return around[left[around] >= self.window]
 
-    @staticmethod
-    def _lookup(g: np.ndarray, at: np.ndarray, keys: np.ndarray) -> Iterator[tuple[int, int]]:
-        place = np.minimum(np.searchsorted(keys, g[at]), len(keys) - 1)
-        same = keys[place] == g[at]
-        return zip(at[same].tolist(), place[same].tolist(), strict=True)
+
+def hits_of(arr: pa.Array, blocks: Sequence[BenchmarkBlock]) -> tuple[Words, list[np.ndarray], list[np.ndarray], list[list[str]]]:
+    """Of each text: the merged ranges of hit words, and the items that own a window there."""
+    words = Words(arr, ALNUM, lower=True)
+    owners: list[set[str]] = [set() for _ in range(words.n_docs)]
+    starts: list[list[int]] = [[] for _ in range(words.n_docs)]
+    ends: list[list[int]] = [[] for _ in range(words.n_docs)]
+    if len(words):
+        h, left = words.hashes(), words.left()
+        for block in blocks:
+            for i, n, owner in block.hits(words, h, left):
+                d = int(words.doc[i])
+                owners[d].update(block.ids[o] for o in owner)
+                starts[d].append(i - int(words.at[d]))
+                ends[d].append(i - int(words.at[d]) + n)
+    ranges = [merged(*_sorted(s, e)) for s, e in zip(starts, ends, strict=True)]
+    return words, [r[0] for r in ranges], [r[1] for r in ranges], [sorted(x) for x in owners]
 
 
 def _sorted(start: list[int], end: list[int]) -> tuple[np.ndarray, np.ndarray]:
@@ -118,6 +142,11 @@ def _blocks(benchmark: DataFrame, item_id: str, text_col: str, block_bytes: int)
     yield ids, texts
 
 
+def _groups(blocks: Iterator[tuple[list[str], list[str]]], size: int) -> Iterator[list[tuple[list[str], list[str]]]]:
+    while some := list(islice(blocks, size)):
+        yield some
+
+
 def decontaminate(
     docs: DataFrame,
     benchmark: DataFrame,
@@ -127,21 +156,27 @@ def decontaminate(
     item_text: str = "text",
     window: int = 10,
     k: int = 5,
-    block_bytes: int = 16 << 20,
+    block_bytes: int = 4 << 20,
+    blocks: int = BLOCKS,
 ) -> DataFrame:
     """The ``carry`` columns of every document with ``n_words``, the hit word ranges ``hit_start``/``hit_end`` (half
     open, ascending) and ``items`` (ids of items with an occurring window, sorted as strings)."""
     sc = docs.sparkSession.sparkContext
-    parts = 0
+    passes = 0
     out = docs
-    for number, (ids, texts) in enumerate(_blocks(benchmark, item_id, item_text, block_bytes)):
-        block = sc.broadcast((ids, texts))
+    held: list = []
+    for number, some in enumerate(_groups(_blocks(benchmark, item_id, item_text, block_bytes), blocks)):
+        if number:  # one group of blocks is held at a time
+            out = written(out, "pass")
+            for block in held:
+                block.unpersist()
+        held = [sc.broadcast(BenchmarkBlock(ids, texts, window, k)) for ids, texts in some]
 
-        def make_kernel(block=block):
-            index = BenchmarkBlock(*block.value, window, k)
+        def make_kernel(held=held):
+            index = [block.value for block in held]
 
             def kernel(arr: pa.Array) -> list[pa.Array]:
-                words, start, end, items = index.hits(arr)
+                words, start, end, items = hits_of(arr, index)
                 n = np.array([len(s) for s in start], dtype=np.int64)
                 flat = [np.concatenate([np.zeros(0, np.int64), *x]) for x in (start, end)]
                 return [
@@ -157,14 +192,14 @@ def decontaminate(
         out = map_texts(out, "_text" if number else text_col, keep, make_kernel, fields)
         if number == 0:
             out = out.select(F.col(q(text_col)).alias("_text"), *[F.col(q(c)).alias(f"_in{i}") for i, c in enumerate(x for x in carry if x not in FIELDS.fieldNames())], *FIELDS.fieldNames())
-        parts += 1
+        passes += 1
     names = [x for x in carry if x not in FIELDS.fieldNames()]
-    out = out.select(*[F.col(f"_in{i}").alias(c) for i, c in enumerate(names)], *_joined(parts))
+    out = out.select(*[F.col(f"_in{i}").alias(c) for i, c in enumerate(names)], *_joined(passes))
     return out
 
 
 def _joined(blocks: int) -> list[Column]:
-    """The blocks' answers as one: ranges merged again, items united."""
+    """The passes' answers as one: ranges merged again, items united."""
     if blocks == 1:
         return [F.col(f) for f in FIELDS.fieldNames()]
     name = lambda i, f: F.col(f if i == 0 else f"_b{i}_{f}")
