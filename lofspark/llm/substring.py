@@ -3,14 +3,17 @@
 Words are runs between ASCII white space.  A window is ``window`` consecutive words of one text.  Every word under a
 window whose words also start anywhere else is removed.
 
-1. Texts are dealt, compressed, into chunks of bounded bytes by a hash of the row, so hot groups spread out.
+1. Texts are dealt, compressed, into chunks of bounded bytes by a hash of the row's place in its file, so hot groups and equal
+   rows spread out.  (Rows that don't come from files are dealt by a hash of their content: there rows that are equal in all
+   carried columns share a chunk.)
 2. Two confirming rounds find what recurs.  Round one counts anchors (the least 8-gram hash of each window), round
    two counts the hashes of those windows whose anchor recurs.  Each chunk sends every key once, in blobs by
    key range, marked if the chunk holds it twice; the range's owner answers each chunk with the keys that recur
    anywhere.  A key that a third of all rows share is one entry a chunk.
 3. Each chunk compiles the recurring passages it was told of, tiled into windows and coded as one character a word,
    into its own Aho-Corasick automaton: a shard whose size is bounded by its chunk.  It streams all its texts through it
-   and so locates every occurrence.
+   and so locates every occurrence; a place that the automaton reports counts if its window's 64-bit hash is one of the
+   confirmed.
 
 The work and the data moved are linear in the text.  Windows are told apart by 64-bit hashes of both anchor and window
 in rounds one and two.
@@ -32,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACED, Words, grams, lists, plain, q, rolling, slices, sliding, text_bytes, winnow
+from .common import SPACED, Words, grams, lists, plain, q, rolling, row_key, slices, sliding, text_bytes, winnow
 
 ANCHOR = 8
 CHUNK_BYTES = 8 << 20
@@ -52,7 +55,7 @@ FIELDS = T.StructType(
 def _packed(docs: DataFrame, text_col: str, carry: Sequence[str], chunks: int) -> DataFrame:
     """(chunk, kind = 1, carried columns, compressed text)."""
     text = F.coalesce(F.col(q(text_col)).cast("string"), F.lit(""))
-    src = docs.select(F.pmod(F.xxhash64(text, *[F.col(q(c)) for c in carry if _hashable(docs.schema[c].dataType)]), F.lit(chunks)).cast("int").alias("chunk"), text.alias("text"), *[F.col(q(c)).alias(f"_c{i}") for i, c in enumerate(carry)])
+    src = docs.select(F.pmod(row_key(docs, text, *[F.col(q(c)) for c in carry if _hashable(docs.schema[c].dataType)]), F.lit(chunks)).cast("int").alias("chunk"), text.alias("text"), *[F.col(q(c)).alias(f"_c{i}") for i, c in enumerate(carry)])
     out = T.StructType([T.StructField("chunk", T.IntegerType()), *[f for f in src.schema if f.name.startswith("_c")], T.StructField("payload", T.BinaryType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -75,7 +78,7 @@ def _at_chunks(packed: DataFrame, answers: DataFrame | None, chunks: int) -> Dat
     rows = packed
     if answers is not None:
         rows = packed.unionByName(answers.withColumn("kind", F.lit(0)), allowMissingColumns=True)
-    return rows.repartition(chunks, "chunk").sortWithinPartitions("chunk", "kind")
+    return rows.repartitionById(chunks, F.col("chunk")).sortWithinPartitions("chunk", "kind")
 
 
 class Keys:
@@ -174,15 +177,15 @@ def _ask(rows: DataFrame, what: Callable[[Chunk, int], Iterator[np.ndarray]], wi
         for chunk in _by_chunk(batches):
             keys, count = np.unique(np.concatenate([np.zeros(0, np.uint64), *what(chunk, window)]), return_counts=True)
             bucket = ((keys >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)
-            at = np.searchsorted(bucket, np.arange(buckets + 1, dtype=np.uint64))
-            full = np.flatnonzero(at[1:] > at[:-1])
+            first = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])[: len(bucket)])
+            blobs = list(zip(first.tolist(), np.append(first[1:], len(keys)).tolist(), strict=True)) if len(keys) else []
             twice = (count > 1).astype(np.uint8)
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array(full.astype(np.int32), pa.int32()),
-                    pa.array(np.full(len(full), chunk.number), pa.int32()),
-                    pa.array([keys[at[b] : at[b + 1]].tobytes() for b in full], pa.binary()),
-                    pa.array([twice[at[b] : at[b + 1]].tobytes() for b in full], pa.binary()),
+                    pa.array(bucket[first].astype(np.int32), pa.int32()),
+                    pa.array(np.full(len(blobs), chunk.number), pa.int32()),
+                    pa.array([keys[a:b].tobytes() for a, b in blobs], pa.binary()),
+                    pa.array([twice[a:b].tobytes() for a, b in blobs], pa.binary()),
                 ],
                 names=["bucket", "chunk", "keys", "twice"],
             )
@@ -218,7 +221,7 @@ def _answer(asked: DataFrame, buckets: int) -> DataFrame:
         if keys:
             yield settle(chunks, keys, twice)
 
-    return asked.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "chunk int, payload binary")
+    return asked.repartitionById(buckets, F.col("bucket")).sortWithinPartitions("bucket").mapInArrow(run, "chunk int, payload binary")
 
 
 def _coded(h: np.ndarray) -> str:
@@ -232,7 +235,7 @@ def _located(chunk: Chunk, window: int) -> Iterator[tuple[list[tuple], Words, np
     The recurring passages of the whole chunk, each tiled into windows that recur, are compiled first.
     """
     keys, shard = chunk.told(), ahocorasick.Automaton()
-    parts: list[tuple[list[tuple], Words, np.ndarray, str]] = []
+    parts: list[tuple[list[tuple], Words, np.ndarray, str]] = []  # rows, words, which windows are confirmed, coded words
     for texts, rows in chunk.texts():
         words = Words(texts, SPACED)
         if not len(keys):  # nothing recurs here
@@ -240,8 +243,9 @@ def _located(chunk: Chunk, window: int) -> Iterator[tuple[list[tuple], Words, np
             continue
         h, left = words.hashes(), words.left()
         code = _coded(h)
-        parts.append((rows, words, left, code))
-        hit = np.flatnonzero((left >= window) & keys.holds(rolling(h, window, 7)))
+        sure = (left >= window) & keys.holds(rolling(h, window, 7))
+        parts.append((rows, words, sure, code))
+        hit = np.flatnonzero(sure)
         if len(hit):
             new = np.concatenate([[True], hit[1:] != hit[:-1] + 1])
             run = np.cumsum(new) - 1
@@ -251,12 +255,12 @@ def _located(chunk: Chunk, window: int) -> Iterator[tuple[list[tuple], Words, np
                 shard.add_word(code[s : s + window], True)
     if len(shard):
         shard.make_automaton()
-    for rows, words, left, code in parts:
+    for rows, words, sure, code in parts:
         gone = np.zeros(len(words), dtype=bool)
         if len(shard) and len(words) >= window:
             ends = np.fromiter((e for e, _ in shard.iter(code)), dtype=np.int64)
             start = ends - (window - 1)
-            start = start[left[start] >= window]
+            start = start[sure[start]]
             if len(start):
                 edge = np.zeros(len(words) + 1, dtype=np.int64)
                 np.add.at(edge, start, 1)
