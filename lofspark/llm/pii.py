@@ -1,11 +1,12 @@
 """Personal data by anchor expansion.
 
 One Aho-Corasick automaton finds anchors in a text: at-signs, plus signs, digits, URL schemes and identifier cues such as
-``iban`` or ``password``.  At each anchor a deterministic local parser expands to the exact boundary and validates it.
-Each kind's spans are the leftmost ones that do not overlap; a parser never reads left of its kind's last span.
+``account`` or ``password``, these in any case.  At each anchor a deterministic local parser expands to the exact boundary and
+validates it.  Each kind's spans are the leftmost ones that do not overlap; a parser never reads left of its kind's last span.
 
-Kinds, in order: email, ip, card, phone (the base kinds), then url, iban, account, ssn and secret, which need a scheme
-or a cue.  Spans are code points, end exclusive.
+Kinds, in order: email, ip, card, phone (the base kinds), then url, which needs a scheme, iban, which is found by its
+country and check digits and has its country's length, and account, ssn and secret, which need a cue.  Spans are code
+points, end exclusive.
 
 A row needs only itself, so skew does not matter.  Defined results: a null or empty text has no spans; repeated rows are
 each answered; an empty table gives an empty result; a ``carry`` column named like a result column is replaced by it.
@@ -36,14 +37,23 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _URL = re.compile(r"[^\x00-\x20<>\"'`{}|\\^]+")
 _GAP = re.compile(r"(?i:[\x20]*(?:number|no\.?|nr\.?)?[\x20]*[:=#]?[\x20]*)")
-_IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}")
+_IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9])+")
 _ACCOUNT = re.compile(r"[0-9](?:[\x20-]?[0-9]){5,16}(?![0-9])")
 _SSN = re.compile(r"([0-9]{3})-([0-9]{2})-([0-9]{4})(?![0-9-])")
 _SECRET = re.compile(r"[\x20]*[:=][\x20]*[\"']?([A-Za-z0-9_./+=-]{8,})")
 
-#: Cues, in lower case; they are found in lower, upper and title case.
+#: Countries and lengths of IBANs in the public registry.
+IBAN_LENGTHS = {
+    c[:2]: int(c[2:])
+    for c in (
+        "AD24 AE23 AL28 AT20 AZ28 BA20 BE16 BG22 BH22 BR29 BY28 CH21 CR22 CY28 CZ24 DE22 DK18 DO28 EE20 EG29 ES24 FI18 FO18 FR27 GB22 GE22 GI23 "
+        "GL18 GR27 GT28 HR21 HU28 IE22 IL23 IQ23 IS26 IT27 JO30 KW30 KZ20 LB28 LC32 LI21 LT20 LU20 LV21 LY25 MC27 MD24 ME22 MK19 MR27 MT31 MU30 "
+        "NL18 NO15 PK24 PL28 PS29 PT25 QA29 RO24 RS22 SA24 SC31 SE24 SI19 SK24 SM27 ST25 SV28 TL23 TN24 TR26 UA29 VA22 VG24 XK20"
+    ).split()
+}
+
+#: Cues, in lower case.
 CUES = {
-    "iban": ("iban",),
     "account": ("account", "acct", "konto", "cuenta", "compte"),
     "ssn": ("ssn", "social security"),
     "secret": ("password", "passwd", "token", "secret", "api_key", "api-key", "apikey"),
@@ -59,6 +69,25 @@ def luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+#: A-Z in lower case and nothing else, so that places stay.
+_LOWER = str.maketrans({c: chr(c + 32) for c in range(65, 91)})
+
+
+def iban_end(text: str, at: int) -> int | None:
+    """Where the IBAN at ``at`` ends, single spaces between its characters allowed; None if there is none."""
+    length, m = IBAN_LENGTHS.get(text[at : at + 2]), _IBAN.match(text, at)
+    if length is None or m is None or (at and text[at - 1].isalnum()):
+        return None
+    end, plain = at, []
+    while end < m.end() and len(plain) < length:
+        if text[end] != " ":
+            plain.append(text[end])
+        end += 1
+    if len(plain) < length or text[end : end + 1].isalnum():
+        return None
+    return end if int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 == 1 else None
+
+
 def _automaton() -> ahocorasick.Automaton:
     anchors = ahocorasick.Automaton()
     for c in "0123456789":
@@ -66,12 +95,10 @@ def _automaton() -> ahocorasick.Automaton:
     anchors.add_word("@", ("at", 1))
     anchors.add_word("+", ("plus", 1))
     for scheme in SCHEMES:
-        for form in {scheme, scheme.upper()}:
-            anchors.add_word(form, ("url", len(form)))
+        anchors.add_word(scheme, ("url", len(scheme)))
     for kind, cues in CUES.items():
         for cue in cues:
-            for form in {cue, cue.upper(), cue.capitalize()}:
-                anchors.add_word(form, (kind, len(form)))
+            anchors.add_word(cue, (kind, len(cue)))
     anchors.make_automaton()
     return anchors
 
@@ -84,7 +111,7 @@ class Scanner:
         """(kind number, start, end), by kind and start."""
         found: list[tuple[int, int, int]] = []
         last = [0] * len(KINDS)  # where each kind's search goes on
-        for end, (anchor, size) in self.anchors.iter(text):
+        for end, (anchor, size) in self.anchors.iter(text.lower() if text.isascii() else text.translate(_LOWER)):
             p = end - size + 1
             if anchor == "digit":
                 if p >= last[1] and not (p > last[1] and text[p - 1] in _DIGITS) and (m := _IP.match(text, p)):
@@ -96,6 +123,9 @@ class Scanner:
                     digits = m.group().replace(" ", "").replace("-", "")
                     if 13 <= len(digits) <= 19 and luhn(digits):
                         found.append((2, p, m.end()))
+                if p - 2 >= last[5] and text[p - 2 : p] in IBAN_LENGTHS and (stop := iban_end(text, p - 2)):
+                    last[5] = stop
+                    found.append((5, p - 2, stop))
             elif anchor == "at":
                 lo = p
                 while lo > last[0] and text[lo - 1] in _LOCAL:
@@ -130,13 +160,9 @@ class Scanner:
         at = _GAP.match(text, at).end()
         if at < last[number]:
             return
-        m = {"iban": _IBAN, "account": _ACCOUNT, "ssn": _SSN}[kind].match(text, at)
+        m = {"account": _ACCOUNT, "ssn": _SSN}[kind].match(text, at)
         if not m:
             return
-        if kind == "iban":
-            plain = m.group().replace(" ", "")
-            if int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 != 1:
-                return
         if kind == "ssn" and (m[1] in ("000", "666") or m[1][0] == "9" or m[2] == "00" or m[3] == "0000"):
             return
         last[number] = m.end()
