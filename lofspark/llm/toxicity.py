@@ -3,10 +3,12 @@
 Texts are folded first: compatibility forms and case, then letters that look alike across alphabets, then digits and
 signs that stand for letters inside a word.  A lexicon of words and word stems with weights, and of exception phrases, is
 learnt from labelled documents; an Aho-Corasick automaton finds its entries at word beginnings.  What lies inside an
-exception phrase doesn't count.  The weights found, in all and in proportion to the text's length, give the score through
-a logistic curve that is fitted on the same labelled documents.
+exception phrase doesn't count.  The weights found, in proportion to the text's length, give the score through a logistic
+curve that is fitted on the same labelled documents.
 
-The lexicon is fitted on at most ``train_rows`` labelled rows, taken by a hash of their id; scoring covers every text.
+The lexicon is fitted on at most about ``train_rows`` labelled rows, taken by a hash of their id, of which one stands for each group
+of near copies, so that copies of a few documents make no entry; all its terms and phrases that have the support count.
+Scoring covers every text.
 
 Defined results: null and empty texts score like a text without any entry; repeated rows are each answered; labels that
 are null or without a document are ignored; without labelled rows of both kinds every score is the base rate
@@ -18,9 +20,11 @@ from __future__ import annotations
 import math
 import re
 import unicodedata
+from bisect import bisect_right
 from collections import defaultdict
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field
+from itertools import accumulate
 
 import ahocorasick
 import numpy as np
@@ -29,12 +33,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_texts, plain, q
+from .common import map_texts, plain, q, written
+from .similar import drop_near_copies
 
 TRAIN_ROWS = 20_000
 SUPPORT = 5
 PRECISION = 0.85
 STEM = (4, 12)
+LEAST_WORDS = 10
 
 #: Letters of other alphabets by the Latin letter they look like.
 LOOKALIKES = {
@@ -74,7 +80,7 @@ class Lexicon:
 
     entries: dict[str, float] = field(default_factory=dict)
     exceptions: list[str] = field(default_factory=list)
-    curve: tuple[float, float, float] = (0.0, 0.0, 0.0)
+    curve: tuple[float, float] = (0.0, 0.0)
 
     def automaton(self) -> ahocorasick.Automaton | None:
         found = ahocorasick.Automaton()
@@ -87,11 +93,11 @@ class Lexicon:
         found.make_automaton()
         return found
 
-    def measures(self, text: str, automaton: ahocorasick.Automaton | None) -> tuple[float, float]:
-        """The weight found, and the same for each hundred words, both damped."""
+    def measure(self, text: str, automaton: ahocorasick.Automaton | None) -> float:
+        """The weight found in each hundred words, damped; shorter texts count as ``LEAST_WORDS`` words."""
         folded = fold(text)
         if automaton is None:
-            return 0.0, 0.0
+            return 0.0
         hits: dict[int, float] = {}
         spared: list[tuple[int, int]] = []
         for end, (size, whole, weight) in automaton.iter(folded):
@@ -100,9 +106,13 @@ class Lexicon:
                 hits[start] = max(hits.get(start, 0.0), weight)
             else:
                 spared.append((start, start + size))
-        total = sum(w for at, w in hits.items() if not any(a <= at < b for a, b in spared))
-        words = max(1, folded.count(" ") - 1)
-        return math.log1p(total), math.log1p(100 * total / words)
+        if spared:
+            spared.sort()
+            starts = [a for a, _ in spared]
+            reach = list(accumulate((b for _, b in spared), max))
+            hits = {at: w for at, w in hits.items() if not (i := bisect_right(starts, at)) or at >= reach[i - 1]}
+        words = max(LEAST_WORDS, folded.count(" ") - 1)
+        return math.log1p(100 * sum(hits.values()) / words)
 
 
 def word_counts(train: DataFrame) -> DataFrame:
@@ -158,28 +168,29 @@ def _exceptions(train: DataFrame, lexicon: dict[str, float]) -> list[str]:
             for t, y in zip(plain(batch.column(0)).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 folded, pairs = fold(t), set()
                 for end, (_, whole, _) in found.iter(folded):
-                    start = end - whole + 1
-                    pairs.add(" ".join(folded[start + 1 : start + 200].split(" ", 2)[:2]))
+                    first = folded.index(" ", end - whole + 2)
+                    second = folded.find(" ", first + 1)
+                    pairs.add(folded[end - whole + 2 : second if second >= 0 else first])
                 rows += [(f" {p} ", y) for p in pairs]
             yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.int64())], names=["pair", "y"])
 
     pairs = train.select("t", "y").mapInArrow(run, "pair string, y long").groupBy("pair").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"))
-    rows = pairs.filter((F.col("clean") >= SUPPORT) & (F.col("clean") >= PRECISION * (F.col("clean") + F.col("toxic")))).orderBy(F.desc("clean"), "pair").limit(1000).collect()
-    return [r["pair"] for r in rows]
+    rows = pairs.filter((F.col("clean") >= SUPPORT) & (F.col("clean") >= PRECISION * (F.col("clean") + F.col("toxic")))).select("pair").collect()
+    return sorted(r["pair"] for r in rows)
 
 
-def _fit(x: np.ndarray, y: np.ndarray, n: np.ndarray) -> tuple[float, float, float]:
+def _fit(x: np.ndarray, y: np.ndarray, n: np.ndarray) -> tuple[float, float]:
     """Logistic regression of rows that stand n times each, with a small penalty, by Newton steps."""
     x = np.column_stack([np.ones(len(x)), x])
-    w = np.zeros(3)
-    ridge = np.diag([1e-6, 1e-2, 1e-2])
+    w = np.zeros(2)
+    ridge = np.diag([1e-6, 1e-2])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
         step = np.linalg.solve((x * (n * p * (1 - p))[:, None]).T @ x + ridge, x.T @ (n * (y - p)) - ridge @ w)
         w = w + np.clip(step, -4, 4)
         if np.abs(step).max() < 1e-8:
             break
-    return float(w[0]), float(w[1]), float(w[2])
+    return float(w[0]), float(w[1])
 
 
 def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_id: str = "doc_id", label: str = "toxic", train_rows: int = TRAIN_ROWS) -> Lexicon:
@@ -189,31 +200,31 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     if n > train_rows:
         known = known.filter(F.pmod(F.xxhash64("_id"), F.lit(1 << 30)) < F.lit(int(train_rows / n * (1 << 30))))
     texts = docs.select(F.col(q(id_col)).cast("long").alias("_doc"), F.coalesce(F.col(q(text_col)).cast("string"), F.lit("")).alias("t"))
-    # at most train_rows pairs of two numbers: a bounded broadcast
-    train = texts.join(F.broadcast(known), F.col("_doc") == F.col("_id")).select("t", "y")
+    # at most train_rows pairs of two numbers: a bounded broadcast; the rows found are written once, and copies are left out
+    train = written(texts.join(F.broadcast(known), F.col("_doc") == F.col("_id")).select(F.col("_id").alias("doc_id"), F.col("t").alias("text"), "y"), "train")
+    train = written(drop_near_copies(train).select(F.col("text").alias("t"), "y"), "apart")
     sizes = {r["y"]: r["n"] for r in train.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
     toxic, clean = sizes.get(1, 0), sizes.get(0, 0)
     base = math.log((toxic + 0.5) / (clean + 0.5)) if toxic or clean else 0.0
     if not toxic or not clean:
-        return Lexicon(curve=(base, 0.0, 0.0))
+        return Lexicon(curve=(base, 0.0))
     words = word_counts(train)
     lo, hi = STEM
     forms = F.concat(F.transform(F.sequence(F.lit(lo), F.lit(hi)), lambda n: F.when(F.length("word") >= n, F.substring("word", F.lit(1), n))), F.array(F.when(F.length("word") >= 3, F.concat("word", F.lit(" ")))))
     terms = words.filter("toxic > 0 OR clean > 0").select(F.explode(F.array_compact(forms)).alias("term"), "toxic", "clean").groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    support = max(SUPPORT, toxic // 50)  # copies of a few documents make no entry
-    rows = terms.filter((F.col("toxic") >= support) & (F.col("toxic") >= PRECISION * (F.col("toxic") + F.col("clean")))).orderBy(F.desc("toxic"), "term").limit(20_000).collect()
+    rows = terms.filter((F.col("toxic") >= SUPPORT) & (F.col("toxic") >= PRECISION * (F.col("toxic") + F.col("clean")))).collect()
     entries = _choose({r["term"]: (r["toxic"], r["clean"]) for r in rows}, toxic, clean)
     out = Lexicon(entries, _exceptions(train, entries))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found = out.automaton()
         for batch in batches:
-            m = [out.measures(t, found) for t in plain(batch.column(0)).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*[pa.array([v[i] for v in m], pa.float64()) for i in range(2)], batch.column(1).cast(pa.int32())], names=["a", "b", "y"])
+            m = [out.measure(t, found) for t in plain(batch.column(0)).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(m, pa.float64()), batch.column(1).cast(pa.int32())], names=["a", "y"])
 
-    fitted = train.select("t", "y").mapInArrow(run, "a double, b double, y int").groupBy("a", "b", "y").agg(F.count(F.lit(1)).alias("n")).collect()
-    data = np.array(sorted((r["a"], r["b"], r["y"], r["n"]) for r in fitted), dtype=np.float64)
-    out.curve = _fit(data[:, :2], data[:, 2], data[:, 3])
+    fitted = train.select("t", "y").mapInArrow(run, "a double, y int").groupBy("a", "y").agg(F.count(F.lit(1)).alias("n")).collect()
+    data = np.array(sorted((r["a"], r["y"], r["n"]) for r in fitted), dtype=np.float64)
+    out.curve = _fit(data[:, 0], data[:, 1], data[:, 2])
     return out
 
 
@@ -225,11 +236,11 @@ def score(docs: DataFrame, lexicon: Lexicon, text_col: str = "text", carry: Sequ
 
     def make_kernel():
         found = lexicon.automaton()
-        c, a, b = lexicon.curve
+        c, a = lexicon.curve
 
         def kernel(arr: pa.Array) -> list[pa.Array]:
-            m = np.array([lexicon.measures(t, found) for t in arr.to_pylist()], dtype=np.float64).reshape(-1, 2)
-            return [pa.array(1 / (1 + np.exp(-np.clip(c + m @ np.array([a, b]), -30, 30))))]
+            m = np.array([lexicon.measure(t, found) for t in arr.to_pylist()], dtype=np.float64)
+            return [pa.array(1 / (1 + np.exp(-np.clip(c + a * m, -30, 30))))]
 
         return kernel
 
