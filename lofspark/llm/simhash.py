@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACED, Words, map_texts, mix, q, written
+from .common import SPACED, Words, map_texts, mix, q, spread, written
 from .components import connected_components
 
 BITS = 64
@@ -127,15 +127,22 @@ def partitions(counts: np.ndarray, n: int, m: int) -> list[list[int]]:
     return groups
 
 
+def meetings(width: int, t: int, apart: int) -> int:
+    """In how many buckets two values of ``width`` bits meet that differ in ``apart`` bits, if both are spread to distance ``t``."""
+    return sum(math.comb(apart, i) * math.comb(width - apart, j) for i in range(apart + 1) for j in range(width - apart + 1) if i + j <= t and apart - i + j <= t)
+
+
 def expected_pairs(counts: np.ndarray, n: int, group: Sequence[int], t: int) -> float:
-    """Pairs that differ in at most ``t`` bits of the group, taking its bits' differences as independent."""
+    """Candidate pairs that the probes emit, as often as they meet: values up to 2 t apart, taking the bits' differences as
+    independent."""
     p = np.diag(counts)[list(group)] / max(n, 1)
-    dist = np.zeros(t + 2)
+    most = min(2 * t, len(group))
+    dist = np.zeros(most + 2)
     dist[0] = 1.0
     for d in 2 * p * (1 - p):
         dist[1:] = dist[1:] * (1 - d) + dist[:-1] * d
         dist[0] *= 1 - d
-    return n * n / 2 * float(dist[: t + 1].sum())
+    return n * n / 2 * float(sum(dist[apart] * meetings(len(group), t, apart) for apart in range(most + 1)))
 
 
 def allocate(counts: np.ndarray, n: int, radius: int, most: int = 8) -> list[tuple[list[int], int]]:
@@ -177,10 +184,10 @@ def variants(width: int, t: int) -> list[int]:
 
 
 def probes(fps: DataFrame, plan: Sequence[tuple[list[int], int]]) -> DataFrame:
-    """(bucket, fp): a row for each fingerprint and each partition value within half the reach of a threshold.
+    """(bucket, fp): a row for each fingerprint and each value of a partition up to its threshold away.
 
-    Two values of one partition at distance t or less share a bucket if one side is spread to distance t; both sides
-    are spread alike here, and what meets only by chance is rejected on verification.
+    Two values at distance t or less would share a bucket if one side alone were spread.  Both sides are spread alike here, so
+    values up to 2 t apart meet, some in several buckets; the plan counts these meetings, and verification rejects them.
     """
     masks = [np.array(variants(len(g), t), dtype=np.uint64) for g, t in plan]
 
@@ -281,15 +288,15 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(id, fp, root) for every row; root is the least id that links reach, the row's own included."""
     ids = docs.select(F.col(q(id_col)).cast("long").alias("id"), F.col(q(text_col)).alias("text"))
     prints = written(simhash(ids, "text", ["id"], shingle), "prints")
-    nodes = written(prints.groupBy("fp").agg(F.min("id").alias("least")), "nodes")
+    nodes = written(prints.groupBy("fp").agg(F.min("id").alias("least"), F.count(F.lit(1)).alias("copies")), "nodes")
     links = hamming_links(nodes, radius)
     groups = connected_components(links)
     # components of fingerprints, then the least document id in each
     rooted = groups.join(nodes, groups["node"] == nodes["fp"]).select("node", "root", "least")
     least = rooted.groupBy("root").agg(F.min("least").alias("root_id"))
     named = written(rooted.join(least, "root").select(F.col("node").alias("fp"), "root_id"), "named")
-    answer = nodes.join(named, "fp", "left").select("fp", F.coalesce("root_id", "least").alias("root"))
-    return prints.join(answer, "fp", "left").select("id", "fp", "root")
+    answer = written(nodes.join(named, "fp", "left").select(F.col("fp").alias("key"), "copies", F.coalesce("root_id", "least").alias("root")), "answer")
+    return spread(prints, answer, prints.count(), on="fp").select("id", "fp", "root")
 
 
 def hex16(fp: str = "fp"):
