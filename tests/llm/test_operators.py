@@ -67,16 +67,32 @@ def contaminated(docs, items, window=10):
     return out
 
 
-@pytest.mark.parametrize("block", [16 << 20, 60])
-def test_decontamination(spark, block):
+@pytest.mark.parametrize(("block", "blocks"), [(16 << 20, 4), (60, 4), (60, 30)])
+def test_decontamination(spark, block, blocks):
     r = random.Random(2)
     items = [(i, words(100 + i, r.choice([0, 1, 3, 9, 10, 11, 25]), 12)) for i in range(25)] + [(90, words(103, 25, 12)), (91, None), (92, "the the the the the the the the the the the the")]
     docs = [(i, words(i, 30, 12) + " " + (items[r.randrange(len(items))][1] or "").upper() + "! " + words(i + 7, 20, 12)) for i in range(40)] + [(50, "the " * 40), (51, None), (52, "")]
-    got = decontaminate.decontaminate(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), block_bytes=block)
+    got = decontaminate.decontaminate(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), block_bytes=block, blocks=blocks)
     got = {r["doc_id"]: (r["n_words"], sum(e - s for s, e in zip(r["hit_start"], r["hit_end"], strict=True)), r["items"]) for r in got.collect()}
     assert got == contaminated(docs, items)
 
 
+def test_blocks_of_a_benchmark_are_compact():
+    """Sixteen blocks of four megabytes of text, for two workers, are to stay within an executor's memory."""
+    import pickle
+    import time
+
+    r = np.random.default_rng(4)
+    vocabulary = [f"w{i}" for i in range(30_000)]
+    texts = [" ".join(vocabulary[i] for i in r.integers(0, 30_000, 2_000)) for _ in range(350)]
+    size, began = sum(map(len, texts)), time.perf_counter()
+    block = decontaminate.BenchmarkBlock([str(i) for i in range(350)], texts, 10, 5)
+    assert time.perf_counter() - began < 1e-6 * size + 2 and len(pickle.dumps(block, 5)) < 7.5 * size
+    arr = common.plain(common.pa.array([texts[7][100:900], "nothing here"]))
+    _, start, _, items = decontaminate.hits_of(arr, [block])
+    assert items == [["7"], []] and len(start[0]) == 1
+
+
 def test_decontamination_odd(spark, odd, none):
     items = spark.createDataFrame([(None, "a b c d e f g h i j"), (1, None), (2, "")], "item_id long, text string")
     got = decontaminate.decontaminate(odd, items, carry=odd.columns).collect()
@@ -159,6 +175,14 @@ def test_thresholds_cover_the_radius(n):
         assert any(len(bits & set(g)) <= t for g, t in plan)
 
 
+@pytest.mark.parametrize(("width", "t"), [(7, 1), (8, 2), (5, 0)])
+def test_meetings_of_spread_values(width, t):
+    masks = simhash.variants(width, t)
+    for apart in range(2 * t + 1):
+        other = (1 << apart) - 1
+        assert simhash.meetings(width, t, apart) == len({m for m in masks} & {other ^ m for m in masks})
+
+
 def test_larger_tables_get_wider_probes():
     size = [len(simhash.allocate(np.full((64, 64), n / 4) + np.eye(64) * n / 4, n, 3)) for n in (10**4, 10**11)]
     assert size[1] < size[0]
@@ -283,6 +307,30 @@ def test_added_spans():
     assert got == {"url": "https://ex.org/a?b=1", "iban": "DE89370400440532013000", "ssn": "123-45-6789", "secret": "hunter2hunter2", "account": "12345678"}
 
 
+@pytest.mark.parametrize(
+    ("text", "kind", "span"),
+    [
+        ("Social Security number: 123-45-6789", "ssn", "123-45-6789"),
+        ("API_Key=abcdefgh12", "secret", "abcdefgh12"),
+        ("é PassWord: abcdefgh12", "secret", "abcdefgh12"),
+        ("Https://ex.org/x.", "url", "Https://ex.org/x"),
+        ("FTP://ex.org", "url", "FTP://ex.org"),
+        ("IBAN DE89 3704 0044 0532 0130 00 BIC COBADEFF", "iban", "DE89 3704 0044 0532 0130 00"),
+        ("pay GB82WEST12345698765432.", "iban", "GB82WEST12345698765432"),
+        ("NL91 ABNA 0417 1643 00", "iban", "NL91 ABNA 0417 1643 00"),
+        ("Konto-Nr. 12345678", "account", None),
+        ("KONTO: 12345678", "account", "12345678"),
+        ("xDE89370400440532013000", "iban", None),
+        ("DE89370400440532013001", "iban", None),
+        ("DE893704004405320130001", "iban", None),
+        ("DE", "iban", None),
+    ],
+)
+def test_added_kinds(text, kind, span):
+    got = [text[a:b] for k, a, b in pii.Scanner().spans(text) if pii.KINDS[k] == kind]
+    assert got == ([] if span is None else [span])
+
+
 def test_pii_odd(spark, odd, none):
     got = pii.find_pii(odd, carry=odd.columns).collect()
     assert len(got) == 10 and all(r["kind"] == [] for r in got)
@@ -323,6 +371,21 @@ def texts_long():
     return words(77, 20_000, 5000)
 
 
+def test_a_window_that_differs_in_one_word_is_kept(spark, monkeypatch):
+    """With codes so short that words of one length look alike to the automaton."""
+    monkeypatch.setattr(substring, "_coded", lambda h: ((h & np.uint64(1)).astype("<u4") + np.uint32(0x10000)).tobytes().decode("utf-32-le"))
+    texts = [words(1, 60, 3000), words(1, 60, 3000), " ".join(["other", *words(1, 60, 3000).split()[1:34], "one"]), words(2, 60, 3000)]
+    got = substring.remove_repeats(table(spark, texts)).orderBy("doc_id").collect()
+    assert [r["kept_text"] for r in got] == [k for _, _, k in kept_words(texts)]
+
+
+def test_equal_rows_of_files_spread_over_chunks(spark, tmp_path):
+    spark.createDataFrame([(1, "a b c")] * 400, "doc_id long, text string").write.parquet(str(tmp_path / "d"))
+    docs = spark.read.parquet(str(tmp_path / "d")).select("doc_id", "text")
+    sizes = [r["count"] for r in substring._packed(docs, "text", ["doc_id"], 8).groupBy("chunk").count().collect()]
+    assert len(sizes) == 8 and max(sizes) < 100
+
+
 def test_repeats_odd(spark, odd, none):
     got = substring.remove_repeats(odd, carry=odd.columns, window=8).collect()
     assert len(got) == 10 and sum(r["kept_text"] == "" and r["n_words"] == 11 for r in got) == 3
@@ -391,7 +454,7 @@ def test_exact_goes_on_from_its_state(spark, tmp_path):
 
 
 def test_exact_keeps_one_row_of_equal_ids_and_splits_frequent_digests(spark, monkeypatch, tmp_path):
-    monkeypatch.setattr(exact, "HOT", 3)
+    monkeypatch.setattr(common, "HOT", 3)
     rows = [(i // 2, "hot", "a") for i in range(150)] + [(500 + i, f"t{i // 3}", "b") for i in range(60)]
     spark.createDataFrame(rows, "doc_id long, text string, _metadata string").repartition(5).write.parquet(str(tmp_path / "d"))
     docs = spark.read.parquet(str(tmp_path / "d"))
@@ -427,7 +490,37 @@ def test_exceptions_spare_a_word(spark):
     labels = [(i, 1) for i in range(40)] + [(100 + i, 0) for i in range(40)] + [(200 + i, 0) for i in range(200)]
     lex = toxicity.Lexicon({" moron ": 3.0}, toxicity._exceptions(spark.createDataFrame([(t, y) for (_, t), (_, y) in zip(rows, labels, strict=True)], "t string, y int"), {" moron ": 3.0}))
     assert lex.exceptions == [" moron test "]
-    assert lex.measures("a moron test", lex.automaton())[0] == 0 and lex.measures("a moron", lex.automaton())[0] > 0
+    assert lex.measure("a moron test", lex.automaton()) == 0 and lex.measure("a moron", lex.automaton()) > 0
+
+
+def test_scores_equal_brute_force():
+    """Entries at word beginnings, the heaviest of each place, none inside an exception phrase, by plain string search."""
+    r = random.Random(4)
+    lex = toxicity.Lexicon({" moron ": 3.0, " idi": 2.0, " idiot ": 2.5, " scum ": 1.5}, [" moron test ", " idiot proof "], (-2.0, 0.7))
+    automaton = lex.automaton()
+    for _ in range(400):
+        text = " ".join(r.choice(["moron", "test", "idiot", "idiom", "proof", "$cum", "m0ron", "the", "a"]) for _ in range(r.randrange(40)))
+        folded = toxicity.fold(text)
+        spared = [(m.start(), m.start() + len(e) - 1) for e in lex.exceptions for m in re.finditer(f"(?={e})", folded)]
+        places = {m.start(): 0.0 for m in re.finditer(" ", folded)}
+        for at in places:
+            here = [w for e, w in lex.entries.items() if folded.startswith(e, at)]
+            places[at] = max(here, default=0.0) if not any(a <= at < b for a, b in spared) else 0.0
+        assert lex.measure(text, automaton) == pytest.approx(np.log1p(100 * sum(places.values()) / max(toxicity.LEAST_WORDS, len(folded.split()))))
+
+
+def test_lexicon_has_all_terms_and_copies_make_none(spark):
+    """Beyond the limits that once were: more than 1,000 exception phrases; and one toxic text in forty near copies."""
+    r = random.Random(2)
+    rows = [(i, f"you moron {words(i, 9, 90_000)}", 1) for i in range(40)] + [(10_000 + i, words(7 * i, 12, 90_000), 0) for i in range(200)]
+    rows += [(30_000 + i, words(5, 100, 90_000) + f" gargle {r.randrange(10)}", 1) for i in range(40)]
+    docs, labels = spark.createDataFrame(rows, "doc_id long, text string, toxic int").select("doc_id", "text"), spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int")
+    lex = toxicity.learn(docs, labels)
+    assert " moron " in lex.entries and not any("gargle".startswith(e.strip()) for e in lex.entries)
+    long = "x" * 5000
+    assert toxicity._exceptions(spark.createDataFrame([(f"moron {long} a", 0)] * 5, "t string, y int"), {" moron ": 1.0}) == [f" moron {long} "]
+    many = [(f"moron w{chr(97 + i // 676)}{chr(97 + i // 26 % 26)}{chr(97 + i % 26)} x", 0) for i in range(1100) for _ in range(5)]
+    assert len(toxicity._exceptions(spark.createDataFrame(many, "t string, y int"), {" moron ": 1.0})) == 1100
 
 
 def test_toxicity_odd(spark, odd, none):

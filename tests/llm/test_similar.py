@@ -5,7 +5,7 @@ import random
 import pytest
 
 import corpus_pipeline as P
-from lofspark.llm import similar
+from lofspark.llm import common, similar
 from tests.llm.test_operators import roots
 
 
@@ -46,7 +46,7 @@ def test_near_copies_equal_brute_force(spark, monkeypatch, small):
 def test_a_large_group_of_copies_of_copies(spark, monkeypatch, small):
     """Links of all strengths around the threshold, some only by way of others, and many rows of one text."""
     monkeypatch.setattr(similar, "SMALL", small)
-    monkeypatch.setattr(similar, "HOT", 4)
+    monkeypatch.setattr(common, "HOT", 4)
     r = random.Random(8)
     base = [f"w{i}" for i in range(70)]
     texts, last = {}, base
