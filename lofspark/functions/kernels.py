@@ -239,10 +239,11 @@ def divide(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 Line = tuple[int, int, float, float, float]
 
 
-def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int, lines: Sequence[Line] | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int | float, lines: Sequence[Line] | None = None, most: int | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(axis, side, lows, highs) of each inner face, cut into ``pieces`` along every other cut axis.
 
-    lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.  lines: what lies
+    A ``pieces`` that isn't a whole number is a length: then the widest side of a face, in any dimension, is halved until all are
+    that short or there are ``most`` (``MOST_PIECES``).  lo/hi: the box, infinite where it has no neighbour.  within: the finite extent of each dimension.  lines: what lies
     between two points keeps between the two lines of a slope that enclose all points, so in a dimension without cuts a
     piece is no wider than what all lines over it leave.
     """
@@ -251,29 +252,51 @@ def faces(lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float
         for side, edge in enumerate((lo[axis], hi[axis])):
             if not np.isfinite(edge):
                 continue
+            ends = np.array([[edge, edge] if j == axis else [lo[j] if np.isfinite(lo[j]) else within[j][0], hi[j] if np.isfinite(hi[j]) else within[j][1]] for j in range(d)])
+            if isinstance(pieces, float):
+                _between(ends[None, :, 0], ends[None, :, 1], lines)
+                number = _halved(ends[:, 1] - ends[:, 0], pieces, most or MOST_PIECES)
+            else:
+                number = [pieces if j in axes and j != axis else 1 for j in range(d)]
             grids = []
-            for j in range(d):
-                if j == axis:
-                    grids.append(np.array([[edge, edge]]))
-                else:
-                    a = lo[j] if np.isfinite(lo[j]) else within[j][0]
-                    b = hi[j] if np.isfinite(hi[j]) else within[j][1]
-                    n = pieces if j in axes else 1
-                    cuts = a + (b - a) * np.arange(n + 1) / n
-                    cuts[-1] = b
-                    grids.append(np.stack([cuts[:-1], cuts[1:]], axis=1))
+            for (a, b), n in zip(ends.tolist(), number, strict=True):
+                cuts = a + (b - a) * np.arange(n + 1) / n
+                cuts[-1] = b
+                grids.append(np.stack([cuts[:-1], cuts[1:]], axis=1))
             mesh = np.meshgrid(*[np.arange(len(g)) for g in grids], indexing="ij")
             flat = [m.ravel() for m in mesh]
             lows, highs = (np.stack([g[f, e] for g, f in zip(grids, flat, strict=True)], axis=1) for e in (0, 1))
-            for r, i, slope, least_, most in lines or ():
-                ends = np.stack([slope * lows[:, i], slope * highs[:, i]])
-                lows[:, r] = np.maximum(lows[:, r], ends.min(axis=0) + least_)
-                highs[:, r] = np.minimum(highs[:, r], ends.max(axis=0) + most)
-                highs[:, r] = np.maximum(highs[:, r], lows[:, r])
-            yield axis, side, lows, highs
+            there = _between(lows, highs, lines)
+            yield axis, side, lows[there], highs[there]
 
 
-def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int = 1, use_index: bool = True, mode: str = "clamped", lines: Sequence[Line] | None = None) -> np.ndarray:
+def _between(lows: np.ndarray, highs: np.ndarray, lines: Sequence[Line] | None) -> np.ndarray:
+    """Narrow the sides of pieces, in place, to what lies between the lines; which pieces have anything there."""
+    there = np.ones(len(lows), dtype=bool)
+    for r, i, slope, least_, most in lines or ():
+        ends = np.stack([slope * lows[:, i], slope * highs[:, i]])
+        lows[:, r] = np.maximum(lows[:, r], ends.min(axis=0) + least_)
+        highs[:, r] = np.minimum(highs[:, r], ends.max(axis=0) + most)
+        there &= lows[:, r] <= highs[:, r]
+        highs[:, r] = np.maximum(highs[:, r], lows[:, r])
+    return there
+
+
+#: Pieces of a face at most, and in a first look that decides whether more are worth their cost.
+MOST_PIECES, FEW_PIECES = 512, 32
+
+
+def _halved(widths: np.ndarray, fine: float, most: int) -> list[int]:
+    number = np.ones(len(widths), dtype=np.int64)
+    while 2 * number.prod() <= most:
+        j = int(np.argmax(widths / number))
+        if widths[j] / number[j] <= fine:
+            break
+        number[j] *= 2
+    return number.tolist()
+
+
+def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], pieces: int | float = 1, use_index: bool = True, mode: str = "clamped", lines: Sequence[Line] | None = None, most: int | None = None) -> np.ndarray:
     """Bit 2 * axis + side set where a point may be a neighbour of something beyond that face.
 
     A piece's bound is the k-th least farthest distance to it of any point of the box; a point farther from the piece than
@@ -292,7 +315,7 @@ def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float],
     member = np.stack([np.concatenate([at, np.full(width - len(at), at[0])]) for at in tree])
     real = np.stack([np.arange(width) < len(at) for at in tree])
     step = max(1, CELLS // max(width, len(tree)) // 2)
-    for axis, side, lows, highs in faces(lo, hi, within, axes, pieces, lines):
+    for axis, side, lows, highs in faces(lo, hi, within, axes, pieces, lines, most):
         marked = np.zeros(len(x), dtype=bool)
         for first in range(0, len(lows), step):
             a, b = lows[first : first + step], highs[first : first + step]
@@ -314,6 +337,20 @@ def unsafe_mask(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float],
     return mask
 
 
+def unsafe_auto(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], use_index: bool = True, mode: str = "clamped", lines: Sequence[Line] | None = None) -> tuple[np.ndarray, int]:
+    """The mask with pieces as short as the box's density asks for, and how many there were.
+
+    Finer pieces are halves of coarse ones, so they can only make more points safe; where a few pieces find hardly any safe
+    point, many are not tried.
+    """
+    fine = auto_pieces(x, k, lo, hi, within, axes)
+    count = lambda most: sum(len(f[2]) for f in faces(lo, hi, within, axes, fine, lines, most))
+    mask, few, many = unsafe_mask(x, k, lo, hi, within, axes, fine, use_index, mode, lines, FEW_PIECES), count(FEW_PIECES), count(MOST_PIECES)
+    if many == few or (mask == 0).mean() < 0.05:
+        return mask, few
+    return unsafe_mask(x, k, lo, hi, within, axes, fine, use_index, mode, lines), many
+
+
 def _gaps(a: np.ndarray, b: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
     """Distances of pieces [a, b] to leaves' boxes."""
     total = np.zeros((len(a), len(low)))
@@ -347,12 +384,10 @@ def _piece_bounds(x: np.ndarray, k: int, a: np.ndarray, b: np.ndarray, near: np.
     return best[:, k - 1]
 
 
-def auto_pieces(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int], most: int = 256) -> int:
-    """Pieces of about half a typical k-distance, from the box's mean density."""
+def auto_pieces(x: np.ndarray, k: int, lo: Sequence[float], hi: Sequence[float], within: Sequence[tuple[float, float]], axes: Sequence[int]) -> float:
+    """Pieces of about a quarter of a typical k-distance, from the box's mean density over the cut dimensions: the length of one."""
     spans = np.array([(hi[j] if np.isfinite(hi[j]) else within[j][1]) - (lo[j] if np.isfinite(lo[j]) else within[j][0]) for j in axes])
     spans = spans[spans > 0]
     if not len(spans) or not len(x):
-        return 1
-    typical = float(np.prod(spans) * (k + 1) / len(x)) ** (1 / len(spans))
-    cap = most if len(axes) <= 2 else max(1, int(most ** (1 / (len(axes) - 1))))
-    return int(min(cap, max(1, np.ceil(2 * spans.max() / max(typical, 1e-300)))))
+        return INF
+    return float((np.prod(spans) * (k + 1) / len(x)) ** (1 / len(spans))) / 4

@@ -136,8 +136,11 @@ def core_box(ids: np.ndarray, x: np.ndarray, box: Box, within: Sequence[tuple[fl
     every = np.int64(sum(1 << (2 * j + s) for j, s in inner))
     pieces = 0
     if o.safe and inner:
-        pieces = kernels.auto_pieces(x, k, box.lo, box.hi, within, axes) if o.segments == "auto" else int(o.segments)
-        unsafe = kernels.unsafe_mask(x, k, box.lo, box.hi, within, axes, pieces, o.use_index, o.min_mode, lines)
+        if o.segments == "auto":
+            unsafe, pieces = kernels.unsafe_auto(x, k, box.lo, box.hi, within, axes, o.use_index, o.min_mode, lines)
+        else:
+            unsafe = kernels.unsafe_mask(x, k, box.lo, box.hi, within, axes, int(o.segments), o.use_index, o.min_mode, lines)
+            pieces = sum(len(f[2]) for f in kernels.faces(box.lo, box.hi, within, axes, int(o.segments), lines))
     else:
         unsafe = np.full(m, every, dtype=np.int64)
     cell_dims = o.cell_dims if o.cell_dims is not None else tuple(range(d))

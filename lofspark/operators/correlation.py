@@ -27,12 +27,12 @@ def correlation_matrix(points: DataFrame, dims: Sequence[str] | None = None) ->
 
 
 def split_dims(points: DataFrame, tau: float = 0.8, dims: Sequence[str] | None = None, sample: float | None = None) -> tuple[list[str], list[str]]:
-    """(independent, correlated): greedily the attribute of largest relative spread is kept and whatever correlates with it by
-    |rho| >= tau is set aside.  The answer of a search never depends on the split, only its cost."""
+    """(independent, correlated): greedily the attribute of largest spread is kept, for it counts most in a distance, and whatever
+    correlates with it by |rho| >= tau is set aside.  The answer of a search never depends on the split, only its cost."""
     dims = list(dims or coords(points))
     source = points if sample is None else points.sample(fraction=sample, seed=1)
     rho = {(r["a"], r["b"]): abs(r["rho"] or 0.0) for r in correlation_matrix(source, dims).collect()}
-    spread = source.agg(*[(F.stddev_pop(c) / (F.max(c) - F.min(c) + F.lit(1e-300))).alias(c) for c in dims]).first()
+    spread = source.agg(*[F.stddev_pop(c).alias(c) for c in dims]).first()
     keep = _kept(len(dims), lambda i, j: rho[dims[i], dims[j]], [spread[c] or 0.0 for c in dims], tau)
     return [c for j, c in enumerate(dims) if j in keep], [c for j, c in enumerate(dims) if j not in keep]
 
@@ -42,10 +42,10 @@ def split_sample(x: np.ndarray, tau: float = 0.8) -> tuple[int, ...]:
     d = x.shape[1]
     if len(x) < 2:
         return tuple(range(d))
-    sd, span = x.std(axis=0), x.max(axis=0) - x.min(axis=0)
+    sd = x.std(axis=0)
     with np.errstate(divide="ignore", invalid="ignore"):
         rho = np.abs(np.nan_to_num(np.cov(x.T, ddof=0).reshape(d, d) / np.outer(sd, sd)))
-    return tuple(sorted(_kept(d, lambda i, j: float(rho[i, j]), (sd / (span + 1e-300)).tolist(), tau)))
+    return tuple(sorted(_kept(d, lambda i, j: float(rho[i, j]), sd.tolist(), tau)))
 
 
 def _kept(d: int, rho: Callable[[int, int], float], spread: Sequence[float], tau: float) -> set[int]:

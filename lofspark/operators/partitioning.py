@@ -132,13 +132,28 @@ def fixed_grid(points: DataFrame, cuts: Mapping[int, Sequence[float]]) -> GridPl
     return GridPlan(len(coords(points)), tuple(cuts), tuple(levels), extent_of(points))
 
 
-def parts_per_axis(boxes: int, axes: int) -> list[int]:
-    """How many slabs each dimension in turn is cut into, so that the product is at least ``boxes``."""
-    out, left = [], boxes
-    for j in range(axes):
-        g = max(1, math.ceil(left ** (1 / (axes - j)) - 1e-9))
-        out.append(g)
-        left = math.ceil(left / g)
+def parts_per_axis(boxes: int, axes: int, spread: Sequence[float] | None = None) -> list[int]:
+    """How many slabs each dimension in turn is cut into, so that the product is about ``boxes`` or more.
+
+    With ``spread`` a dimension gets slabs in proportion to it, so that boxes are about as long as wide: a ball leaves a box
+    through its nearest face, and a dimension that is narrow beside the others isn't worth a cut.
+    """
+    wide = list(range(axes))
+    if spread is not None:
+        while True:
+            unit = (boxes / math.prod(spread[j] for j in wide)) ** (1 / len(wide)) if wide and all(spread[j] > 0 for j in wide) else 0.0
+            narrow = [j for j in wide if spread[j] * unit < 1]
+            if not narrow or len(wide) == 1:
+                break
+            wide.remove(min(narrow, key=lambda j: spread[j]))
+    share = [1.0 if spread is None else spread[j] for j in range(axes)]
+    out, left = [1] * axes, boxes
+    for i, j in enumerate(wide):
+        rest = wide[i:]
+        mean = math.prod(share[r] for r in rest) ** (1 / len(rest)) if all(share[r] > 0 for r in rest) else 1.0
+        g = left ** (1 / len(rest)) * (share[j] / mean if share[j] > 0 else 1.0)
+        out[j] = max(1, min(left, math.ceil(g - 1e-9) if spread is None or len(rest) == 1 else round(g)))
+        left = math.ceil(left / out[j])
     return out
 
 
@@ -171,10 +186,14 @@ def plan_grid(points: DataFrame, dims: Sequence[int] | None = None, target_rows:
     boxes = max(1, n // rows)
     if boxes > MAX_BOXES:
         raise ValueError(f"{boxes} boxes are more than {MAX_BOXES}; raise the rows a box")
-    used = [(a, g) for a, g in zip(axes, parts_per_axis(boxes, len(axes)), strict=True) if g > 1]
     plan = GridPlan(len(xs), (), (), extent)
-    if used and boxes * SAMPLE_PER_BOX <= SAMPLE_ROWS:
-        return _plan_from(sample_of(points, n) if sample is None else sample, used, plan)
+    if boxes == 1 or not axes:
+        return plan
+    sample = sample_of(points, n) if sample is None else sample
+    spread = sample[:, list(axes)].std(axis=0).tolist() if len(sample) else [0.0] * len(axes)
+    used = [(a, g) for a, g in zip(axes, parts_per_axis(boxes, len(axes), spread), strict=True) if g > 1]
+    if boxes * SAMPLE_PER_BOX <= SAMPLE_ROWS:
+        return _plan_from(sample, used, plan)
     for axis, g in used:
         placed = assign(points, plan)
         found = placed.groupBy("pid").agg(F.percentile_approx(f"x{axis}", [i / g for i in range(1, g)], 10_000).alias("cuts")).collect()

@@ -127,10 +127,10 @@ SELECT g AS {name}, (row_number() OVER (PARTITION BY g ORDER BY round(lof, 6) DE
 
 
 def independent(w: Workload, tau: float = 0.8) -> str:
-    """(workload, dim, independent): dimensions by falling relative spread, each kept unless a kept one correlates with it."""
+    """(workload, dim, independent): dimensions by falling spread, each kept unless a kept one correlates with it."""
     d = w.dims
     rho = ", ".join(f"abs(corr(x{min(i, j)}, x{max(i, j)}))" if i != j else "1.0" for i in range(d) for j in range(d))
-    spread = ", ".join(f"{{'s': stddev_pop(x{j}) / (max(x{j}) - min(x{j}) + 1e-300), 'j': {j}}}" for j in range(d))
+    spread = ", ".join(f"{{'s': stddev_pop(x{j}), 'j': {j}}}" for j in range(d))
     return f"""SELECT '{w.name}' AS workload, 'x' || j AS dim, list_contains(kept, j) AS independent FROM (
 WITH RECURSIVE m AS MATERIALIZED (SELECT [{rho}] AS rho, list_transform(list_sort([{spread}], 'DESC'), lambda x: x.j) AS dims FROM ({w.sql})),
 t AS (SELECT 0 AS step, []::INT[] AS kept UNION ALL

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from lofspark.functions import kernels
 from lofspark.functions.tables import array2d, coords, matrix, remove, shuffled_bytes, written
-from lofspark.operators.core import FINISHED, RETAINED, BoxState, Options, core_phase, counters, lowered, support_phase
+from lofspark.operators.core import FINISHED, RETAINED, BoxState, Options, core_phase, counters, inside, lowered, support_phase
 from lofspark.operators.correlation import hull_lines, split_sample
 from lofspark.operators.partitioning import GridPlan, assign, plan_grid, sample_of, size_and_extent
 from lofspark.operators.prune import quotient
@@ -102,8 +102,8 @@ def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, rows: int, b
     """A lower bound of the N-th score: the N-th largest of some exact scores, from the boxes of the largest area.
 
     For a small N, in each box the points with the fewest others around them are candidates, of which those of the largest
-    scores by local neighbours go on.  Their exact scores take three bounded neighbour queries, each to the boxes that its
-    balls touch.  For a large N those scores are taken that are final inside a box, of boxes with several times N points.
+    scores by local neighbours go on.  Some of these scores are final inside their box; if they don't make a threshold near
+    the guess, the others' exact scores take three bounded neighbour queries, each to the boxes that its balls touch.  For a large N those scores are taken that are final inside a box, of boxes with several times N points.
     """
     lo, hi = plan.bounds()
     ends = np.array(plan.extent)
@@ -118,8 +118,10 @@ def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, rows: int, b
         return nth_score(done, o.n)
     take = o.n + max(8, o.n // 2)
     d, xs = plan.dims, coords(assigned)
+    shared = assigned.sparkSession.sparkContext.broadcast(plan)
 
-    def run(table: pa.Table) -> pa.Table:
+    def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        box = shared.value.box(key[0].as_py())
         state = BoxState(table.column("id").to_numpy(), matrix(table, xs), o.k)
         some = kernels.sparsest(state.x, 4 * take, o.k)
         state.ensure(some)
@@ -130,16 +132,23 @@ def seed_threshold(assigned: DataFrame, plan: GridPlan, o: Options, rows: int, b
         lrd = kernels.divide(np.ones(len(reach)), reach.mean(axis=1))
         guess = kernels.divide(lrd[state.nn[some]], lrd[some][:, None]).mean(axis=1)
         guess[~np.isfinite(guess)] = 0.0
-        at = some[np.argsort(-guess, kind="stable")[:take]]
-        guess = np.sort(guess)[::-1][:take]
-        return pa.table({"id": pa.array(state.ids[at]), "x": array2d(state.x[at], pa.float64()), "kdist": pa.array(state.kdist[at]), "guess": pa.array(guess)})
-
-    found = part.select("pid", "id", *xs).groupBy("pid").applyInArrow(run, "id long, x array<double>, kdist double, guess double").orderBy(F.desc("guess"), "id").limit(take).collect()
+        final = state.have & inside(state.x, state.kdist, box.lo, box.hi)
+        settled = final & np.all(np.where(state.nn >= 0, final[state.nn], False), axis=1)
+        exact = settled[some] & np.all(np.where(state.nn[some] >= 0, settled[state.nn[some]], False), axis=1)
+        order = np.argsort(-guess, kind="stable")[:take]
+        at = some[order]
+        return pa.table({"id": pa.array(state.ids[at]), "x": array2d(state.x[at], pa.float64()), "kdist": pa.array(state.kdist[at]), "guess": pa.array(guess[order]), "exact": pa.array(exact[order])})
+
+    found = part.select("pid", "id", *xs).groupBy("pid").applyInArrow(run, "id long, x array<double>, kdist double, guess double, exact boolean").orderBy(F.desc("guess"), "id").limit(take).collect()
     if len(found) < o.n:
         return 0.0
-    ids, x = np.array([r["id"] for r in found], dtype=np.int64), np.array([r["x"] for r in found]).reshape(-1, d)
-    exact = exact_scores(assigned, plan, ids, x, np.array([r["kdist"] for r in found]), o.k)
-    return float(np.sort(exact)[-o.n])
+    known = [r["guess"] for r in found if r["exact"]]
+    if len(known) >= o.n and sorted(known)[-o.n] >= 0.7 * sorted(r["guess"] for r in found)[-o.n]:
+        return float(sorted(known)[-o.n])
+    left = [r for r in found if not r["exact"]]
+    ids, x = np.array([r["id"] for r in left], dtype=np.int64), np.array([r["x"] for r in left]).reshape(-1, d)
+    exact = exact_scores(assigned, plan, ids, x, np.array([r["kdist"] for r in left]), o.k)
+    return float(np.sort(np.concatenate([known, exact]))[-o.n])
 
 
 def nearest_of(assigned: DataFrame, plan: GridPlan, ids: np.ndarray, x: np.ndarray, radius: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
