@@ -82,17 +82,17 @@ def read_groups(spark: SparkSession, path: str) -> DataFrame:
     return changed.groupBy("digest").agg(F.max("size").alias("size"), F.min("first").alias("first"))
 
 
-def _apart(source: DataFrame, text_col: str, found: DataFrame) -> DataFrame:
+def _apart(source: DataFrame, text_col: str, id_col: str, found: DataFrame, digest: Callable[[Column], Column]) -> DataFrame:
     """(file, at, own_first, own_size) of rows whose group falls apart by its bytes; none if digests hold what they promise.
 
-    ``found``: digest, id, file, at, first of this call's hits.  Each text of a group is compared with the one that the state's
-    locator points to, which is among the hits or is fetched from the files of an earlier call.
+    ``found``: digest, file, at, first of this call's hits.  Only places are broadcast; each text of a group is compared with
+    the one that the state's locator points to, which is among the hits or is fetched from the files of an earlier call.
     """
     row = F.struct(F.col("id").isNull().alias("none"), "id", "file", "at")
-    hits = at_places(source.select(normalised(F.col(q(text_col))).alias("text"), FILE, PLACE), found.select("file", "at", "digest", "id", "first"))
-    hits = hits.withColumnRenamed(FILE, "file").withColumnRenamed(PLACE, "at")
-    texts = hits.groupBy("digest", "text").agg(F.count(F.lit(1)).alias("n"), F.min(row).alias("least"), F.first("first").alias("first"))
-    texts = written(texts, "texts")
+    rows = source.select(normalised(F.col(q(text_col))).alias("text"), F.col(q(id_col)).cast("long").alias("id"), FILE, PLACE)
+    hits = at_places(rows, found.select("file", "at")).withColumnRenamed(FILE, "file").withColumnRenamed(PLACE, "at")
+    texts = written(hits.groupBy("text").agg(F.count(F.lit(1)).alias("n"), F.min(row).alias("least")).withColumn("digest", digest(F.col("text"))), "texts")
+    texts = texts.join(found.groupBy("digest").agg(F.min("first").alias("first")), "digest")
     held = texts.filter(F.col("least") == F.col("first")).select("digest", "text")
     far = texts.groupBy("digest").agg(F.min("first").alias("first"), F.max(F.col("least") == F.col("first")).alias("near")).filter("NOT near")
     files = [r["file"] for r in far.select("first.file").distinct().collect()]
@@ -103,8 +103,8 @@ def _apart(source: DataFrame, text_col: str, found: DataFrame) -> DataFrame:
     if differ.isEmpty():
         return found.select("file", "at", F.col("first").alias("own_first"), F.lit(0).cast("long").alias("own_size")).limit(0)
     parts = texts.join(differ, "digest", "left_semi").join(held.withColumn("held", F.lit(True)), ["digest", "text"], "left")
-    parts = parts.select("digest", "text", F.when(F.col("held"), F.col("first")).otherwise(F.col("least")).alias("own_first"), F.col("n").alias("own_size"))
-    return written(hits.select("digest", "text", "file", "at").join(parts, ["digest", "text"]).select("file", "at", "own_first", "own_size"), "members")
+    parts = parts.select("text", F.when(F.col("held"), F.col("first")).otherwise(F.col("least")).alias("own_first"), F.col("n").alias("own_size"))
+    return written(hits.select("text", "file", "at").join(parts, "text").select("file", "at", "own_first", "own_size"), "members")
 
 
 def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", digest: Callable[[Column], Column] = sha256, state: str | None = None) -> DataFrame:
@@ -127,7 +127,7 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     fold_stream(spark, f"{base}/arrivals", f"{base}/state", f"{base}/groups")
     groups = read_groups(spark, f"{base}/groups").select(F.col("digest").alias("key"), F.col("size").alias("copies"), "size", "first")
     found = written(spread(arrivals, groups, rows, on="digest"), "found")
-    apart = _apart(source, text_col, found.filter("size > 1"))
+    apart = _apart(source, text_col, id_col, found.filter("size > 1"), digest)
     if not apart.isEmpty():
         found = found.join(apart, ["file", "at"], "left")
         found = found.withColumn("first", F.coalesce("own_first", "first")).withColumn("size", F.coalesce("own_size", "size"))
