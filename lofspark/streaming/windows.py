@@ -1,8 +1,9 @@
 """Top-N outliers of each closed window of a stream.
 
-The reference data are static; this is an extension.  Points are gathered by event time; when the watermark passes a window's
-end, the window is handed, whole and once, to the batch search.  Rows later than the watermark are dropped, as the
-watermark's contract says.  Windows tumble, slide or follow sessions of a key.
+The reference data are static; this is an extension.  Points are kept, by their windows' ends, in a folder beside the query's
+checkpoint; when the watermark passes a window's end, the window is handed, whole and once, to the batch search, however many
+rows it has.  Rows later than the watermark are dropped, as the watermark's contract says.  Windows tumble or slide;
+``closed_windows`` also follows sessions of a key, whose rows are state.
 """
 
 from __future__ import annotations
@@ -48,14 +49,30 @@ def window_top(points: DataFrame, n: int, k: int) -> DataFrame:
 
 
 def stream_topn(stream: DataFrame, ts: str, by: Column, lateness: str, dims: Sequence[str], n: int, k: int, path: str, checkpoint: str, top: Callable[[DataFrame, int, int], DataFrame] = window_top):
-    """Start a query that writes every closed window's answer under ``path``, one folder a batch, overwritten on a retry."""
-    closed = closed_windows(stream, ts, by, lateness, ["id", *dims])
+    """Start a query that writes every closed window's answer under ``path``, one folder a batch, overwritten on a retry.
 
-    def batch(df: DataFrame, number: int) -> None:
-        points = df.select(F.unix_micros("win_start").alias("win"), F.explode("rows").alias("r")).select("win", "r.*")
-        top(points, n, k).write.mode("overwrite").parquet(f"{path}/batch={number}")
+    ``by``: tumbling or sliding windows of ``ts``.  The watermark is the latest time seen less ``lateness``; each batch's rows and
+    latest time are written before its windows are closed, so a batch that runs again finds what it found before.
+    """
+    held = f"{checkpoint.rstrip('/')}-windows"
 
-    return closed.writeStream.outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(batch).start()
+    def batch(df: DataFrame, number: int) -> None:
+        spark = df.sparkSession
+        latest = F.unix_micros(F.max(F.col(ts)) - F.expr(f"INTERVAL {lateness}")).alias("mark")
+        df.agg(latest).write.mode("overwrite").parquet(f"{held}/marks/batch={number}")
+        marks = spark.read.schema("mark long, batch int").parquet(f"{held}/marks")
+        before, now = marks.agg(F.max(F.when(F.col("batch") < number, F.col("mark"))), F.max(F.when(F.col("batch") <= number, F.col("mark")))).first()
+        rows = df.select(by.alias("w"), "id", *dims).select(F.unix_micros("w.start").alias("win"), F.unix_micros("w.end").alias("end"), "id", *dims)
+        rows = rows if before is None else rows.filter(F.col("end") > before)
+        rows.write.mode("overwrite").partitionBy("end").parquet(f"{held}/rows/batch={number}")
+        if now is None:
+            return
+        kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+        closed = spark.read.schema(f"{kept}, batch int").option("basePath", f"{held}/rows").parquet(f"{held}/rows").filter((F.col("batch") <= number) & (F.col("end") <= now))
+        closed = closed if before is None else closed.filter(F.col("end") > before)
+        top(closed.select("id", "win", *dims), n, k).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(batch).start()
 
 
 def replay(spark: SparkSession, sf_dir: str, days: int = 10, n: int = 3, k: int = 6) -> DataFrame:

@@ -6,7 +6,7 @@ from lofspark.operators.semantics import knn_brute, knn_join
 from lofspark.plans.search import dual_safe
 from lofspark.sources import workloads as W
 from lofspark.sqlapi import register_functions, register_neighbours, register_views
-from lofspark.streaming.windows import closed_windows, session, sliding, window_top
+from lofspark.streaming.windows import closed_windows, session, sliding, stream_topn, tumbling, window_top
 from tests.conftest import SF
 
 
@@ -44,6 +44,21 @@ def test_windows_of_a_stream(spark, tmp_path):
         assert got.select(F.explode("rows.id").alias("i")).distinct().count() == 100
 
 
+def test_a_stream_in_batches_gives_the_answers_of_its_windows(spark, tmp_path):
+    """A file a batch; a row that comes too late is dropped, one within the lateness is kept."""
+    rows = [(i, f"2024-01-01 0{i // 40}:{i % 40:02d}:00", float(i * i % 19)) for i in range(120)]
+    parts = [rows[:40], rows[40:80], [(500, "2024-01-01 00:30:00", 3.5), (501, "2024-01-01 01:30:00", 4.5), *rows[80:]], [(999, "2024-01-02 00:00:00", 0.0)]]
+    make = lambda some: spark.createDataFrame(some, "id long, t string, x0 double").selectExpr("id", "cast(t AS timestamp) AS ts", "x0")
+    for i, some in enumerate(parts):
+        make(some).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        query = stream_topn(spark.readStream.schema("id long, ts timestamp, x0 double").parquet(str(tmp_path / "in")), "ts", tumbling("ts", "1 hour"), "10 minutes", ["x0"], 3, 4, str(tmp_path / "out"), str(tmp_path / "state"))
+        query.awaitTermination()
+    got = {tuple(r) for r in spark.read.schema("win long, rank int, id long, lof double").parquet(str(tmp_path / "out")).select("win", "rank", "id", "lof").collect()}
+    kept = make([r for r in [*parts[0], *parts[1], *parts[2]] if r[0] != 500])
+    points = kept.select("id", F.unix_micros(F.window("ts", "1 hour").start).alias("win"), "x0")
+    assert got == {tuple(r) for r in window_top(points, 3, 4).collect()} and len(got) == 9
+
+
 def test_each_window_is_its_own_problem(spark):
     pts = spark.range(40).selectExpr("id", "id % 2 AS win", "cast(id * id % 17 AS double) AS x0")
     both = window_top(pts, 3, 4)
