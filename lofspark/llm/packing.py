@@ -33,6 +33,8 @@ from .tokens import END, default_tokenizer, release, tokens_of
 CAPACITIES = (1024, 2048, 4096, 8192)
 OVERHEAD = 64.0
 SHARD_TOKENS = 4 << 20
+#: Pieces that a worker remembers, so that it leaves room for what ran before it.
+ROOM = 1 << 18
 
 SEQUENCES = "bin_id long, capacity int, used int, doc_ids array<long>, pieces array<int>, starts array<long>, offsets array<int>, lengths array<int>, ids array<int>"
 
@@ -122,7 +124,7 @@ def tokenised(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col:
     end = np.array([END], dtype=np.uint16)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokens = tokens_of(tokenizer)
+        tokens = tokens_of(tokenizer, ROOM)
         for batch in batches:
             texts = plain(batch.column(1))
             for lo, hi in slices(texts, 1 << 19):

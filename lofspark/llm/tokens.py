@@ -241,14 +241,14 @@ class Tokens:
         return out, np.diff(edge)
 
 
-_held: dict[str, Tokens] = {}
+_held: dict[tuple[str, int], Tokens] = {}
 
 
-def tokens_of(path: str) -> Tokens:
+def tokens_of(path: str, room: int = ROOM) -> Tokens:
     """This Python worker's tokens: what it learnt in earlier tasks stays."""
-    if path not in _held:
-        _held[path] = Tokens(path)
-    return _held[path]
+    if (path, room) not in _held:
+        _held[path, room] = Tokens(path, room)
+    return _held[path, room]
 
 
 def release() -> None:
