@@ -263,9 +263,3 @@ def _assign_many(points: DataFrame, plan: GridPlan) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pid.astype(np.int32))], names=schema.fieldNames())
 
     return points.mapInArrow(run, schema)
-
-
-def ranges(assigned: DataFrame) -> DataFrame:
-    """(pid, rows, rmin, rmax): the extent of each box's own points in every dimension."""
-    xs = coords(assigned)
-    return assigned.groupBy("pid").agg(F.count(F.lit(1)).alias("rows"), F.array(*[F.min(c) for c in xs]).alias("rmin"), F.array(*[F.max(c) for c in xs]).alias("rmax"))

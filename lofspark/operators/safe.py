@@ -13,6 +13,7 @@ from __future__ import annotations
 
 from collections.abc import Mapping, Sequence
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -22,16 +23,24 @@ from lofspark.functions.tables import coords
 from lofspark.operators.partitioning import GridPlan
 
 INF = float("inf")
+#: Pieces of faces that are broadcast at most; more are shuffled.
+MAX_FACES = 500_000
+
+
+def _given(faces: DataFrame) -> DataFrame:
+    return F.broadcast(faces) if faces.count() <= MAX_FACES else faces
 
 
 def face_table(spark, plan: GridPlan, segments: int = 1, hull: Mapping[int, tuple[Sequence[float], Sequence[float]]] | None = None) -> DataFrame:
     """(pid, axis, side, seg, flo, fhi) of all inner faces' pieces.  ``hull``: extents of uncut dimensions by box."""
-    rows = []
+    rows: list[tuple] = []
     for b in plan.boxes:
         within = plan.extent if hull is None else list(zip(*hull[b.pid], strict=True))
         for axis, side, lows, highs in kernels.faces(b.lo, b.hi, within, plan.axes, segments):
-            rows += [(b.pid, axis, side, i, [float(v) for v in lo], [float(v) for v in hi]) for i, (lo, hi) in enumerate(zip(lows, highs, strict=True))]
-    return spark.createDataFrame(rows, "pid int, axis int, side int, seg int, flo array<double>, fhi array<double>")
+            rows += [(b.pid, axis, side, i, lo, hi) for i, (lo, hi) in enumerate(zip(lows.tolist(), highs.tolist(), strict=True))]
+    kinds = (*[pa.int32()] * 4, *[pa.list_(pa.float64())] * 2)
+    columns = list(zip(*rows, strict=True)) or [[]] * 6
+    return spark.createDataFrame(pa.table([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["pid", "axis", "side", "seg", "flo", "fhi"]))
 
 
 def face_bound(assigned: DataFrame, faces: DataFrame, k: int) -> DataFrame:
@@ -41,7 +50,7 @@ def face_bound(assigned: DataFrame, faces: DataFrame, k: int) -> DataFrame:
     far = farthest([F.col(c) for c in xs], [F.col("flo")[j] for j in range(d)], [F.col("fhi")[j] for j in range(d)])
     keys = ["pid", "axis", "side", "seg"]
     rank = F.row_number().over(Window.partitionBy(*keys).orderBy("far"))
-    kth = assigned.join(F.broadcast(faces), "pid").select(*keys, far.alias("far")).withColumn("rn", rank).filter(F.col("rn") == k).select(*keys, F.col("far").alias("u"))
+    kth = assigned.join(_given(faces), "pid").select(*keys, far.alias("far")).withColumn("rn", rank).filter(F.col("rn") == k).select(*keys, F.col("far").alias("u"))
     return faces.join(kth, keys, "left").withColumn("u", F.coalesce("u", F.lit(INF)))
 
 
@@ -57,6 +66,6 @@ def safe_points(assigned: DataFrame, plan: GridPlan, k: int, segments: int = 1,
     else:
         near = nearest(point, lo, hi)
     bit = F.expr("shiftleft(1L, 2 * axis + side)")
-    hit = assigned.join(F.broadcast(bounded), "pid").filter(near <= F.col("u")).groupBy("id").agg(F.bit_or(bit).alias("unsafe"))
+    hit = assigned.join(_given(bounded), "pid").filter(near <= F.col("u")).groupBy("id").agg(F.bit_or(bit).alias("unsafe"))
     out = assigned.join(hit, "id", "left").withColumn("unsafe", F.coalesce("unsafe", F.lit(0).cast("long")))
     return out.withColumn("safe", F.col("unsafe") == 0)

@@ -11,7 +11,6 @@ The three baselines and the dual-safe method are the same plan with different op
 from __future__ import annotations
 
 import time
-from collections.abc import Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
