@@ -9,7 +9,9 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator, Sequence
@@ -145,6 +147,16 @@ def slices(arr: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int]]
         lo = hi
 
 
+_libc = ctypes.CDLL(None) if sys.platform.startswith("linux") else None
+
+
+def trim() -> None:
+    """Give freed memory back, so that a worker that waits for its next task leaves it to the others."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(_libc, "malloc_trim"):
+        _libc.malloc_trim(0)
+
+
 def map_texts(
     df: DataFrame,
     text_col: str,
@@ -173,6 +185,9 @@ def map_texts(
                 cols = [batch.column(i).slice(lo, hi - lo) for i in range(1, batch.num_columns)]
                 cols += kernel(texts.slice(lo, hi - lo))
                 yield pa.RecordBatch.from_arrays(cols, names=out.fieldNames())
+                del cols
+            del batch, texts
+            trim()
 
     done = src.mapInArrow(run, out)
     return done.select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(carry)], *[F.col(f"_f{i}").alias(f.name) for i, f in enumerate(fields)])

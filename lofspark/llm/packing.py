@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import lists, plain, q, slices, written
+from .common import lists, plain, q, slices, trim, written
 from .tokens import END, default_tokenizer, release, tokens_of
 
 CAPACITIES = (1024, 2048, 4096, 8192)
@@ -131,6 +131,8 @@ def tokenised(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col:
                 flat, n = tokens.encode([t.as_buffer().to_pybytes() for t in texts.slice(lo, hi - lo).cast(pa.binary())])
                 ids = [np.concatenate([x, end]).astype("<u2").tobytes() for x in np.split(flat, np.cumsum(n)[:-1])]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(n + 1), pa.array(ids, pa.binary())], names=["id", "n", "ids"])
+            del batch, texts
+            trim()
 
     return rows.mapInArrow(run, "id long, n long, ids binary")
 
@@ -198,6 +200,8 @@ def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                         out, made = _sequences(shard, base, *[np.concatenate(x) for x in zip(*held, strict=True)], capacities)
                         held, count, base = [], 0, base + made
                         yield out
+                        del out
+                        trim()
         if held:
             yield _sequences(shard, base, *[np.concatenate(x) for x in zip(*held, strict=True)], capacities)[0]
 

@@ -32,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import FILE, LOWER, PLACE, Words, byte_table, located, map_texts, missing, mix, plain, q, slices, written
+from .common import FILE, LOWER, PLACE, Words, byte_table, located, map_texts, missing, mix, plain, q, slices, trim, written
 
 BUCKETS = 1 << 16
 PRIOR = 50.0
@@ -111,6 +111,8 @@ def ngram_counts(docs: DataFrame, text_col: str, good: str, buckets: int = BUCKE
                 d, b = ngrams(texts.slice(lo, hi - lo), buckets)
                 counts[1] += np.bincount(b, minlength=buckets)
                 counts[0] += np.bincount(b[flags[lo:hi][d]], minlength=buckets)
+            del batch, texts
+            trim()
         used = np.flatnonzero(counts[1])
         yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(counts[0][used]), pa.array(counts[1][used])], names=["bucket", "good", "all"])
 
