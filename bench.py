@@ -2,7 +2,8 @@
 
 ``queries``: seconds of each method on each workload, the faster of $BENCH_REPEATS runs after a warm-up of every method that isn't
 counted; ``value`` is their sum.  ``measures``: counters and phases of those runs.  ``ratios``: the three baselines' seconds over the
-proposed method's.  ``figures``: time, copies and eliminated share over sizes and over k and N ($BENCH_FIGURES=0 leaves them out).
+proposed method's.  ``figures``: time, copies and eliminated share over sizes and over k and N ($BENCH_FIGURES=0 leaves them out; none is begun after
+$BENCH_SECONDS).
 """
 
 from __future__ import annotations
@@ -71,7 +72,7 @@ def compare(points: DataFrame, rows: int, methods: list[str], k: int = 6, n: int
 
 def main() -> None:
     sf_dir, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
-    repeats = int(os.environ.get("BENCH_REPEATS", "2"))
+    repeats = int(os.environ.get("BENCH_REPEATS", "1"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]")
         .config("spark.driver.memory", os.environ.get("BENCH_MEMORY", "8g"))
@@ -90,6 +91,7 @@ def main() -> None:
         points = w.points(spark, sf_dir).cache()
         return points, points.count()
 
+    began = time.perf_counter()
     warm, n = points_of(W.first_days(3))
     compare(warm, n, list(METHODS), box=1_000)  # starts workers and compiles code
     warm.unpersist()
@@ -105,16 +107,16 @@ def main() -> None:
     figures: dict[str, dict] = {}
     if os.environ.get("BENCH_FIGURES", "1") != "0":
         short = lambda got: {m: {"s": s, **{x: c[x] for x in ("eliminated", "replicas_per_point", "searched", "shuffled_mb")}} for m, (s, c) in got.items()}
-        for w in (W.first_days(3), W.first_days(30), W.HALF, W.REPLICA):
+        three = ["threestep", "early", "dualsafe"]
+        plan = [(f"size_{w.name}", w, {"box": 12_500}) for w in (W.first_days(3), W.HALF)]
+        plan += [("k_30", W.BLOCKS, {"k": 30}), ("n_10000", W.BLOCKS, {"n": 10_000}), ("k_1", W.BLOCKS, {"k": 1}), ("size_replica", W.REPLICA, {"box": 12_500})]
+        for name, w, more in plan:
+            if time.perf_counter() - began > float(os.environ.get("BENCH_SECONDS", "420")):
+                figures[name] = {"left_out": "time"}
+                continue
             points, n = points_of(w)
-            figures[f"size_{w.name}_{n}"] = short(compare(points, n, ["threestep", "early", "dualsafe"], box=12_500))
+            figures[name] = short(compare(points, n, three, **more))
             points.unpersist()
-        points, n = points_of(W.BLOCKS)
-        for k in (1, 10, 30):
-            figures[f"k_{k}"] = short(compare(points, n, ["threestep", "early", "dualsafe"], k=k))
-        for size in (100, 10_000):
-            figures[f"n_{size}"] = short(compare(points, n, ["threestep", "early", "dualsafe"], n=size))
-        points.unpersist()
     print(json.dumps({"metric": "lof_topn_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(sf_dir.rstrip("/")), "ratios": ratios, "figures": figures, "measures": measures}))
 
 
