@@ -40,9 +40,14 @@ def closed_windows(stream: DataFrame, ts: str, by: Column, lateness: str, keep:
     return grouped.select(F.col("w.start").alias("win_start"), *keys, "rows")
 
 
+def window_box(rows: int) -> int:
+    """Rows a box of a batch of closed windows: several boxes for every core, if there are that many rows."""
+    return max(20_000, rows // 100)
+
+
 def window_top(points: DataFrame, n: int, k: int) -> DataFrame:
     """(win, rank, id, lof): the top n of every window of (id, win, x0..), each window a problem of its own."""
-    nn, who = grouped_neighbours(points, "win", k)
+    nn, who = grouped_neighbours(points, "win", k, window_box)
     found = scores(nn.select("id", "nid", "d")).join(who, "id")
     rank = F.row_number().over(Window.partitionBy("win").orderBy(F.round("lof", 6).desc(), "member"))
     return found.withColumn("rank", rank).filter(F.col("rank") <= n).select("win", "rank", F.col("member").alias("id"), F.round("lof", 6).alias("lof"))
