@@ -16,10 +16,11 @@ from collections.abc import Mapping, Sequence
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from lofspark.functions import kernels
 from lofspark.functions.geometry import farthest, nearest
-from lofspark.functions.tables import coords
+from lofspark.functions.tables import coords, matrix
 from lofspark.operators.partitioning import GridPlan
 
 INF = float("inf")
@@ -54,9 +55,27 @@ def face_bound(assigned: DataFrame, faces: DataFrame, k: int) -> DataFrame:
     return faces.join(kth, keys, "left").withColumn("u", F.coalesce("u", F.lit(INF)))
 
 
+def _marked(assigned: DataFrame, plan: GridPlan, k: int, segments: int, mode: str) -> DataFrame:
+    xs = coords(assigned)
+    shared = assigned.sparkSession.sparkContext.broadcast(plan)
+
+    def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
+        known = shared.value
+        box = known.box(key[0].as_py())
+        unsafe = kernels.unsafe_mask(matrix(table, xs), k, box.lo, box.hi, known.extent, known.axes, segments, mode=mode)
+        return table.append_column("unsafe", pa.array(unsafe))
+
+    return assigned.groupBy("pid").applyInArrow(run, T.StructType([*assigned.schema.fields, T.StructField("unsafe", T.LongType())]))
+
+
 def safe_points(assigned: DataFrame, plan: GridPlan, k: int, segments: int = 1, mode: str = "clamped", hull: Mapping | None = None) -> DataFrame:
-    """Points with ``safe`` and ``unsafe`` (bits 2 * axis + side of the faces beyond which they may be neighbours)."""
+    """Points with ``safe`` and ``unsafe`` (bits 2 * axis + side of the faces beyond which they may be neighbours).
+
+    Without ``hull`` a box's points meet its pieces in the kernel, so points times pieces never become rows.
+    """
     xs = coords(assigned)
+    if hull is None:
+        return _marked(assigned, plan, k, segments, mode).withColumn("safe", F.col("unsafe") == 0)
     d = len(xs)
     faces = face_table(assigned.sparkSession, plan, segments, hull)
     bounded = face_bound(assigned, faces, k)

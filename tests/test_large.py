@@ -89,6 +89,33 @@ def test_boxes_are_searched_once_for_both_rates(spark, monkeypatch):
     from lofspark.plans import queries as Q
 
     runs = []
-    real = Q.core_phase
-    monkeypatch.setattr(Q, "core_phase", lambda *a: (runs.append(1), real(*a))[1])
+    real = Q.outer_points
+    monkeypatch.setattr(Q, "outer_points", lambda *a: (runs.append(1), real(*a))[1])
     assert Q.QUERIES["duplication_rate"](spark, SF).count() == 2 and len(runs) == 1
+
+
+
+@pytest.mark.parametrize("k", [1, 5, 900])
+def test_outermost_points_span_what_all_balls_span(k):
+    from lofspark.functions import kernels as K
+
+    r = np.random.default_rng(4)
+    x = np.concatenate([r.normal(0, 1, (600, 2)), r.uniform(-9, 9, (20, 2)), np.repeat(r.normal(0, 2, (5, 2)), 50, axis=0)])
+    ids = np.arange(len(x))
+    at, kdist = K.outermost(ids, x, k)
+    every = K.Index(ids, x).search(ids, x, k)[1][:, -1]
+    assert kdist.tolist() == every[at].tolist() and (len(at) < 300 or k == 900)
+    assert ((x[at] - kdist[:, None]).min(axis=0) == (x - every[:, None]).min(axis=0)).all()
+    assert ((x[at] + kdist[:, None]).max(axis=0) == (x + every[:, None]).max(axis=0)).all()
+
+
+@pytest.mark.parametrize("mode", ["clamped", "perp"])
+def test_points_times_pieces_never_become_rows(spark, points, mode):
+    from lofspark.operators.partitioning import assign, fixed_grid
+    from lofspark.operators.safe import safe_points
+
+    plan = fixed_grid(points, {0: (2.0,), 1: (1.0, 5.0)})
+    placed = assign(points, plan)
+    found = safe_points(placed, plan, 5, 16, mode)
+    assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
+    assert found.count() == points.count() and found.select("safe").distinct().count() == 2
