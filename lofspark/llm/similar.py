@@ -20,6 +20,8 @@ if it has several, the least place; fewer words than a shingle make one shingle;
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -117,15 +119,64 @@ def _bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
     return met.select(F.col("key").alias("a"), "b").distinct()
 
 
+def _flat(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """The shingles of a batch's sets on end, and how many each set has."""
+    column = batch.column("shingles")
+    return column.flatten().to_numpy(zero_copy_only=False), column.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+
+
+def _counted(sets: DataFrame) -> DataFrame:
+    """(s, copies): shingles with the number of sets that have them, counted batch by batch and yet to be summed, so that what
+    copies share is one row a batch and not one a set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            s, n = np.unique(_flat(batch)[0], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(s, pa.int64()), pa.array(n, pa.int64())], names=["s", "copies"])
+
+    return sets.select("shingles").mapInArrow(run, "s long, copies long")
+
+
+def _prefixes_by(sets: DataFrame, shared: DataFrame, similarity: float) -> DataFrame:
+    """``prefixes`` where the shared shingles are few enough to be broadcast: only what is kept becomes rows."""
+    table = shared.select("s", "copies").toArrow()
+    s, df = (table.column(c).to_numpy() for c in ("s", "copies"))
+    order = np.argsort(s, kind="stable")
+    known = sets.sparkSession.sparkContext.broadcast((s[order], df[order]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        s, df = known.value
+        for batch in batches:
+            g, n = _flat(batch)
+            row = np.repeat(np.arange(len(n)), n)
+            at = np.minimum(np.searchsorted(s, g), max(len(s) - 1, 0))
+            hit = s[at] == g if len(s) else np.zeros(len(g), dtype=bool)
+            g, row, often = g[hit], row[hit], df[at[hit]] if len(s) else at[hit]
+            order = np.lexsort((g, often, row))
+            g, row = g[order], row[order]
+            common = np.bincount(row, minlength=len(n))
+            own = n - common
+            take = n - np.ceil(similarity * n - 1e-9).astype(np.int64) + 1 - own
+            place = np.arange(len(row)) - (np.cumsum(common) - common)[row]
+            keep = place < take[row]
+            g, row, place = g[keep], row[keep], place[keep]
+            key = batch.column("key").to_numpy(zero_copy_only=False)[row]
+            yield pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(key, pa.int64()), pa.array(n[row], pa.int64()), pa.array(own[row], pa.int64()), pa.array(own[row] + place, pa.int64())], names=["s", "key", "n", "own", "p"])
+
+    return sets.select("key", "shingles").mapInArrow(run, "s long, key long, n long, own long, p long")
+
+
 def prefixes(sets: DataFrame, similarity: float) -> DataFrame:
     """(s, key, n, own, p): each set's rarest shingles that another set has, with its size, the number of shingles that are its
     own alone, and the place of the shingle in the order of rarity.
 
     Two sets of that similarity have one of these in common: of n shingles n - ceil(similarity n) + 1 can't all be lost.
     """
-    each = sets.select("key", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
-    shared = each.groupBy("s").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1")
+    shared = _counted(sets).groupBy("s").agg(F.sum("copies").alias("copies")).filter("copies > 1")
     shared = written(shared, "shared")
+    if shared.count() <= PLACES:
+        return _prefixes_by(sets, shared, similarity)
+    each = sets.select("key", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
     total = shared.agg(F.sum("copies")).first()[0] or 0
     found = spread(each, shared.select(F.col("s").alias("key"), "copies", F.col("copies").alias("df")), total, on="s").filter("df IS NOT NULL")
     ranked = found.groupBy("key", "n").agg(F.array_sort(F.collect_list(F.struct("df", "s"))).alias("common"))

@@ -78,3 +78,14 @@ def test_stage_drops_a_copy_of_similarity_085(spark):
     assert len(shingles(texts[1]) & shingles(texts[2])) / len(shingles(texts[1]) | shingles(texts[2])) > 0.8
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     assert sorted(r["doc_id"] for r in P.near(spark, docs, "").collect()) == [1, 3]
+
+
+def test_prefixes_of_copies_make_few_rows(spark, monkeypatch):
+    """Only kept shingles are rows; the way for more shared shingles than are broadcast gives the same."""
+    words = [f"w{i}" for i in range(120)]
+    docs = spark.createDataFrame([(i, " ".join([*words[:i], f"n{i}", *words[i + 1 :]])) for i in range(100)], "doc_id long, text string")
+    sets = similar._sets(docs, 5).coalesce(2)
+    rows = sorted(map(tuple, similar.prefixes(sets, 0.8).select("s", "key", "n", "own", "p").collect()))
+    assert 0 < len(rows) <= 100 * 25 and similar._counted(sets).count() < 2 * (116 + 500)
+    monkeypatch.setattr(similar, "PLACES", 0)
+    assert sorted(map(tuple, similar.prefixes(sets, 0.8).select("s", "key", "n", "own", "p").collect())) == rows
