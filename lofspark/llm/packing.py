@@ -10,8 +10,9 @@ and the cheapest way of all is kept.
 A sequence comes out with its ids and, for each of its pieces, the document, the piece's number and place in it, and its place
 in the sequence; so segment boundaries can be masked and every document restored.
 
-Rows are dealt to shards by a hash and a shard packs at most ``SHARD_TOKENS`` tokens at a time, so memory is bounded
-whatever the keys are; each batch leaves at most a few bins that are not full.
+Tokens go from the tokenizer straight into the shuffle that deals rows to shards by a hash; they are on disk once.  Bytes of
+text tell the number of shards, and a shard packs at most ``SHARD_TOKENS`` tokens at a time whatever it gets, so memory is
+bounded whatever the keys and texts are; each batch leaves at most a few bins that are not full.
 
 Defined results: null and empty texts have only the end token; repeated rows are packed each; a null id is kept; an empty
 table gives no rows; other columns are not returned.  Every token of every text is in exactly one piece.
@@ -27,12 +28,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import lists, plain, q, slices, trim, written
+from .common import lists, plain, q, slices, text_bytes, trim
 from .tokens import END, default_tokenizer, release, tokens_of
 
 CAPACITIES = (1024, 2048, 4096, 8192)
 OVERHEAD = 64.0
 SHARD_TOKENS = 4 << 20
+#: Bytes of text that count as a token in the number of shards.
+TOKEN_BYTES = 2
 #: Pieces that a worker remembers, so that it leaves room for what ran before it.
 ROOM = 1 << 18
 
@@ -174,10 +177,10 @@ def _sequences(shard: int, base: int, known: np.ndarray, doc: np.ndarray, length
 def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capacities: Sequence[int] = CAPACITIES, shard_tokens: int = SHARD_TOKENS, tokenizer: str | None = None) -> DataFrame:
     """A row a sequence: ``bin_id``, ``capacity``, tokens ``used``, its ``ids``, and of its pieces, in order, ``doc_ids``, ``pieces``
     (number in the document), ``starts`` (place in the document), ``offsets`` (place in the sequence) and ``lengths``."""
-    rows = written(tokenised(docs, tokenizer or default_tokenizer(), id_col, text_col), "tokens")
-    total = rows.agg(F.sum("n")).first()[0] or 0
-    shards = max(1, -(-int(total) // shard_tokens))
-    dealt = rows.repartition(shards, F.xxhash64("id", "ids")).sortWithinPartitions("id", "n", "ids").withColumn("shard", F.spark_partition_id())
+    n, size = text_bytes(docs, text_col)
+    shards = max(1, -(-(n + size // TOKEN_BYTES) // shard_tokens))
+    dealt = tokenised(docs, tokenizer or default_tokenizer(), id_col, text_col)
+    dealt = dealt.repartition(shards, F.xxhash64("id", "ids")).sortWithinPartitions("id", "n", "ids").withColumn("shard", F.spark_partition_id())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         release()

@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import tempfile
 import zlib
 from collections import Counter
 
@@ -564,6 +565,14 @@ def test_packing(spark):
     assert sum(x["used"] for x in rows) / sum(x["capacity"] for x in rows) > 0.95 and len({x["bin_id"] >> 32 for x in rows}) > 1
 
 
+def test_packing_keeps_tokens_on_disk_once(spark, monkeypatch, tmp_path):
+    """In the shuffle; no table of tokens is written beside it, and dense texts, of more tokens than foreseen, are packed whole."""
+    monkeypatch.setattr(tempfile, "tempdir", str(tmp_path))
+    texts = ["?".join("aZ7#"[i % 4] for i in range(n)) for n in (2000, 9000, 400)] + [None]
+    check_packing(packing.pack_documents(table(spark, texts), shard_tokens=4_000).collect(), list(enumerate(texts)))
+    assert not list(tmp_path.rglob("*.parquet"))
+
+
 def least_possible(sizes, capacities):
     """The least cost of all ways to put the sizes into bins."""
 
