@@ -43,9 +43,8 @@ _BYTE_ONES = np.array([bin(i).count("1") for i in range(256)], dtype=np.uint8)
 def fingerprints_of(arr: pa.Array, shingle: int = 3, seed: int = 42) -> np.ndarray:
     """The unsigned 64-bit SimHash of each text of a null-free string array."""
     words = Words(arr, SPACED, lower=True)
-    out = np.zeros(words.n_docs, dtype=np.uint64)
     if not len(words):
-        return out
+        return np.zeros(words.n_docs, dtype=np.uint64)
     after = np.concatenate([[False], words.inside[:-1]]) & ~words.inside & ~words.first  # one space a word
     keep = words.inside | after
     place = np.cumsum(keep)
@@ -58,13 +57,21 @@ def fingerprints_of(arr: pa.Array, shingle: int = 3, seed: int = 42) -> np.ndarr
     last = np.minimum(first + shingle - 1, words.at[doc + 1] - 1)
     view, digest = memoryview(text), xxhash.xxh64_intdigest
     h = np.fromiter((digest(view[s:e], seed) for s, e in zip(start[first].tolist(), end[last].tolist(), strict=True)), dtype=np.uint64, count=int(at[-1]))
-    # runs of at most 255 shingles of one text, summed in eight lanes of a byte each
+    return majority(h, n)
+
+
+def majority(h: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The bits that over half of each run of ``n`` hashes have, 0 for an empty run; the runs stand on end in ``h``."""
+    out, at = np.zeros(len(n), dtype=np.uint64), np.concatenate([[0], np.cumsum(n)])
+    full = np.flatnonzero(n)
+    if not len(full):
+        return out
+    # pieces of at most 255 hashes of one run, summed in eight lanes of a byte each
     runs = -(-n // 255)
     run_at = np.concatenate([[0], np.cumsum(runs)])
-    run_doc = np.repeat(np.arange(words.n_docs), runs)
+    run_doc = np.repeat(np.arange(len(n)), runs)
     run_start = at[run_doc] + 255 * (np.arange(run_at[-1]) - run_at[run_doc])
     octets = h.view(np.uint8).reshape(-1, 8)
-    full = np.flatnonzero(n)
     for byte in range(8):
         sums = np.add.reduceat(_LANES[octets[:, byte]], run_start).view(np.uint8).reshape(-1, 8).astype(np.int64)
         ones = np.add.reduceat(sums, run_at[full], axis=0)

@@ -1,9 +1,12 @@
 """Near copies by the Jaccard similarity of word shingles: links of at least ``similarity``, and groups.
 
-A 64-bit SimHash can't find them: at similarity 0.8 two fingerprints differ in about ten bits, often in fifteen, and
-partitions with thresholds for such a radius compare nearly all pairs.  Candidates share a bucket instead, one of
-``BANDS`` bands of ``ROWS`` minima of hashed shingles; a pair of similarity s shares none with chance
-(1 - s^ROWS)^BANDS, which is 0.000003 at s = 0.8 and less above.  Every link is verified on both whole shingle sets.
+First come SimHash links: each set's fingerprint is the majority of its shingles' bits, fingerprints within ``RADIUS`` bits are found
+by the partitions with thresholds of ``simhash``, and what they link is verified.  That connects the closest copies at a cost
+linear in rows, but can't find all: at similarity 0.8 two fingerprints differ in about ten bits, often in fifteen, and
+partitions for such a radius compare nearly all pairs.  So the search goes on between the groups that are found by then, and pairs
+inside a group aren't compared again.  Its candidates share a bucket, one of ``BANDS`` bands of ``ROWS`` minima of hashed
+shingles; a pair of similarity s shares none with chance (1 - s^ROWS)^BANDS, which is 0.000003 at s = 0.8 and less
+above.  Every link is verified on both whole shingle sets, whatever found it.
 
 Equal shingle sets are one node.  All pairs of a small bucket are compared.  For the members of large buckets an exact
 prefix filter takes over: of each set only the rarest shingles are kept, so many that two sets similar enough must share one
@@ -30,7 +33,10 @@ from pyspark.sql import types as T
 
 from .common import FILE, PLACE, PLACES, SPACED, Words, at_places, lists, located, map_texts, missing, mix, multipliers, q, spread, written
 from .components import connected_components
+from .simhash import hamming_links, majority
 
+#: Bits that fingerprints of a SimHash link differ in at most.
+RADIUS = 3
 BANDS, ROWS = 24, 4
 #: Members of a bucket up to which all its pairs are compared at once; eight times as many are a block of a large one.
 SMALL = 32
@@ -78,17 +84,17 @@ def bands_of(g: np.ndarray, n: np.ndarray) -> np.ndarray:
 
 
 def _prints(ids: DataFrame, shingle: int) -> DataFrame:
-    """(id, file, at, key, n, bands) of every row."""
+    """(id, file, at, key, n, fp, bands) of every row."""
 
     def make_kernel():
         def kernel(arr: pa.Array) -> list[pa.Array]:
             g, n = shingles_of(arr, shingle)
-            return [pa.array(keys_of(g, n).view(np.int64)), pa.array(n), lists(pa.array(bands_of(g, n).ravel().view(np.int64)), np.where(n > 0, BANDS, 0))]
+            return [pa.array(keys_of(g, n).view(np.int64)), pa.array(n), pa.array(majority(g, n).view(np.int64)), lists(pa.array(bands_of(g, n).ravel().view(np.int64)), np.where(n > 0, BANDS, 0))]
 
         return kernel
 
     longs = T.LongType()
-    return map_texts(ids, "text", ["id", "file", "at"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("bands", T.ArrayType(longs))]))
+    return map_texts(ids, "text", ["id", "file", "at"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("fp", longs), T.StructField("bands", T.ArrayType(longs))]))
 
 
 def _sets(ids: DataFrame, shingle: int) -> DataFrame:
@@ -112,6 +118,26 @@ def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame
     return pairs.join(one, "a").join(two, "b").filter(both / (F.size("sa") + F.size("sb") - both) >= similarity).select("a", "b")
 
 
+def fingerprint_pairs(nodes: DataFrame) -> DataFrame:
+    """(a, b): pairs of nodes (key, fp) that connect all whose fingerprints are equal or within ``RADIUS`` bits, by way of one node a
+    fingerprint."""
+    firsts = written(nodes.groupBy("fp").agg(F.min("key").alias("first"), F.count(F.lit(1)).alias("copies")), "fps")
+    links = hamming_links(firsts.select("fp"), RADIUS)
+    one, two = (firsts.select(F.col("fp").alias(c), F.col("first").alias(f"first_{c}")) for c in ("a", "b"))
+    pairs = links.join(one, "a").join(two, "b").select(F.least("first_a", "first_b").alias("a"), F.greatest("first_a", "first_b").alias("b"))
+    again = spread(nodes.select("key", "fp"), firsts.filter("copies > 1").withColumnRenamed("fp", "key"), nodes.count(), on="fp").filter("first != key")
+    return pairs.unionByName(again.select(F.col("first").alias("a"), F.col("key").alias("b")))
+
+
+def _between(pairs: DataFrame, groups: DataFrame) -> DataFrame:
+    """The pairs (a, b) that ``groups`` (node, root) don't connect."""
+    few = groups.count() <= PLACES
+    for c in ("a", "b"):
+        known = groups.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"))
+        pairs = pairs.join(F.broadcast(known) if few else known, c, "left")
+    return pairs.filter(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
+
+
 def _bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
     """Distinct pairs (a, b) of members of one bucket whose sizes allow the similarity."""
     other = members.select("bucket", F.col("key").alias("b"), F.col("n").alias("n2"))
@@ -213,15 +239,18 @@ def _open_pairs(rows: DataFrame, groups: DataFrame, similarity: float) -> DataFr
     return met.select(F.least("key", "key2").alias("a"), F.greatest("key", "key2").alias("b")).distinct()
 
 
-def similar_links(members: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """(node, root): components of the nodes of ``members`` (bucket, key, n, size) that verified links connect."""
+def similar_links(members: DataFrame, close: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(node, root): components of the nodes of ``members`` (bucket, key, n, size) and of the SimHash pairs ``close`` (a, b) that verified
+    links connect."""
+    links = written(_verified(close, sets, similarity), "links")
+    groups = written(connected_components(links), "groups")
     pairs = _bucket_pairs(members.filter(F.col("size") <= SMALL).select("bucket", "key", "n"), similarity)
     large = members.filter(F.col("size") > SMALL).select("key").distinct()
     rows = written(prefixes(sets.join(large, "key", "left_semi"), similarity), "prefixes")
     total = rows.count()
     if total:
         pairs = pairs.unionByName(_centre_pairs(rows, total)).distinct()
-    links = written(_verified(pairs, sets, similarity), "links")
+    links = links.unionByName(written(_verified(_between(pairs, groups), sets, similarity), "links"))
     groups = written(connected_components(links), "groups")
     if total:
         more = written(_verified(_open_pairs(rows, groups, similarity), sets, similarity), "links")
@@ -236,16 +265,18 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     ids = source.select(F.col(q(id_col)).cast("long").alias("id"), F.col(q(text_col)).alias("text"), F.col(FILE).alias("file"), F.col(PLACE).alias("at"))
     prints = written(_prints(ids, shingle), "prints")
     first = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "file", "at")).alias("first")
-    nodes = written(prints.groupBy("key").agg(first, F.first("n").alias("n"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("copies")), "nodes")
+    nodes = written(prints.groupBy("key").agg(first, F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("copies")), "nodes")
     rows = nodes.select("key", "n", F.explode("bands").alias("bucket"))
     sizes = rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
     sizes = written(sizes, "sizes")
     members = spread(rows, sizes.select(F.col("bucket").alias("key"), F.col("size").alias("copies"), "size"), BANDS * nodes.count(), on="bucket")
     members = written(members.filter("size IS NOT NULL"), "members")
-    asked = nodes.join(members.select("key").distinct(), "key", "left_semi").select("key", "first.file", "first.at")
+    close = written(fingerprint_pairs(nodes.filter("n > 0").select("key", "fp")), "close")
+    wanted = members.select("key").union(close.select("a")).union(close.select("b")).distinct()
+    asked = nodes.join(wanted, "key", "left_semi").select("key", "first.file", "first.at")
     texts = at_places(source.select(F.col(q(text_col)).alias("text"), FILE, PLACE), written(asked, "asked").select("file", "at"))
     sets = written(_sets(texts, shingle), "sets")
-    groups = similar_links(members, sets, similarity)
+    groups = similar_links(members, close, sets, similarity)
     rooted = groups.select(F.col("node").alias("key"), F.col("root").alias("comp")).join(nodes.select("key", "first"), "key")
     named = rooted.join(rooted.groupBy("comp").agg(F.min("first").alias("least")), "comp").select("key", "least")
     # what is alone needs no answer: only rows of groups and copies meet theirs

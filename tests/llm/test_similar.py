@@ -2,6 +2,8 @@
 
 import random
 
+import numpy as np
+import pyarrow as pa
 import pytest
 
 import corpus_pipeline as P
@@ -89,3 +91,52 @@ def test_prefixes_of_copies_make_few_rows(spark, monkeypatch):
     assert 0 < len(rows) <= 100 * 25 and similar._counted(sets).count() < 2 * (116 + 500)
     monkeypatch.setattr(similar, "PLACES", 0)
     assert sorted(map(tuple, similar.prefixes(sets, 0.8).select("s", "key", "n", "own", "p").collect())) == rows
+
+
+def fingerprints(texts):
+    """Majority bits of the hashed shingles, one by one."""
+    g, n = similar.shingles_of(pa.array(texts), 5)
+    return [sum(1 << b for b in range(64) if 2 * sum(int(h) >> b & 1 for h in run) > len(run)) for run in np.split(g, np.cumsum(n)[:-1])]
+
+
+def close_texts():
+    """Three long texts, each with copies of one or two changed words, and short ones."""
+    r, texts = random.Random(4), []
+    for _ in range(3):
+        words = [f"w{r.randrange(9000)}" for _ in range(2500)]
+        texts += [" ".join(words), " ".join(["x", *words[1:]]), " ".join([*words[:900], "y", "z", *words[902:]])]
+    return [*texts, "a b c", "a b d", "", "a b c d e f g"]
+
+
+def test_fingerprint_pairs_connect_what_is_within_the_radius(spark):
+    texts = close_texts()
+    fps = fingerprints(texts)
+    assert fps == similar.majority(*similar.shingles_of(pa.array(texts), 5)).tolist()
+    fps.append(fps[0])
+    nodes = spark.createDataFrame([(i, int(np.uint64(f).view(np.int64))) for i, f in enumerate(fps)], "key long, fp long")
+    pairs = [(r["a"], r["b"]) for r in similar.fingerprint_pairs(nodes).collect()]
+    near = [(a, b) for a in range(len(fps)) for b in range(a) if (fps[a] ^ fps[b]).bit_count() <= similar.RADIUS]
+    assert all((fps[a] ^ fps[b]).bit_count() <= similar.RADIUS for a, b in pairs)
+    assert len(near) > 5 and roots(range(len(fps)), pairs) == roots(range(len(fps)), near)
+
+
+def test_simhash_links_need_no_bucket(spark, monkeypatch):
+    """The closest copies are linked by their fingerprints before any bucket is looked at."""
+    texts = dict(enumerate(close_texts()))
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = groups(texts)
+    assert {r["id"]: r["root"] for r in similar.near_copies(docs).collect()} == want
+    monkeypatch.setattr(similar, "_bucket_pairs", lambda members, similarity: spark.createDataFrame([], "a long, b long"))
+    got = {r["id"]: r["root"] for r in similar.near_copies(docs).collect()}
+    fps = fingerprints(list(texts.values()))
+    near = [(a, b) for a in texts for b in range(a) if want[a] == want[b] and (fps[a] ^ fps[b]).bit_count() <= similar.RADIUS]
+    assert len(near) > 4 and got == roots(texts, near)
+
+
+def test_simhash_links_are_verified(spark, monkeypatch):
+    """A fingerprint that is near by chance links nothing."""
+    texts = {1: "a b c d e f g", 2: "h i j k l m n", 3: "h i j k l m n"}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    a, b = np.array(fingerprints([texts[1], texts[2]]), dtype=np.uint64).view(np.int64).tolist()
+    monkeypatch.setattr(similar, "hamming_links", lambda fps, radius: spark.createDataFrame([(a, b)], "a long, b long"))
+    assert {r["id"]: r["root"] for r in similar.near_copies(docs).collect()} == {1: 1, 2: 2, 3: 2}
