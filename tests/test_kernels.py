@@ -241,3 +241,33 @@ def test_sparsest_finds_lone_points():
     x = np.concatenate([rng.normal(size=(500, 3)), [[9.0, 9, 9], [-9, 9, 0]]])
     assert {500, 501} <= set(K.sparsest(x, 4, 5).tolist())
     assert K.sparsest(np.zeros((9, 2)), 3, 5).tolist() == [0, 1, 2]
+
+
+def test_search_meets_only_points_within_reach():
+    """Of the leaves around a block only points that a query may reach are compared; ties and coincident points come out by id."""
+    r = np.random.default_rng(5)
+    base = r.uniform(0, 30, (1500, 2))
+    x = np.repeat(np.concatenate([base, base + 0.05 * r.integers(-5, 6, (1500, 2))], axis=1), 6, axis=0)
+    x[:, 3] += 0.05 * np.tile(np.arange(6) % 3, 1500)
+    ids = r.permutation(len(x))
+    index = K.Index(ids, x)
+    nid, nd = index.search(ids, x, 6)
+    assert index.evaluated < 800 * len(x)
+    for row in range(0, len(x), 37):
+        d = K.squares(x[row : row + 1], x)[0]
+        d[row] = np.inf
+        want = np.lexsort((ids, d))[:6]
+        assert nid[row].tolist() == ids[want].tolist() and np.array_equal(nd[row], np.sqrt(d[want]))
+
+
+def test_pieces_end_their_search_early(monkeypatch):
+    """A piece that is wide in dimensions without cuts looks at few leaves, and the mask is that of all points."""
+    r, turns = np.random.default_rng(6), []
+    x = np.concatenate([r.uniform(0, 1, (6000, 2)), r.uniform(0, 100, (6000, 2))], axis=1)
+    lo, hi, within = [0.0, 0.0, -np.inf, -np.inf], [1.0, 1.0, np.inf, np.inf], [(0.0, 1.0), (0.0, 1.0), (0.0, 100.0), (0.0, 100.0)]
+    real = np.partition
+    monkeypatch.setattr(K.np, "partition", lambda *a, **k: turns.append(1) or real(*a, **k))
+    got = K.unsafe_mask(x, 6, lo, hi, within, (0, 1), 8)
+    assert len(turns) < 4 * 10
+    assert np.array_equal(got, K.unsafe_mask(x, 6, lo, hi, within, (0, 1), 8, use_index=False))
+    assert (got != 0).any()
