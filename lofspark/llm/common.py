@@ -164,8 +164,9 @@ def map_texts(
     make_kernel: Callable[[], Callable[[pa.Array], list[pa.Array]]],
     fields: T.StructType,
     flush: bool = False,
+    limit: int = SLICE_BYTES,
 ) -> DataFrame:
-    """Run ``kernel`` over every text, in slices, and return the ``carry`` columns plus ``fields``.
+    """Run ``kernel`` over every text, in slices of ``limit`` bytes, and return the ``carry`` columns plus ``fields``.
 
     Null texts reach the kernel as empty ones.  ``make_kernel`` runs once a task.  A ``carry`` column with the name
     of a result field is left out: the operator's own column wins.
@@ -181,7 +182,7 @@ def map_texts(
         kernel = make_kernel()
         for batch in batches:
             texts = plain(batch.column(0))
-            for lo, hi in slices(texts):
+            for lo, hi in slices(texts, limit):
                 cols = [batch.column(i).slice(lo, hi - lo) for i in range(1, batch.num_columns)]
                 cols += kernel(texts.slice(lo, hi - lo))
                 yield pa.RecordBatch.from_arrays(cols, names=out.fieldNames())

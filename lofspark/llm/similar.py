@@ -35,6 +35,8 @@ from .common import FILE, PLACE, PLACES, SPACED, Words, at_places, lists, locate
 from .components import connected_components
 from .simhash import hamming_links, majority
 
+#: Bytes of text that are shingled at a time: the stage comes late in the pipeline, when executors are at their fullest.
+SLICE = 1 << 19
 #: Bits that fingerprints of a SimHash link differ in at most.
 RADIUS = 3
 BANDS, ROWS = 24, 4
@@ -94,7 +96,7 @@ def _prints(ids: DataFrame, shingle: int) -> DataFrame:
         return kernel
 
     longs = T.LongType()
-    return map_texts(ids, "text", ["id", "file", "at"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("fp", longs), T.StructField("bands", T.ArrayType(longs))]))
+    return map_texts(ids, "text", ["id", "file", "at"], make_kernel, T.StructType([T.StructField("key", longs), T.StructField("n", longs), T.StructField("fp", longs), T.StructField("bands", T.ArrayType(longs))]), limit=SLICE)
 
 
 def _sets(ids: DataFrame, shingle: int) -> DataFrame:
@@ -107,7 +109,7 @@ def _sets(ids: DataFrame, shingle: int) -> DataFrame:
 
         return kernel
 
-    return map_texts(ids, "text", [], make_kernel, T.StructType([T.StructField("key", T.LongType()), T.StructField("shingles", T.ArrayType(T.LongType()))]))
+    return map_texts(ids, "text", [], make_kernel, T.StructType([T.StructField("key", T.LongType()), T.StructField("shingles", T.ArrayType(T.LongType()))]), limit=SLICE)
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:

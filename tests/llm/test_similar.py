@@ -5,6 +5,7 @@ import random
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql.types import LongType, StructField, StructType
 
 import corpus_pipeline as P
 from lofspark.llm import common, similar
@@ -140,3 +141,9 @@ def test_simhash_links_are_verified(spark, monkeypatch):
     a, b = np.array(fingerprints([texts[1], texts[2]]), dtype=np.uint64).view(np.int64).tolist()
     monkeypatch.setattr(similar, "hamming_links", lambda fps, radius: spark.createDataFrame([(a, b)], "a long, b long"))
     assert {r["id"]: r["root"] for r in similar.near_copies(docs).collect()} == {1: 1, 2: 2, 3: 2}
+
+
+def test_texts_come_in_slices_of_a_limit(spark):
+    docs = spark.createDataFrame([(i, "x" * 40) for i in range(20)], "doc_id long, text string").coalesce(1)
+    out = common.map_texts(docs, "text", ["doc_id"], lambda: lambda arr: [pa.array([len(arr)] * len(arr), pa.int64())], StructType([StructField("n", LongType())]), limit=100)
+    assert [r["n"] for r in out.orderBy("doc_id").collect()] == [2] * 20
