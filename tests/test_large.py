@@ -119,3 +119,38 @@ def test_points_times_pieces_never_become_rows(spark, points, mode):
     found = safe_points(placed, plan, 5, 16, mode)
     assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
     assert found.count() == points.count() and found.select("safe").distinct().count() == 2
+
+
+def test_density_rule_only_prunes_smaller_scores():
+    """Cells around a point bound its score without a search; a place with k + 1 points is settled by itself."""
+    from lofspark.functions import kernels
+
+    r = np.random.default_rng(7)
+    x = np.concatenate([r.random((3000, 2)) * 50, np.repeat(r.random((40, 2)) * 50, 12, axis=0), r.normal(20, 0.2, (500, 2)), [[90.0, 90.0], [-40.0, 10.0]]])
+    ids = r.permutation(len(x)) + 1
+    every = np.array([-np.inf] * 2), np.array([np.inf] * 2)
+    for k in (3, 6, 20):
+        nid, nd = kernels.Index(ids, x).search(ids, x, k)
+        place = np.argsort(ids)[nid - 1]
+        lrd = kernels.divide(np.ones(len(x)), np.maximum(nd, nd[place, -1]).mean(axis=1))
+        lof = kernels.divide(lrd[place], lrd[:, None]).mean(axis=1)
+        for ct in (1.5, 20.0, 300.0, np.inf):
+            pruned = kernels.sparse_scores(x, *every, ct, k)
+            assert (lof[pruned] < ct).all()
+            inside = kernels.sparse_scores(x[x[:, 0] < 25], np.array([-np.inf] * 2), np.array([25.0, np.inf]), ct, k)
+            assert (lof[x[:, 0] < 25][inside] < ct).all()
+        assert pruned.mean() > 0.2
+
+
+def test_a_halo_leaves_few_points_open(spark):
+    """A sweep kept the points near faces with their lists; the answer stays that of a search without halos."""
+    r = np.random.default_rng(3)
+    x = np.concatenate([r.random((4000, 2)) * 60, [[90.0 + 9 * i, 20.0 * i] for i in range(10)]])
+    df = spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(x)], "id long, x0 double, x1 double")
+    want = S.dual_safe(df, 6, 10, target_rows=1000)
+    ready = S.prepared(df, 6, 1000)
+    assert S.prepared(df, 6, 1000, ready) is ready
+    got = S.dual_safe(df, 6, 10, target_rows=1000, ready=ready, halo=4.0)
+    assert got.plan.size == want.plan.size > 1 and answer(got.top(10, 6)) == answer(want.top(10, 6))
+    lists = [f.core.filter("kind = 0 and nid is not null").count() for f in (got, want)]
+    assert lists[0] < lists[1] / 2, lists
